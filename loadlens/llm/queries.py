@@ -6,7 +6,7 @@ from loadlens import _tokenizer_assets
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from . import debruijn, language, mixing, packing, simhash
+from . import debruijn, embedding, language, licences, mixing, packing, perplexity, simhash, toxicity, warc
 
 
 def _table(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
@@ -17,6 +17,23 @@ def op1_source_mixing(spark: SparkSession, sf_dir: str) -> DataFrame:
     return mixing.mix(_table(spark, sf_dir, "documents")).select("doc_id", "size", "source_size", "target", "taken", "copies")
 
 
+def op2_near_vectors(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return embedding.near_vectors(_table(spark, sf_dir, "embeddings"), threshold=0.9)
+
+
+def op3_quality_rules(spark: SparkSession, sf_dir: str) -> DataFrame:
+    out = perplexity.judge(_table(spark, sf_dir, "documents"))
+    return out.select("doc_id", *perplexity.STATS, "base_failed", "kept", "lang", F.round("log_perplexity", 6).alias("log_perplexity"))
+
+
+def op4_warc_round_trip(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return warc.round_trip(_table(spark, sf_dir, "pages"))
+
+
+def op5_licence_scan(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return licences.scan(_table(spark, sf_dir, "documents"))
+
+
 def op6_substring_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
     out = debruijn.remove_repeats(_table(spark, sf_dir, "documents"), window=35, layout="words")
     return out.select("doc_id", "n_words", "n_removed", F.sha2("kept_text", 256).alias("kept_sha256"))
@@ -42,6 +59,12 @@ def language_id_pages(spark: SparkSession, sf_dir: str) -> DataFrame:
     return out.select("page_id", "declared", "language", F.round("confidence", 6).alias("confidence"), "rejected")
 
 
+def op10_toxicity(spark: SparkSession, sf_dir: str) -> DataFrame:
+    docs = _table(spark, sf_dir, "documents")
+    scored = toxicity.score(docs, toxicity.fit(docs, _table(spark, sf_dir, "labels")))
+    return scored.select("doc_id", toxicity.held_out("doc_id").alias("held_out"), "score", (F.col("score") >= 0.5).cast("int").alias("predicted"))
+
+
 def op9_best_fit_packing(spark: SparkSession, sf_dir: str) -> DataFrame:
     return packing.pack(_table(spark, sf_dir, "documents"), _tokenizer_assets.path("byte_bpe_50k.json"), capacity=1024, end_id=2)
 
@@ -52,7 +75,7 @@ def pipeline(spark: SparkSession, sf_dir: str) -> DataFrame:
     return corpus_pipeline.run(spark, sf_dir)
 
 
-QUERIES = {f.__name__: f for f in (op1_source_mixing, op6_substring_dedup, op7_simhash_near_dedup, op8_language_id, language_id_pages, op9_best_fit_packing, pipeline)}
+QUERIES = {f.__name__: f for f in (op1_source_mixing, op2_near_vectors, op3_quality_rules, op4_warc_round_trip, op5_licence_scan, op6_substring_dedup, op7_simhash_near_dedup, op8_language_id, language_id_pages, op9_best_fit_packing, op10_toxicity, pipeline)}
 
 SQL = {
     "op1_source_mixing": r"""
