@@ -101,6 +101,6 @@ def _rates(thin: DataFrame, goal: DataFrame, max_copies: float, weighted: bool)
         rate = cut(_on_source(rate, sums, "left").select("source", "source_size", "weight", "target", F.coalesce(found, F.col("rate")).alias("rate"), F.coalesce("n", F.lit(0)).alias("n")), "mix-rate")
         now = rate.agg(F.sum("n")).first()[0]
         rate = rate.drop("n")
-        if now == before or not now:
+        if now == before:
             return rate
         before = now

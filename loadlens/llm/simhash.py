@@ -83,18 +83,18 @@ def near_links(distinct: DataFrame, distance: int = 2, paired: int = PAIRED) ->
 
 
 def classes(prints: DataFrame, id_col: str = "doc_id", distance: int = 2) -> DataFrame:
-    """prints (id, fp, ...) with component_id: the smallest id reachable by links of at most ``distance`` bits."""
+    """prints (id, fp, ...) with _root, the component, and component_id, the smallest id reachable by links of at most ``distance`` bits."""
     distinct = prints.groupBy("fp").agg(F.min(id_col).alias("_least"))
     roots = components(near_links(distinct.select("fp"), distance))
     named = distinct.join(roots.withColumnRenamed("node", "fp"), "fp", "left").select("fp", "_least", F.coalesce("root", "fp").alias("_root"))
     smallest = named.groupBy("_root").agg(F.min("_least").alias("component_id"))
-    return prints.join(named.join(smallest, "_root").select("fp", "component_id"), "fp")
+    return prints.join(named.join(smallest, "_root").select("fp", "_root", "component_id"), "fp")
 
 
 def simhash_dedup(docs: DataFrame, id_col: str = "doc_id", text: str = "text", width: int = 3, distance: int = 2) -> DataFrame:
     """id, fp, component_id for every row of docs."""
     prints = cut(fingerprints(docs, text, width, keep=(id_col,)), "simhash")
-    return classes(prints, id_col, distance)
+    return classes(prints, id_col, distance).drop("_root")
 
 
 def keep_one(docs: DataFrame, id_col: str = "doc_id", text: str = "text", width: int = 3, distance: int = 2) -> DataFrame:
@@ -105,7 +105,7 @@ def keep_one(docs: DataFrame, id_col: str = "doc_id", text: str = "text", width:
     """
     mark = docs.withColumn("_key", F.xxhash64(F.coalesce(F.col(text), F.lit(""))))
     prints = cut(fingerprints(mark, text, width, keep=(id_col, "_key")), "simhash")
-    found = classes(prints, id_col, distance).groupBy("component_id").agg(F.min(F.struct(F.col(id_col), F.col("_key"))).alias("kept"), F.count("*").alias("n"))
-    stay = found.select(F.col(f"kept.{id_col}").alias("_id"), F.col("kept._key").alias("_key"))
+    found = classes(prints, id_col, distance).groupBy("_root").agg(F.min(F.struct(F.col(id_col).isNull().alias("none"), F.col(id_col).alias("id"), "_key")).alias("kept"))
+    stay = found.select(F.col("kept.id").alias("_id"), F.col("kept._key").alias("_key"))
     once = mark.join(stay, mark[id_col].eqNullSafe(stay["_id"]) & (mark["_key"] == stay["_key"]), "left_semi")
     return once.dropDuplicates([id_col, "_key"]).drop("_key")

@@ -217,6 +217,8 @@ def score(docs: DataFrame, model: tuple[np.ndarray, np.ndarray], text: str = "te
                 raw = theta[-1] + np.bincount(sentence, weights=weights[feature], minlength=len(s.begin))
                 clear = np.bincount(s.row_of_sentence, weights=np.logaddexp(0, raw), minlength=hi - lo)
                 clear[np.bincount(s.row_of_sentence, minlength=hi - lo) == 0] = np.logaddexp(0, theta[-1])
+                if not len(vocabulary):
+                    clear[:] = np.logaddexp(0, theta[-1])
                 scores.append(np.clip(-np.expm1(-clear), 0, 1))
                 found: list[list] = [[] for _ in range(hi - lo)]
                 own = 1 / (1 + np.exp(-raw))
