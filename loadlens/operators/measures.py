@@ -55,3 +55,21 @@ def outlier_agreement(exact: DataFrame, approx: DataFrame) -> DataFrame:
     both = a.join(b, keys, "full")
     same = F.coalesce(F.col("p") == F.col("q"), F.lit(False))
     return both.groupBy("window_s").agg((F.count_if(same) / F.nullif(F.count("q"), F.lit(0))).alias("precision"), (F.count_if(same) / F.nullif(F.count("p"), F.lit(0))).alias("recall"), F.count_if(~same).alias("differ"))
+
+
+def state_usage(query) -> dict[str, float]:
+    """State rows and bytes of a streaming query after its last batch, and rows that came too late."""
+    progress = query.lastProgress or {}
+    parts = progress.get("stateOperators", []) if isinstance(progress, dict) else progress.stateOperators
+    get = lambda p, k: p.get(k, 0) if isinstance(p, dict) else getattr(p, k)
+    return {k: sum(get(p, k) for p in parts) for k in ("numRowsTotal", "memoryUsedBytes", "numRowsDroppedByWatermark")}
+
+
+def batch_latencies(query) -> list[float]:
+    """Seconds that each micro-batch with input took: an upper bound of its rows' time to output, without the wait for the trigger."""
+    out = []
+    for p in query.recentProgress:
+        rows, took = (p["numInputRows"], p["durationMs"]) if isinstance(p, dict) else (p.numInputRows, p.durationMs)
+        if rows:
+            out.append(took.get("triggerExecution", 0) / 1000)
+    return out
