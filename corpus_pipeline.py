@@ -6,7 +6,7 @@ from loadlens import _tokenizer_assets
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from loadlens.llm import debruijn, language, mixing, packing, simhash
+from loadlens.llm import debruijn, language, mixing, neardup, packing
 from loadlens.llm.work import new_path
 
 COLUMNS = ["doc_id", "text", "lang", "source", "n_chars"]
@@ -18,8 +18,8 @@ def identify_language(spark: SparkSession, docs: DataFrame, sf_dir: str) -> Data
 
 
 def drop_near_copies(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
-    """One document of each SimHash group: the smallest doc_id (of rows with that id, one)."""
-    return simhash.keep_one(docs).select(*COLUMNS)
+    """One document of each group of near copies (five-word shingles, similarity 0.8): the smallest doc_id."""
+    return neardup.keep_one(docs, width=5).select(*COLUMNS)
 
 
 def drop_repeated_passages(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:

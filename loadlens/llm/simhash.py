@@ -95,17 +95,3 @@ def simhash_dedup(docs: DataFrame, id_col: str = "doc_id", text: str = "text", w
     """id, fp, component_id for every row of docs."""
     prints = cut(fingerprints(docs, text, width, keep=(id_col,)), "simhash")
     return classes(prints, id_col, distance).drop("_root")
-
-
-def keep_one(docs: DataFrame, id_col: str = "doc_id", text: str = "text", width: int = 3, distance: int = 2) -> DataFrame:
-    """docs without near copies: of each component the row with its smallest id, of equal ids one row.
-
-    Rows are known by id and text hash, so only ids and fingerprints move besides the final
-    selection, an anti join with the rows that go.
-    """
-    mark = docs.withColumn("_key", F.xxhash64(F.coalesce(F.col(text), F.lit(""))))
-    prints = cut(fingerprints(mark, text, width, keep=(id_col, "_key")), "simhash")
-    found = classes(prints, id_col, distance).groupBy("_root").agg(F.min(F.struct(F.col(id_col).isNull().alias("none"), F.col(id_col).alias("id"), "_key")).alias("kept"))
-    stay = found.select(F.col("kept.id").alias("_id"), F.col("kept._key").alias("_key"))
-    once = mark.join(stay, mark[id_col].eqNullSafe(stay["_id"]) & (mark["_key"] == stay["_key"]), "left_semi")
-    return once.dropDuplicates([id_col, "_key"]).drop("_key")

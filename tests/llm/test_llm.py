@@ -14,7 +14,7 @@ import pytest
 import xxhash
 from pyspark.sql import functions as F
 
-from loadlens.llm import components, debruijn, embedding, language, licences, mixing, packing, perplexity, queries, simhash, toxicity, warc
+from loadlens.llm import components, debruijn, embedding, language, licences, mixing, neardup, packing, perplexity, queries, simhash, toxicity, warc
 from loadlens.llm.tokens import encoded
 from loadlens.llm.words import Words, slices, xxh64
 
@@ -124,8 +124,6 @@ def test_simhash(spark, monkeypatch):
     got = collections.Counter((r["doc_id"], r["fp"] % (1 << 64), r["component_id"]) for r in simhash.simhash_dedup(df.withColumn("fp", F.lit(1))).collect())
     assert got == want
     assert simhash.simhash_dedup(df.limit(0)).count() == 0
-    kept = simhash.keep_one(df)
-    assert kept.columns == df.columns and kept.count() == len({find(i) for i in range(len(rows))})
 
 
 def test_dense_fingerprints_use_masked_keys(spark):
@@ -138,6 +136,52 @@ def test_dense_fingerprints_use_masked_keys(spark):
         assert near == {f for f in fps if f < 1 << 12}
 
 
+def shingles(text):
+    words = WORD.findall("".join(chr(ord(c) + 32) if "A" <= c <= "Z" else c for c in text or ""))
+    return {tuple(words[i : i + 5]) for i in range(max(len(words) - 4, 1))}
+
+
+def test_near_copies(spark):
+    """Edited copies at 0.8 or more go, texts that share half of their words' runs or less stay."""
+    draw = random.Random(9)
+    voc = [f"v{i}" for i in range(4000)]
+    rows, groups = [], []
+    for g in range(60):
+        words = [draw.choice(voc) for _ in range(draw.randint(120, 500))]
+        groups.append(words)
+        for c in range(4):
+            copy = list(words)
+            for _ in range(round(len(copy) * 0.005 * c)):
+                copy[draw.randrange(len(copy))] = draw.choice(voc)
+            rows.append((g * 10 + c, " ".join(copy)))
+    for g in range(60):
+        half = groups[g][: len(groups[g]) // 2] + [draw.choice(voc) for _ in range(len(groups[g]))]
+        rows.append((5000 + g, " ".join(half)))
+    df = spark.createDataFrame([(d, t, "en", "s", len(t)) for d, t in rows], DOCS)
+    kept = {r["doc_id"] for r in neardup.keep_one(df).collect()}
+    by = dict(rows)
+    for g in range(60):
+        assert g * 10 in kept and 5000 + g in kept
+    near = [g * 10 + c for g in range(60) for c in (1, 2, 3) if len(shingles(by[g * 10]) & shingles(by[g * 10 + c])) >= 0.8 * len(shingles(by[g * 10]) | shingles(by[g * 10 + c]))]
+    assert len(near) > 150 and sum(d in kept for d in near) <= 0.02 * len(near)
+    odd = odd_rows(spark)
+    got = neardup.keep_one(odd)
+    assert got.columns == odd.columns and sorted(str(r["doc_id"]) for r in got.collect()) == ["0", "2", "3", "5", "None"]
+    assert neardup.keep_one(odd.limit(0)).count() == 0
+
+
+def test_large_blocks_are_split_exactly(spark, monkeypatch):
+    monkeypatch.setattr(neardup, "PART", 7)
+    draw = random.Random(10)
+    words = [f"v{draw.randrange(3000)}" for _ in range(400)]
+    rows = []
+    for i in range(60):
+        copy = list(words)
+        copy[draw.randrange(400)] = f"x{i}"
+        rows.append((i, " ".join(copy), "en", "s", 1))
+    assert [r["doc_id"] for r in neardup.keep_one(spark.createDataFrame(rows, DOCS)).collect()] == [0]
+
+
 # ---- 6 ----------------------------------------------------------------------------------------------
 
 
