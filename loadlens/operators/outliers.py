@@ -2,6 +2,7 @@
 
 from __future__ import annotations
 
+import math
 from bisect import bisect_left, bisect_right, insort
 from collections import deque
 from collections.abc import Sequence
@@ -14,7 +15,7 @@ from pyspark.sql.window import Window
 from ..functions.columns import floor_div, is_outlier, outlier_pct
 from ..schema import OUTLIER_COLUMNS, WINDOWS
 from .histogram import AdaptiveHistogram, SortedMedian
-from .sliding import global_medians, in_interval, plug_median_intervals, sliding_adaptive_median
+from .sliding import global_medians, in_interval, plug_median_intervals, sliding_adaptive_median, sliding_median_binned
 
 
 # ---- per second of time, as joins -------------------------------------------------------------------
@@ -90,11 +91,19 @@ def with_silent_houses(percentages: DataFrame, instants: DataFrame) -> DataFrame
 def _instants(readings: DataFrame, window_s: int, median: str, block_s: int | None, global_of: str, global_stat: str, bins: int) -> DataFrame:
     if median == "adaptive":
         return sliding_adaptive_median(readings, window_s, max_bins=bins, block_s=block_s).select("t", F.col("approx").alias("g"), "n")
+    if median == "binned":
+        pane_s = math.gcd(window_s, 600)
+        panes = sliding_median_binned(readings, window_s, pane_s, bins).select(floor_div(F.col("t"), pane_s).alias("pane"), F.col("approx").alias("g"), "n")
+        return readings.select("t").distinct().withColumn("pane", floor_div(F.col("t"), pane_s)).join(panes, "pane").select("t", "g", "n")
     return global_medians(readings, window_s, block_s, global_of, global_stat)
 
 
 def outlier_percentages(readings: DataFrame, window_s: int, strategy: str = "interval_join", median: str = "exact", block_s: int | None = 86400, global_of: str = "readings", global_stat: str = "median", denominator: str = "active", peer: bool = False, bins: int = 1200) -> DataFrame:
-    """(window_s, t, house_id, n_out, n_plugs, pct) at every second with readings, for houses with an active plug then."""
+    """(window_s, t, house_id, n_out, n_plugs, pct) at every second with readings, for houses with an active plug then.
+
+    median is of the global one: "exact" and "adaptive" hold a block's readings in one task; "binned", for streams
+    too dense for that, counts bins per pane of ten minutes, whose median stands for all its seconds.
+    """
     if peer:
         frame = Window.partitionBy("peer").orderBy("t").rangeBetween(-(window_s - 1), 0)
         instants = readings.select("peer", "t", F.percentile("load", F.lit(0.5)).over(frame).alias("g")).groupBy("peer", "t").agg(F.first("g").alias("g"))

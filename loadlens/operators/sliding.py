@@ -11,7 +11,7 @@ from pyspark.sql import functions as F
 from pyspark.sql.window import Window
 
 from ..functions.columns import floor_div
-from .histogram import AdaptiveHistogram
+from .histogram import AdaptiveHistogram, SortedMedian
 from .slots import UNIT
 
 
@@ -36,14 +36,18 @@ def halo_blocks(readings: DataFrame, window_s: int, block_s: int) -> DataFrame:
     return readings.withColumn("block", F.explode(F.sequence(mine, reach))).withColumn("own", F.col("block") == mine)
 
 
-def global_medians(readings: DataFrame, window_s: int, block_s: int | None = 86400, of: str = "readings", stat: str = "median") -> DataFrame:
+def global_medians(readings: DataFrame, window_s: int, block_s: int | None = 86400, of: str = "readings", stat: str = "median", method: str = "kernel") -> DataFrame:
     """(t, g, n): median of the readings of all plugs at each second with a reading.
 
     block_s cuts time into blocks that are computed apart (None: one task). of "plug_medians" takes the
-    median of the plugs' own medians, stat "mean" the average.
+    median of the plugs' own medians, stat "mean" the average. method "frame" computes every frame anew, in
+    built-in operators, at a cost of readings times window; "kernel" keeps one sorted list per block and costs
+    a bisection per arrival and expiry, with the same results.
     """
     if of == "plug_medians":
         return _median_of_medians(readings, window_s, stat)
+    if stat == "median" and method == "kernel":
+        return sliding_adaptive_median(readings, window_s, block_s=block_s, exact=True).select("t", F.col("approx").alias("g"), "n")
     frame = Window.partitionBy("block").orderBy("t").rangeBetween(-(window_s - 1), 0)
     thin = readings.select("t", "load", "load_c")
     blocks = halo_blocks(thin, window_s, block_s) if block_s else thin.withColumns({"block": F.lit(0), "own": F.lit(True)})
@@ -125,24 +129,27 @@ def sliding_median_binned(readings: DataFrame, window_s: int, pane_s: int = 600,
     return hit.select(((F.col("end") + 1) * pane_s - 1).alias("t"), (F.col("a") + (F.col("b") - F.col("a")) * inside).alias("approx"), "n")
 
 
-def sliding_adaptive_median(readings: DataFrame, window_s: int, by: Sequence[str] = (), max_bins: int = 1200, block_s: int | None = None) -> DataFrame:
-    """(by, t, approx, n, borrowed) per second with readings, by the adaptive histogram with deletes; blocks start anew from their halo."""
+def sliding_adaptive_median(readings: DataFrame, window_s: int, by: Sequence[str] = (), max_bins: int = 1200, block_s: int | None = None, exact: bool = False) -> DataFrame:
+    """(by, t, approx, n, borrowed) per second with readings, by the adaptive histogram with deletes; blocks start anew from their halo.
+
+    exact keeps all values of the window in a sorted list instead.
+    """
     thin = readings.select(*by, "seq", "t", "load")
     blocks = halo_blocks(thin, window_s, block_s) if block_s else thin.withColumns({"block": F.lit(0).cast("long"), "own": F.lit(True)})
     schema = thin.select(*by, "t").schema.add("approx", "double").add("n", "long").add("borrowed", "long")
 
     def run(pdf: pd.DataFrame) -> pd.DataFrame:
         pdf = pdf.sort_values(["t", "seq"], kind="stable")
-        h, held, out = AdaptiveHistogram(max_bins), deque(), []
+        h, held, out = SortedMedian() if exact else AdaptiveHistogram(max_bins), deque(), []
         last = len(pdf) - 1
-        times, loads, own = pdf["t"].to_numpy(), pdf["load"].to_numpy(), pdf["own"].to_numpy()
+        times, loads, own = pdf["t"].tolist(), pdf["load"].tolist(), pdf["own"].tolist()
         for i, (t, x) in enumerate(zip(times, loads, strict=True)):
             while held and held[0][0] <= t - window_s:
                 h.delete(held.popleft()[1])
-            h.insert(float(x))
-            held.append((t, float(x)))
+            h.insert(x)
+            held.append((t, x))
             if own[i] and (i == last or times[i + 1] != t):
-                out.append((t, h.median(), h.n, h.borrowed))
+                out.append((t, h.median(), len(held), 0 if exact else h.borrowed))
         res = pd.DataFrame(out, columns=["t", "approx", "n", "borrowed"])
         for c in by:
             res[c] = pdf[c].iloc[0]

@@ -270,9 +270,14 @@ for _w, _h in ((3600, "1h"), (86400, "24h")):
     )
 
 
+@query("global_median_frames", f"WITH {o.READINGS}, {o.global_median(86400)} SELECT t, round(g, 6) AS g FROM g")
+def global_median_frames(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return rounded(sliding.global_medians(readings_from_events(spark, sf_dir), 86400, method="frame"), "g").select("t", "g")
+
+
 @query("global_median_single_task", f"WITH {o.READINGS}, {o.global_median(3600)} SELECT t, round(g, 6) AS g FROM g")
 def global_median_single_task(spark: SparkSession, sf_dir: str) -> DataFrame:
-    return rounded(sliding.global_medians(readings_from_events(spark, sf_dir), 3600, block_s=None), "g").select("t", "g")
+    return rounded(sliding.global_medians(readings_from_events(spark, sf_dir), 3600, block_s=None, method="frame"), "g").select("t", "g")
 
 
 @query("plug_median_24h", f"WITH {o.READINGS} SELECT plug_id, seq, round(median(load) OVER (PARTITION BY plug_id ORDER BY t RANGE BETWEEN 3599 PRECEDING AND CURRENT ROW), 6) AS median_3600, round(median(load) OVER (PARTITION BY plug_id ORDER BY t RANGE BETWEEN 86399 PRECEDING AND CURRENT ROW), 6) AS median_86400 FROM r")
@@ -428,6 +433,11 @@ def outlier_adaptive_median(spark: SparkSession, sf_dir: str) -> DataFrame:
     return outliers.detect_outliers(readings_from_events(spark, sf_dir), [86400], median="adaptive")
 
 
+@query("outlier_binned_median")
+def outlier_binned_median(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return outliers.detect_outliers(readings_from_events(spark, sf_dir), [86400], median="binned")
+
+
 @query("outlier_agreement")
 def outlier_agreement_24h(spark: SparkSession, sf_dir: str) -> DataFrame:
     r = readings_from_events(spark, sf_dir)

@@ -132,7 +132,8 @@ def test_halo_blocks_equal_one_task(spark):
     r = readings_from_events(spark, SF)
     whole = {tuple(x) for x in sliding.global_medians(r, 86400, None).collect()}
     for block in (3600 * 7, 86400 * 3):
-        assert {tuple(x) for x in sliding.global_medians(r, 86400, block).collect()} == whole
+        for method in ("kernel", "frame"):
+            assert {tuple(x) for x in sliding.global_medians(r, 86400, block, method=method).collect()} == whole
 
 
 def test_strategies_agree(spark):
