@@ -36,9 +36,8 @@ RECORD_END = "\r\n\r\n"
 RECORD = "file string, record_id string, record_type string, concurrent_to string, refers_to string, target_uri string, date string, payload_digest string, payload_bytes long, sound boolean, fields string, payload binary"
 
 
-def base32_sha1(payload: Column) -> Column:
-    """Bare upper-case base32 SHA-1 of a binary column, in built-in functions: eight groups of 20 bits."""
-    digest = F.sha1(payload)
+def base32(digest: Column) -> Column:
+    """Bare upper-case base32 of a SHA-1 in hexadecimal, in built-in functions: eight groups of 20 bits."""
     out = []
     for g in range(8):
         value = F.conv(F.substring(digest, 5 * g + 1, 5), 16, 10).cast("int")
@@ -52,9 +51,9 @@ def _uuid(kind: str, *parts: str) -> Column:
 
 
 def roles(pages: DataFrame, least_bytes: int = 0) -> DataFrame:
-    """pages (page_id, url, html) with payload_digest, payload_bytes, first (page_id of the response), response and copy."""
+    """pages (page_id, url, html) with digest (hexadecimal), bytes, first (page_id of the response), response and copy."""
     body = F.coalesce(F.col("html"), F.lit("")).cast("binary")
-    base = pages.select(F.col("page_id"), F.col("url"), F.col("html"), base32_sha1(body).alias("digest"), F.length(body).cast("long").alias("bytes"))
+    base = pages.select(F.col("page_id"), F.col("url"), F.col("html"), F.sha1(body).alias("digest"), F.length(body).cast("long").alias("bytes"))
     thin = base.select(F.col("page_id").alias("_id"), F.col("digest").alias("_digest"), F.col("bytes").alias("_bytes"))
     first = thin.groupBy("_digest").agg(F.min("_id").alias("first"))
     role = thin.distinct().join(first, "_digest")
@@ -83,7 +82,7 @@ def records(pages: DataFrame, date: str = "2024-01-01T00:00:00Z", least_bytes: i
     uri = F.regexp_replace(F.coalesce("url", F.lit("")), r"[\r\n]", "")
     common = [F.concat(F.lit("WARC-Target-URI: "), uri), F.lit(f"WARC-Date: {date}")]
     concurrent = lambda c: F.concat(F.lit("WARC-Concurrent-To: "), F.col(c))
-    digest = F.concat(F.lit("WARC-Payload-Digest: sha1:"), F.col("digest"))
+    digest = F.concat(F.lit("WARC-Payload-Digest: sha1:"), base32(F.col("digest")))
     path = F.regexp_extract(uri, r"^[A-Za-z][A-Za-z0-9+.-]*://[^/]*(/.*)?$", 1)
     host = F.regexp_extract(uri, r"^[A-Za-z][A-Za-z0-9+.-]*://([^/]*)", 1)
     asked = F.concat(F.lit("GET "), F.when(path == "", "/").otherwise(path), F.lit(" HTTP/1.1\r\nHost: "), host, F.lit("\r\n\r\n"))
@@ -180,12 +179,17 @@ def read_records(spark: SparkSession, path: str, payloads: bool = True) -> DataF
     return files.mapInArrow(run, RECORD)
 
 
-def transactions(read: DataFrame) -> DataFrame:
-    """A row per capture: capture_id, target_uri, date, request, response and metadata as structs, payload_bytes, payload_digest and refers_to."""
+def captures(read: DataFrame) -> DataFrame:
+    """A row per capture: capture_id, target_uri, date, and request, response and metadata as structs."""
     main = read.where(F.col("record_type").isin("response", "revisit"))
     capture = main.select(F.col("record_id").alias("capture_id"), "target_uri", "date", F.struct("record_id", "record_type", "refers_to", "payload_digest", "payload_bytes", "payload", "sound").alias("response"))
     side = lambda kind: read.where(F.col("record_type") == kind).select(F.col("concurrent_to").alias("capture_id"), F.struct("record_id", "fields", "sound").alias(kind))
-    whole = capture.join(side("request"), "capture_id", "left").join(side("metadata"), "capture_id", "left")
+    return capture.join(side("request"), "capture_id", "left").join(side("metadata"), "capture_id", "left")
+
+
+def transactions(read: DataFrame) -> DataFrame:
+    """captures with payload_bytes, payload_digest and origin (payload_bytes and metadata of the response that a revisit refers to)."""
+    whole = captures(read)
     known = whole.where("response.record_type = 'response'").select(F.col("capture_id").alias("_origin"), F.struct(F.col("response.payload_bytes").alias("payload_bytes"), F.col("metadata").alias("metadata")).alias("origin"))
     return whole.join(known, F.col("response.refers_to") == F.col("_origin"), "left").drop("_origin").withColumn("payload_bytes", F.coalesce("response.payload_bytes", "origin.payload_bytes")).withColumn("payload_digest", F.col("response.payload_digest"))
 
@@ -199,6 +203,12 @@ def round_trip(pages: DataFrame, path: str | None = None, least_bytes: int = 0)
     spark = pages.sparkSession
     path = path or new_path(spark, "warc")
     write_archives(pages, path, least_bytes=least_bytes)
-    read = cut(read_records(spark, path, payloads=False), "warc-records")
-    t = transactions(read)
-    return t.select(page_id_of("metadata").alias("page_id"), "payload_bytes", "payload_digest", F.col("response.record_type").alias("record_type"), page_id_of("origin.metadata").alias("refers_to"))
+    read = read_records(spark, path, payloads=False)
+    # of a request only its identifiers are joined here, and of no record its address or date
+    slim = read.withColumn("fields", F.when(F.col("record_type") == "metadata", F.col("fields"))).withColumns({"target_uri": F.lit(None).cast("string"), "date": F.lit(None).cast("string")})
+    found = captures(cut(slim, "warc-records"))
+    each = cut(found.select("capture_id", page_id_of("metadata").alias("page_id"), "response.record_type", "response.refers_to", "response.payload_bytes", "response.payload_digest"), "captures")
+    first = each.where("record_type = 'response'").select(F.col("capture_id").alias("refers_to"), F.col("page_id").alias("_first"), F.col("payload_bytes").alias("_bytes"))
+    again = each.where("record_type = 'revisit'").drop("capture_id", "payload_bytes").join(first, "refers_to", "left")
+    own = each.where("record_type = 'response'").select("page_id", "payload_bytes", "payload_digest", "record_type", F.lit(None).cast("long").alias("refers_to"))
+    return own.unionByName(again.select("page_id", F.col("_bytes").alias("payload_bytes"), "payload_digest", "record_type", F.col("_first").alias("refers_to")))
