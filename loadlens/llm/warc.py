@@ -53,13 +53,16 @@ def _uuid(kind: str, *parts: str) -> Column:
 def roles(pages: DataFrame, least_bytes: int = 0) -> DataFrame:
     """pages (page_id, url, html) with digest (hexadecimal), bytes, first (page_id of the response), response and copy."""
     body = F.coalesce(F.col("html"), F.lit("")).cast("binary")
-    base = pages.select(F.col("page_id"), F.col("url"), F.col("html"), F.sha1(body).alias("digest"), F.length(body).cast("long").alias("bytes"))
-    thin = base.select(F.col("page_id").alias("_id"), F.col("digest").alias("_digest"), F.col("bytes").alias("_bytes"))
-    first = thin.groupBy("_digest").agg(F.min("_id").alias("first"))
-    role = thin.distinct().join(first, "_digest")
-    key = base["page_id"].eqNullSafe(role["_id"]) & (base["digest"] == role["_digest"])
-    out = base.join(role, key).drop("_id", "_digest", "_bytes")
-    copy = F.row_number().over(Window.partitionBy("page_id", "digest").orderBy("url"))
+    # keys without nulls, so that the join and the numbering of copies share one exchange of the payloads
+    key = [F.coalesce("page_id", F.lit(0)).alias("k"), F.col("page_id").isNull().alias("none")]
+    base = pages.select(F.col("page_id"), F.col("url"), F.col("html"), *key, F.sha1(body).alias("digest"), F.length(body).cast("long").alias("bytes"))
+    thin = base.select(F.col("k").alias("_k"), F.col("none").alias("_none"), F.col("page_id").alias("_id"), F.col("digest").alias("_digest"))
+    # a digest made anew, so that both sides of the next join are dealt and a very common one can be split
+    first = thin.groupBy("_digest").agg(F.min("_id").alias("first")).select(F.substring("_digest", 1, 40).alias("_digest"), "first")
+    role = thin.distinct().join(first, "_digest").drop("_id")
+    same = (base["k"] == role["_k"]) & (base["none"] == role["_none"]) & (base["digest"] == role["_digest"])
+    out = base.join(role, same).drop("_k", "_none", "_digest")
+    copy = F.row_number().over(Window.partitionBy("k", "none", "digest").orderBy("url"))
     out = out.withColumn("response", F.col("page_id").eqNullSafe(F.col("first")) | (F.col("bytes") < least_bytes))
     return out.withColumn("copy", copy)
 
