@@ -9,7 +9,7 @@ document's expected copies are in proportion to it, at most ``max_copies``, and
 differ inside a source too.
 
 Random numbers are digests of the row and a seed, so reruns agree. The cut of a source is found
-without sorting it: counts of words in ``bins`` bins of the order give the bin of the cut, and only
+without sorting it: counts of words in bins of the order (``bins`` for each unit of its logarithm) give the bin of the cut, and only
 the documents of that bin are ordered. What decides is one row per source.
 
 Null texts have size 0 and null sources are a source of their own, the last. Equal rows (id, text)
@@ -42,7 +42,7 @@ def targets(sizes: DataFrame, pattern: tuple[int, ...] = (3, 1, 2), budget: floa
     return levels.select("source", "source_size", "weight", F.when(share.isNull(), F.col("cap")).otherwise(F.least("cap", F.col("weight") * share)).alias("target"))
 
 
-def mix(docs: DataFrame, seed: str = "mix", pattern: tuple[int, ...] = (3, 1, 2), budget: float = 1.5, max_copies: float = 2.0, bins: int = 4096, weight: str | None = None, id_col: str = "doc_id", text: str = "text", source: str = "source") -> DataFrame:
+def mix(docs: DataFrame, seed: str = "mix", pattern: tuple[int, ...] = (3, 1, 2), budget: float = 1.5, max_copies: float = 2.0, bins: int = 1024, weight: str | None = None, id_col: str = "doc_id", text: str = "text", source: str = "source") -> DataFrame:
     """docs with size, source_size, target, copies and taken."""
     digest = F.md5(F.concat_ws("|", F.lit(seed), F.col(id_col).cast("string"), F.col(text)))
     unit = (F.conv(F.substring(digest, 1, 13), 16, 10).cast("double") + 0.5) / float(SCALE)
@@ -52,7 +52,7 @@ def mix(docs: DataFrame, seed: str = "mix", pattern: tuple[int, ...] = (3, 1, 2)
     rate = _rates(thin, goal, max_copies, bool(weight))
     z, expected = _order(max_copies)
     drawn = _on_source(thin, rate).select("source", "id", "size", "_u", "w", "rate", "target")
-    drawn = drawn.withColumn("e", expected).withColumn("z", z).withColumn("bin", F.floor(bins * F.col("z") / (1 + F.col("z"))))
+    drawn = drawn.withColumn("e", expected).withColumn("z", z).withColumn("bin", F.floor(bins * F.log("z")))
     per_bin = drawn.groupBy("source", "bin").agg(F.sum(F.when(F.col("z").isNotNull(), F.col("size")).otherwise(0)).alias("words"), F.sum(F.floor("e") * F.col("size")).alias("sure"), F.first("target").alias("target"))
     by_source = Window.partitionBy("source")
     running = by_source.orderBy(F.col("bin").asc_nulls_first()).rowsBetween(Window.unboundedPreceding, -1)
@@ -66,7 +66,7 @@ def mix(docs: DataFrame, seed: str = "mix", pattern: tuple[int, ...] = (3, 1, 2)
     decided = cut(decided.withColumnRenamed("source", "_source"), "mix-decided")
     all_docs = sized.withColumn("w", F.col(weight).cast("double") if weight else F.lit(1.0)).join(decided, F.col(source).eqNullSafe(F.col("_source")), "left")
     all_docs = all_docs.withColumn("e", expected).withColumn("z", z)
-    bin_of = F.floor(bins * F.col("z") / (1 + F.col("z")))
+    bin_of = F.floor(bins * F.log("z"))
     key = F.struct(F.col("z"), F.col(id_col).alias("id"))
     more = F.coalesce((bin_of < F.col("edge_bin")) | ((bin_of == F.col("edge_bin")) & (key <= F.col("last"))), F.lit(False))
     copies = (F.floor("e") + F.when(more, 1).otherwise(0)).cast("long")
