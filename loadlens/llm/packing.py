@@ -30,8 +30,8 @@ from .tokens import encoded
 from .work import cut
 
 PLAN = "length int, rank_from long, rank_to long, first_sequence long, per_sequence long, offset long"
-#: pieces in a rank bucket, about
-BUCKET = 100_000
+#: pieces in a rank bucket, about, and the least number of buckets of a length
+BUCKET, LEAST_BUCKETS = 100_000, 64
 
 
 def best_fit_plan(counts: dict[int, int], capacity: int) -> list[tuple[int, int, int, int, int, int]]:
@@ -121,7 +121,7 @@ def pack(docs: DataFrame, tokenizer: str, capacity: int = 1024, end_id: int = 2,
     made = cut(pieces(docs, tokenizer, end_id, capacity, id_col, text, with_ids), "pieces")
     lengths = {int(r[0]): int(r[1]) for r in made.groupBy("length").count().collect()}  # at most capacity rows
     plan = plan_table(spark, best_fit_plan(lengths, capacity), capacity)
-    buckets = max(1, sum(lengths.values()) // BUCKET)
+    buckets = max(LEAST_BUCKETS, sum(lengths.values()) // BUCKET)
     spread = made.withColumn("_b", F.pmod(F.xxhash64(id_col, "piece"), F.lit(buckets)))
     before = Window.partitionBy("length").orderBy("_b").rowsBetween(Window.unboundedPreceding, -1)
     base = spread.groupBy("length", "_b").count().select("length", "_b", F.coalesce(F.sum("count").over(before), F.lit(0)).alias("_base"))
