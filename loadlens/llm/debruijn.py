@@ -21,7 +21,7 @@ from collections.abc import Iterator
 
 import numpy as np
 import pyarrow as pa
-from pyspark.sql import DataFrame
+from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
 from .words import Ranges, Words, signed, slices
@@ -89,6 +89,11 @@ class Nodes:
         return inside, repeats & ~inside
 
 
+def _anew(key: str) -> Column:
+    """A key of an aggregate as a new value, so that a join deals both its sides by it and can split a key that very many rows share."""
+    return F.col(key).bitwiseXOR(F.lit(0).cast("long")).alias(key)
+
+
 def _lists(column: pa.Array, lo: int, hi: int) -> tuple[np.ndarray, pa.Array]:
     part = column.slice(lo, hi - lo)
     lengths = np.array(pa.compute.fill_null(pa.compute.list_value_length(part), 0).to_numpy(zero_copy_only=False), np.int64)
@@ -126,7 +131,7 @@ def remove_repeats(docs: DataFrame, id_col: str = "doc_id", text: str = "text",
 
     seen = short.mapInArrow(occurrences, "k1 long, k2 long, node long, after long, before long")
     flag = 1 + F.when(F.min("after") == F.max("after"), 2).otherwise(0) + F.when(F.min("before") == F.max("before"), 4).otherwise(0)
-    repeated = seen.groupBy("node").agg(F.count("*").alias("n"), flag.cast("int").alias("flag")).where("n > 1").select("node", "flag")
+    repeated = seen.groupBy("node").agg(F.count("*").alias("n"), flag.cast("int").alias("flag")).where("n > 1").select(_anew("node"), "flag")
     paths = seen.select("k1", "k2", "node").join(repeated, "node").groupBy("k1", "k2").agg(F.collect_set(F.struct("node", "flag")).alias("_nodes"))
     located = base.join(paths, (F.col("_k1") == F.col("k1")) & (F.col("_k2") == F.col("k2")), "left").drop("k1", "k2")
 
@@ -146,7 +151,7 @@ def remove_repeats(docs: DataFrame, id_col: str = "doc_id", text: str = "text",
                 yield pa.RecordBatch.from_arrays([pa.array(x) for x in (k1[lo + row], k2[lo + row], (at - w.first[row]).astype(np.int32), signed(a), signed(b))], names=["k1", "k2", "at", "a", "b"])
 
     checked = located.mapInArrow(doubtful, "k1 long, k2 long, at int, a long, b long")
-    twice = checked.groupBy("a", "b").agg(F.count("*").alias("n")).where("n > 1").select("a", "b")
+    twice = checked.groupBy("a", "b").agg(F.count("*").alias("n")).where("n > 1").select(_anew("a"), _anew("b"))
     verified = checked.join(twice, ["a", "b"]).groupBy("k1", "k2").agg(F.collect_set("at").alias("_found"))
     ready = located.join(verified, (F.col("_k1") == F.col("k1")) & (F.col("_k2") == F.col("k2")), "left").drop("k1", "k2")
     names = [f"_c{i}" for i in range(len(keep))]
