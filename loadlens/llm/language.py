@@ -24,7 +24,7 @@ from pyspark.sql import functions as F
 from pyspark.sql import types as T
 
 from .words import slices
-from .work import cut
+from .work import cut, small_batches
 
 BUCKETS = 1 << 16
 #: languages a model may have, which bounds what the driver gathers
@@ -77,7 +77,7 @@ def train_text_model(docs: DataFrame, text: str = "text", language: str = "lang"
             at = np.flatnonzero(n)
             yield pa.RecordBatch.from_arrays([pa.array([name] * len(at), pa.string()), pa.array(at.astype(np.int32)), pa.array(n[at])], names=["l", "bucket", "n"])
 
-    counted = source.mapInArrow(count, "l string, bucket int, n long").groupBy("l", "bucket").agg(F.sum("n").alias("n"))
+    counted = small_batches(source).mapInArrow(count, "l string, bucket int, n long").groupBy("l", "bucket").agg(F.sum("n").alias("n"))
     rows = counted.groupBy("l").agg(F.collect_list(F.struct("bucket", "n")).alias("all")).limit(MOST_LANGUAGES + 1).collect()
     if len(rows) > MOST_LANGUAGES:
         raise ValueError(f"more than {MOST_LANGUAGES} declared languages")
@@ -96,30 +96,27 @@ def text_evidence(docs: DataFrame, model: tuple[list[str], np.ndarray], text: st
     """docs with _log (scaled log likelihood per language, best one 0) and _letters."""
     languages, table = model
     shared = docs.sparkSession.sparkContext.broadcast(table.astype(np.float32))  # at most MOST_LANGUAGES x BUCKETS x 4 bytes
-    source = docs.withColumn("_t", F.col(text))
-    names = source.columns
-    schema = docs.select("*").schema
+    kind = T.StructType([T.StructField("log", T.ArrayType(T.DoubleType())), T.StructField("letters", T.LongType())])
 
-    def score(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+    @F.arrow_udf(kind)
+    def score(texts: pa.Array) -> pa.Array:
         tables = shared.value
-        for batch in batches:
-            at = batch.schema.get_field_index("_t")
-            logs, letters = [np.zeros((0, len(languages)))], [np.zeros(0, np.int64)]
-            for lo, hi, data, offsets in slices(batch.column(at)):
-                bucket, n = _trigrams(data, offsets)
-                some = np.flatnonzero(np.diff(offsets) > 0)
-                log = np.zeros((hi - lo, len(languages)))
-                if len(some):
-                    for i in range(len(languages)):
-                        log[some, i] = np.add.reduceat(tables[i][bucket], offsets[:-1][some], dtype=np.float64) * scale
-                log[n == 0] = 0
-                logs.append(log - log.max(axis=1, keepdims=True) if len(languages) else log)
-                letters.append(n)
-            flat = np.concatenate(logs)
-            lists = pa.ListArray.from_arrays(pa.array(np.arange(len(flat) + 1, dtype=np.int32) * len(languages)), pa.array(flat.reshape(-1)))
-            yield pa.RecordBatch.from_arrays([*[batch.column(i) for i in range(len(names)) if i != at], lists, pa.array(np.concatenate(letters))], names=[*[c for c in names if c != "_t"], "_log", "_letters"])
-
-    return source.mapInArrow(score, schema.add("_log", T.ArrayType(T.DoubleType())).add("_letters", "long"))
+        logs, letters = [np.zeros((0, len(languages)))], [np.zeros(0, np.int64)]
+        for lo, hi, data, offsets in slices(texts):
+            bucket, n = _trigrams(data, offsets)
+            some = np.flatnonzero(np.diff(offsets) > 0)
+            log = np.zeros((hi - lo, len(languages)))
+            if len(some):
+                for i in range(len(languages)):
+                    log[some, i] = np.add.reduceat(tables[i][bucket], offsets[:-1][some], dtype=np.float64) * scale
+            log[n == 0] = 0
+            logs.append(log - log.max(axis=1, keepdims=True))
+            letters.append(n)
+        flat = np.concatenate(logs)
+        lists = pa.ListArray.from_arrays(pa.array(np.arange(len(flat) + 1, dtype=np.int32) * len(languages)), pa.array(flat.reshape(-1)))
+        return pa.StructArray.from_arrays([lists, pa.array(np.concatenate(letters))], names=["log", "letters"])
+
+    return small_batches(docs).withColumn("_e", score(F.col(text).cast("string"))).withColumns({"_log": F.col("_e.log"), "_letters": F.col("_e.letters")}).drop("_e")
 
 
 def _softmax(log: Column) -> Column:

@@ -26,7 +26,7 @@ from pyspark.sql import types as T
 
 from .components import components
 from .words import Ranges, Words, mix, slices
-from .work import cut
+from .work import cut, small_batches
 
 BLOCK_BITS, SKETCH_WORDS, DISTANCE = 28, 8, 94
 #: nodes of a block compared at once
@@ -85,7 +85,7 @@ def sketches(docs: DataFrame, keep: tuple[str, ...], text: str, width: int, tabl
             raw = pa.Array.from_buffers(pa.binary(8 * SKETCH_WORDS), len(s), [None, pa.py_buffer(s)]).cast(pa.binary())
             yield pa.RecordBatch.from_arrays([*[batch.column(i) for i in range(len(keep))], lists, raw], names=schema.names)
 
-    return source.mapInArrow(run, schema)
+    return small_batches(source).mapInArrow(run, schema)
 
 
 def _close(node: np.ndarray, sketch: np.ndarray, side: np.ndarray, i: int, j: int, distance: int) -> tuple[np.ndarray, np.ndarray]:

@@ -27,7 +27,7 @@ from pyspark.sql import types as T
 from pyspark.sql.window import Window
 
 from .tokens import encoded
-from .work import cut
+from .work import cut, small_batches
 
 PLAN = "length int, rank_from long, rank_to long, first_sequence long, per_sequence long, offset long"
 #: pieces in a rank bucket, about, and the least number of buckets of a length
@@ -106,7 +106,7 @@ def pieces(docs: DataFrame, tokenizer: str, end_id: int, capacity: int, id_col:
                     arrays.append(pa.array(cols[4], pa.list_(pa.int32())))
                 yield pa.RecordBatch.from_arrays(arrays, names=schema.names)
 
-    return source.mapInArrow(run, schema)
+    return small_batches(source).mapInArrow(run, schema)
 
 
 def plan_table(spark: SparkSession, steps: list[tuple[int, int, int, int, int, int]], capacity: int) -> DataFrame:

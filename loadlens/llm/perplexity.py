@@ -24,10 +24,9 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 from pyspark.sql import types as T
-from pyspark.sql.window import Window  # noqa: F401
 
 from .words import Ranges, Words, mix, slices
-from .work import cut
+from .work import cut, small_batches
 
 BEGIN, END = "\x02", "\x03"
 #: n-grams of a model that is handed out whole (24 bytes each)
@@ -113,7 +112,7 @@ def count_grams(docs: DataFrame, text: str, language: str, order: int) -> DataFr
             grams, n = seen[name]
             yield pa.RecordBatch.from_arrays([pa.array([name] * len(n), pa.string()), pa.array(grams.tolist(), pa.string()), pa.array(n)], names=["lang", "gram", "n"])
 
-    return source.mapInArrow(run, "lang string, gram string, n long").groupBy("lang", "gram").agg(F.sum("n").alias("n"))
+    return small_batches(source).mapInArrow(run, "lang string, gram string, n long").groupBy("lang", "gram").agg(F.sum("n").alias("n"))
 
 
 # ---- the model --------------------------------------------------------------------------------------
@@ -126,15 +125,15 @@ def kneser_ney(counts: DataFrame, order: int) -> DataFrame:
     for k in range(order - 1, 0, -1):
         levels[k] = levels[k + 1].groupBy("lang", F.substring("gram", 2, k).alias("gram")).agg(F.count("*").alias("n"))
     below, out = None, None
+    # discounts have a row per language; Spark decides by size how each of these tables is joined
     for k in range(1, order + 1):
         now = levels[k]
         of = now.groupBy("lang").agg(*[F.count_if(F.col("n") == i).cast("double").alias(f"t{i}") for i in (1, 2, 3, 4)], F.count("*").alias("kinds"))
         y = F.when(F.col("t1") > 0, F.col("t1") / (F.col("t1") + 2 * F.col("t2"))).otherwise(0.5)
-        spare = lambda i: F.when((F.col(f"t{i}") > 0) & (F.col(f"t{i + 1}") > 0), F.least(F.lit(float(i)), F.greatest(F.lit(0.1 * i), i - (i + 1) * y * F.col(f"t{i + 1}") / F.col(f"t{i}")))).otherwise(0.5 * i)  # noqa: E731, B023
+        spare = lambda i: F.when((F.col(f"t{i}") > 0) & (F.col(f"t{i + 1}") > 0), F.least(F.lit(float(i)), F.greatest(F.lit(0.1 * i), i - (i + 1) * y * F.col(f"t{i + 1}") / F.col(f"t{i}")))).otherwise(0.5 * i)
         discounts = of.select("lang", "kinds", spare(1).alias("d1"), spare(2).alias("d2"), spare(3).alias("d3"))
         with_ctx = now.withColumn("ctx", F.substring("gram", 1, k - 1))
         per_ctx = with_ctx.groupBy("lang", "ctx").agg(F.sum("n").alias("total"), *[F.count_if(F.col("n") == i).alias(f"k{i}") for i in (1, 2)], F.count_if(F.col("n") >= 3).alias("k3"))
-        # a row per language: small enough for Spark to decide on its own how to join it
         weight = (F.col("d1") * F.col("k1") + F.col("d2") * F.col("k2") + F.col("d3") * F.col("k3")) / F.col("total")
         per_ctx = per_ctx.join(discounts, "lang").select("lang", "ctx", "total", "d1", "d2", "d3", "kinds", weight.alias("gamma"))
         less = F.when(F.col("n") == 1, F.col("d1")).when(F.col("n") == 2, F.col("d2")).otherwise(F.col("d3"))
@@ -195,7 +194,6 @@ class Model:
             some = np.flatnonzero(lang == g)
             chars, close = _characters(w, sample[some])
             back = _history(chars, close, self.order + 1)
-            grams = np.stack(back[: self.order][::-1] + [np.zeros(len(chars), np.uint32)], axis=1)
             whole = _hash(np.uint64(0), back[: self.order])
             _, at, where = np.unique(whole, return_index=True, return_inverse=True)
             salt = _salt(names[g])
@@ -210,7 +208,6 @@ class Model:
                 gamma = self._find(self.backoff, _hash(salt, one[1:k] or [np.zeros(len(at), np.uint32)]))
                 total = np.where(done, total, total + np.where(np.isnan(gamma), 0, gamma))
             total = np.where(done, total, total + self.floor.get(names[g], -10.0))
-            del grams
             sums = np.concatenate([[0], np.cumsum(total[where])])
             stop = close + 1
             begin = np.concatenate([[0], stop[:-1]])
@@ -294,7 +291,7 @@ def measured(docs: DataFrame, model: Model | None, id_col: str, text: str, langu
                     size = np.bincount(row, weights=chars[back], minlength=hi - lo).astype(np.int64)
                 yield pa.RecordBatch.from_arrays([batch.column(0).slice(lo, hi - lo), batch.column(1).slice(lo, hi - lo), *[pa.array(np.asarray(x, np.int64)) for x in (w.count, *plain_rules(w, data, offsets))], pa.array(logp), pa.array(size)], names=schema.names)
 
-    return source.mapInArrow(run, schema)
+    return small_batches(source).mapInArrow(run, schema)
 
 
 def word_scores_by_join(words: DataFrame, model: DataFrame, order: int, floor: dict[str, float]) -> DataFrame:
@@ -324,7 +321,7 @@ def _measured_by_join(docs: DataFrame, model: DataFrame, order: int, id_col: str
     key = [F.col(id_col).alias("id"), lang.alias("lang"), F.xxhash64(F.coalesce(F.col(text), F.lit(""))).alias("key")]
     words = docs.select(*key, F.explode(F.regexp_extract_all(F.coalesce(F.col(text), F.lit("")), F.lit(r"[^\x20\x09-\x0D]+"), 0)).alias("word")).groupBy("id", "lang", "key", "word").agg(F.count("*").alias("n"))
     scores = word_scores_by_join(words.select("lang", "word"), model, order, floors(model))
-    per_doc = words.join(scores, ["lang", "word"]).groupBy(F.col("id").alias("_i"), F.col("lang").alias("_l"), F.col("key").alias("_k")).agg((F.sum(F.col("logp") * F.col("n")) / F.count("*") * F.count("*")).alias("logp"), F.sum(F.col("lm_chars") * F.col("n")).alias("lm_chars"))
+    per_doc = words.join(scores, ["lang", "word"]).groupBy(F.col("id").alias("_i"), F.col("lang").alias("_l"), F.col("key").alias("_k")).agg(F.sum(F.col("logp") * F.col("n")).alias("logp"), F.sum(F.col("lm_chars") * F.col("n")).alias("lm_chars"))
     copies = docs.select(*key).groupBy(F.col("id").alias("_i"), F.col("lang").alias("_l"), F.col("key").alias("_k")).agg(F.count("*").alias("copies"))
     per_doc = per_doc.join(copies, per_doc["_i"].eqNullSafe(copies["_i"]) & (per_doc["_l"] == copies["_l"]) & (per_doc["_k"] == copies["_k"])).select(per_doc["_i"], per_doc["_l"], per_doc["_k"], (F.col("logp") / F.col("copies")).alias("logp"), (F.col("lm_chars") / F.col("copies")).cast("long").alias("lm_chars"))
     base = measured(docs.withColumn("_id", F.struct(F.col(id_col).alias("id"), key[2])), None, "_id", text, language).drop("logp", "lm_chars").select(F.col("id.id").alias("id"), F.col("id.key").alias("_key"), "lang", *STATS)

@@ -18,7 +18,9 @@ from .words import slices, xxh64
 
 SPACE, LETTER, NUMBER, OTHER = 0, 1, 2, 3
 #: different pieces a worker keeps; beyond, it starts anew
-KEPT_PIECES = 2_000_000
+KEPT_PIECES = 500_000
+#: pieces that go to the tokenizer at once
+AT_ONCE = 4000
 
 # The code points with the Unicode property White_Space.
 WHITE_SPACE = [9, 10, 11, 12, 13, 32, 0x85, 0xA0, 0x1680, *range(0x2000, 0x200B), 0x2028, 0x2029, 0x202F, 0x205F, 0x3000]
@@ -89,7 +91,7 @@ class Encoder:
     def _learn(self, keys: np.ndarray, pieces: list[str]) -> None:
         if len(self.keys) > KEPT_PIECES:
             self._clear()
-        got = [x.ids for x in self.tokenizer.encode_batch_fast(pieces, add_special_tokens=False)]
+        got = [x.ids for c in range(0, len(pieces), AT_ONCE) for x in self.tokenizer.encode_batch_fast(pieces[c : c + AT_ONCE], add_special_tokens=False)]
         size = np.array([len(x) for x in got], np.int64)
         begin = len(self.ids) + np.cumsum(size) - size
         self.ids = np.concatenate([self.ids, np.array([i for x in got for i in x], np.uint32)])
@@ -140,7 +142,7 @@ class Encoder:
 def encoded(column: pa.Array, path: str, end_id: int) -> tuple[int, int, np.ndarray, np.ndarray]:
     """(first row, end row, ids with end_id after each row's, row offsets) of each slice of a column."""
     encoder = Encoder.of(path)
-    for lo, hi, data, offsets in slices(column, 2 << 20):
+    for lo, hi, data, offsets in slices(column):
         ids, ends = encoder.encode(data, offsets)
         out = np.full(len(ids) + hi - lo, end_id, np.uint32)
         row = np.repeat(np.arange(hi - lo), np.diff(ends))

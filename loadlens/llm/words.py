@@ -13,7 +13,7 @@ from collections.abc import Iterator
 import numpy as np
 import pyarrow as pa
 
-SLICE_BYTES = 4 << 20
+SLICE_BYTES = 1 << 20
 
 _SPACE = np.zeros(256, dtype=bool)
 _SPACE[[9, 10, 11, 12, 13, 32]] = True
@@ -172,7 +172,7 @@ class Ranges:
     def _powers(self, n: int) -> tuple[np.ndarray, np.ndarray]:
         have = self._tables.get(self.base)
         if have is None or len(have[0]) < n:
-            size = max(n, 1 << 20)
+            size = max(n, 1 << 18)
             with np.errstate(over="ignore"):
                 table = []
                 for b in (self.base, pow(self.base, -1, 1 << 64)):

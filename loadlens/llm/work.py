@@ -24,6 +24,14 @@ def new_path(spark: SparkSession, name: str) -> str:
     return f"{shared_dir(spark)}/{name}-{uuid.uuid4().hex}"
 
 
+def small_batches(df: DataFrame, rows: int = 1000) -> DataFrame:
+    """df, with Arrow batches of this session at most so many rows: whole texts go through Python, and memory follows the batch."""
+    conf, key = df.sparkSession.conf, "spark.sql.execution.arrow.maxRecordsPerBatch"
+    if not 0 < int(conf.get(key)) <= rows:
+        conf.set(key, rows)
+    return df
+
+
 def cut(df: DataFrame, name: str = "cut") -> DataFrame:
     """Write df as a shared table and read it back: later plans start there, also after executors are lost."""
     spark = df.sparkSession
@@ -44,3 +52,8 @@ def drop(df: DataFrame | None) -> None:
 def remove(spark: SparkSession, path: str) -> None:
     where = spark._jvm.org.apache.hadoop.fs.Path(path)
     where.getFileSystem(spark._jsc.hadoopConfiguration()).delete(where, True)
+
+
+def clear(spark: SparkSession) -> None:
+    """Delete all tables of cut(); only when no result that was made from them is still to be read."""
+    remove(spark, shared_dir(spark))
