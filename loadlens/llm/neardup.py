@@ -5,7 +5,8 @@ of their bits, too many for 64 bits cut into pigeonhole blocks. So the blocks co
 the set of words, in which such pairs differ in about 6 % of the bits and unrelated texts in over a third:
 ``tables`` blocks of ``BLOCK_BITS`` bits, of which a close pair shares one almost surely (measured below).
 Pairs that share a block are verified by the Hamming distance of 512-bit fingerprints of their shingles: at
-most ``DISTANCE`` bits, the expected distance at similarity 0.8 and two standard deviations more.
+most ``DISTANCE`` bits, the expected distance at similarity 0.8 and two standard deviations more. A shingle counts
+once however often its text repeats it, as similarity is that of sets.
 
 Equal fingerprints are one node from the start. Blocks that a single node holds are dropped before a sketch
 moves; inside the others distances are computed in memory, large ones as pairs of parts, and only the
@@ -54,18 +55,26 @@ def majority(h: np.ndarray, first: np.ndarray, words: int, salt: int) -> np.ndar
     return out
 
 
+def distinct(row: np.ndarray, h: np.ndarray, rows: int) -> tuple[np.ndarray, np.ndarray]:
+    """(the different hashes of each row, where each row's begin)."""
+    sort = np.lexsort((h, row))
+    row, h = row[sort], h[sort]
+    new = np.ones(len(h), bool)
+    new[1:] = (row[1:] != row[:-1]) | (h[1:] != h[:-1])
+    return h[new], np.searchsorted(row[new], np.arange(rows + 1))
+
+
 def wide_fingerprints(w: Words, width: int, tables: int) -> tuple[np.ndarray, np.ndarray]:
     """(blocks, sketch) of each row: of its set of words, and of its shingles (fewer words: the whole text)."""
     hashes, row = w.hashes(), w.row_of()
-    key = np.unique(np.stack([row.astype(np.uint64), hashes], axis=1).view([("r", "u8"), ("h", "u8")]).reshape(-1)) if len(row) else np.zeros(0, [("r", "u8"), ("h", "u8")])
-    words = majority(key["h"], np.searchsorted(key["r"], np.arange(w.rows + 1, dtype=np.uint64)), -(-tables // 2), 1)
+    words = majority(*distinct(row, hashes, w.rows), -(-tables // 2), 1)
     low = np.uint64((1 << BLOCK_BITS) - 1)
     blocks = np.stack([words & low, (words >> np.uint64(32)) & low], axis=2).reshape(w.rows, -1)[:, :tables].astype(np.int32)
     short = np.flatnonzero((w.count > 0) & (w.count < width))
     at = np.sort(np.concatenate([w.windows(width), w.first[short]]))
     own = np.searchsorted(w.first, at, side="right") - 1
-    shingles = Ranges(hashes).hash(at, np.minimum(at + width, w.first[own + 1]))
-    return blocks, majority(shingles, np.searchsorted(own, np.arange(w.rows + 1)), SKETCH_WORDS, 1000)
+    shingles, first = distinct(own, Ranges(hashes).hash(at, np.minimum(at + width, w.first[own + 1])), w.rows)
+    return blocks, majority(shingles, first, SKETCH_WORDS, 1000)
 
 
 def sketches(docs: DataFrame, keep: tuple[str, ...], text: str, width: int, tables: int) -> DataFrame:

@@ -170,6 +170,32 @@ def test_near_copies(spark):
     assert neardup.keep_one(odd.limit(0)).count() == 0
 
 
+def similarity(a, b):
+    return len(shingles(a) & shingles(b)) / len(shingles(a) | shingles(b))
+
+
+def kept_copies(spark, pairs):
+    """(pairs of similarity 0.8 or more, how many of their copies stay)."""
+    rows = [(2 * i + k, t, "en", "s", len(t)) for i, p in enumerate(pairs) for k, t in enumerate(p)]
+    kept = {r["doc_id"] for r in neardup.keep_one(spark.createDataFrame(rows, DOCS)).collect()}
+    near = [i for i, p in enumerate(pairs) if similarity(*p) >= 0.8]
+    assert all(2 * i in kept for i in range(len(pairs)))
+    return len(near), sum(2 * i + 1 in kept for i in near)
+
+
+def test_copies_with_repeated_lines(spark):
+    """How often a line is repeated does not matter, as similarity is that of sets of shingles."""
+    draw = random.Random(21)
+    pairs = []
+    for times in (5, 10, 15, 40):
+        for _ in range(15):
+            words = [f"v{draw.randrange(4000)}" for _ in range(draw.randint(300, 900))]
+            line = " ".join(words[-40:])
+            pairs.append((" ".join(words), " ".join(words) + f"\n{line}" * times))
+    near, stay = kept_copies(spark, pairs)
+    assert near == len(pairs) and stay <= 0.02 * near
+
+
 def test_large_blocks_are_split_exactly(spark, monkeypatch):
     monkeypatch.setattr(neardup, "PART", 7)
     draw = random.Random(10)
