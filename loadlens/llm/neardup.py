@@ -1,18 +1,19 @@
 """Near copies down to a similarity of 0.8, by wide SimHash fingerprints in two parts.
 
-At a Jaccard similarity of 0.8 on five-word shingles, fingerprints of those shingles differ in about 15 %
-of their bits, too many for 64 bits cut into pigeonhole blocks. So the blocks come from a fingerprint of
-the set of words, in which such pairs differ in about 6 % of the bits and unrelated texts in over a third:
-``tables`` blocks of ``BLOCK_BITS`` bits, of which a close pair shares one almost surely (measured below).
+Both parts are made from the set of a text's five-word shingles, so all that counts is the Jaccard similarity
+J of those sets, wherever and however a copy was edited. A shingle counts once however often its text repeats it.
+``tables`` blocks say who meets: each is a hash of the least shingles under ``ROWS`` orders, so a pair shares a
+given block with chance J**ROWS. Fingerprints of majority bits differ in about 15 % of their bits at J = 0.8, too
+many for blocks cut from them: a block short enough to be shared would bring all unrelated texts together.
 Pairs that share a block are verified by the Hamming distance of 512-bit fingerprints of their shingles: at
-most ``DISTANCE`` bits, the expected distance at similarity 0.8 and two standard deviations more. A shingle counts
-once however often its text repeats it, as similarity is that of sets.
+most ``DISTANCE`` bits, the expected distance at similarity 0.8 and two standard deviations more.
 
 Equal fingerprints are one node from the start. Blocks that a single node holds are dropped before a sketch
 moves; inside the others distances are computed in memory, large ones as pairs of parts, and only the
 components found leave a task: at most one link per node and block, never a list of pairs.
 
-Chance to share a block, 24 blocks of 28 bits: 0.99 at 6 % differing bits, 0.88 at 8.4 %, 0.003 for 44 %.
+Chance to share a block, 24 blocks of 6 orders: 0.999 at J = 0.8, 0.99 at 0.75, 0.95 at 0.7, 0.31 at 0.5, 0.02 at
+0.3. The sketch then passes about 0.98 of the pairs at 0.8 and all but a few above.
 """
 
 from __future__ import annotations
@@ -29,7 +30,7 @@ from .components import components
 from .words import Ranges, Words, mix, slices
 from .work import cut, small_batches
 
-BLOCK_BITS, SKETCH_WORDS, DISTANCE = 28, 8, 94
+ROWS, SKETCH_WORDS, DISTANCE = 6, 8, 94
 #: nodes of a block compared at once
 PART = 512
 _LANES = np.uint64(0x0101010101010101)
@@ -64,27 +65,39 @@ def distinct(row: np.ndarray, h: np.ndarray, rows: int) -> tuple[np.ndarray, np.
     return h[new], np.searchsorted(row[new], np.arange(rows + 1))
 
 
+def least_keys(h: np.ndarray, first: np.ndarray, tables: int) -> np.ndarray:
+    """(rows, tables) of int64: each made from the least of the row's hashes under ``ROWS`` orders; 0 in rows without any."""
+    rows = len(first) - 1
+    out = np.zeros((rows, tables), np.uint64)
+    full = np.flatnonzero(np.diff(first))
+    if not len(full):
+        return out.view(np.int64)
+    factor = mix(np.arange(1, tables * ROWS + 1, dtype=np.uint64)) | np.uint64(1)
+    for t in range(tables):
+        key = np.full(len(full), t, np.uint64)
+        for f in factor[t * ROWS : (t + 1) * ROWS]:
+            key = mix(key + np.minimum.reduceat(h * f, first[:-1][full]))
+        out[full, t] = key
+    return out.view(np.int64)
+
+
 def wide_fingerprints(w: Words, width: int, tables: int) -> tuple[np.ndarray, np.ndarray]:
-    """(blocks, sketch) of each row: of its set of words, and of its shingles (fewer words: the whole text)."""
-    hashes, row = w.hashes(), w.row_of()
-    words = majority(*distinct(row, hashes, w.rows), -(-tables // 2), 1)
-    low = np.uint64((1 << BLOCK_BITS) - 1)
-    blocks = np.stack([words & low, (words >> np.uint64(32)) & low], axis=2).reshape(w.rows, -1)[:, :tables].astype(np.int32)
+    """(blocks, sketch) of each row's set of shingles (fewer words: the whole text)."""
     short = np.flatnonzero((w.count > 0) & (w.count < width))
     at = np.sort(np.concatenate([w.windows(width), w.first[short]]))
     own = np.searchsorted(w.first, at, side="right") - 1
-    shingles, first = distinct(own, Ranges(hashes).hash(at, np.minimum(at + width, w.first[own + 1])), w.rows)
-    return blocks, majority(shingles, first, SKETCH_WORDS, 1000)
+    shingles, first = distinct(own, Ranges(w.hashes()).hash(at, np.minimum(at + width, w.first[own + 1])), w.rows)
+    return least_keys(shingles, first, tables), majority(shingles, first, SKETCH_WORDS, 1000)
 
 
 def sketches(docs: DataFrame, keep: tuple[str, ...], text: str, width: int, tables: int) -> DataFrame:
     """Columns ``keep``, blocks (array of int) and sketch (64 bytes)."""
     source = docs.select(*keep, F.col(text).alias("_text"))
-    schema = source.drop("_text").schema.add("blocks", T.ArrayType(T.IntegerType())).add("sketch", "binary")
+    schema = source.drop("_text").schema.add("blocks", T.ArrayType(T.LongType())).add("sketch", "binary")
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
-            blocks, sketch = [np.zeros((0, tables), np.int32)], [np.zeros((0, SKETCH_WORDS), np.uint64)]
+            blocks, sketch = [np.zeros((0, tables), np.int64)], [np.zeros((0, SKETCH_WORDS), np.uint64)]
             for _, _, data, offsets in slices(batch.column(batch.num_columns - 1)):
                 b, s = wide_fingerprints(Words(data, offsets, lower=True), width, tables)
                 blocks.append(b)

@@ -196,6 +196,24 @@ def test_copies_with_repeated_lines(spark):
     assert near == len(pairs) and stay <= 0.02 * near
 
 
+@pytest.mark.parametrize(("size", "groups"), [(30, 60), (400, 60), (6000, 10)])
+def test_copies_by_any_edit(spark, size, groups):
+    """Appended, cut, inserted and mistyped copies at 0.8 or more go, short and long."""
+    draw = random.Random(size)
+    word = lambda: f"v{draw.randrange(400 if draw.random() < 0.5 else 20000)}"
+    pairs = []
+    for _ in range(groups):
+        words = [word() for _ in range(size)]
+        more, i = [word() for _ in range(round(size * draw.uniform(0.05, 0.2)))], draw.randrange(size)
+        wrong = list(words)
+        for k in range(max(1, round(size * 0.015))):
+            wrong[draw.randrange(size)] += f"q{draw.randrange(10**6)}"
+        copies = (words + more, words[: round(size * draw.uniform(0.85, 0.95))], words[:i] + more + words[i:], wrong)
+        pairs += [(" ".join(words), " ".join(c)) for c in [copies[len(pairs) % 4]]]
+    near, stay = kept_copies(spark, pairs)
+    assert near >= 0.5 * len(pairs) and stay <= 0.04 * near
+
+
 def test_large_blocks_are_split_exactly(spark, monkeypatch):
     monkeypatch.setattr(neardup, "PART", 7)
     draw = random.Random(10)
