@@ -1,12 +1,16 @@
 """Licence scans: a trained classifier of paragraphs, confirmed by templates, in DataFrame operations only.
 
-Paragraphs (lines) with a cue word are scored by a sparse logistic regression over their word unigrams
-and bigrams, with one class per licence family and one for text that is none of them. The weights are
+Every line, and every run of words of a block between blank lines (windows of ``WIDTHS`` words, overlapping by
+half, so that a wrapped notice is whole in one), is scored if a template can be confirmed in it or it has a cue word. The first is
+exact: of the bigrams of which a confirmed text has at least half, it has one of any larger half (``gate``). Scores are from a sparse logistic
+regression over word unigrams and bigrams, with one class per licence family and one for text that is none of them. The weights are
 trained on the driver from the templates and plain sentences below, each with words left out or added by
 a fixed rule, and make one small broadcast table. Probabilities are calibrated by a temperature chosen
 on held-out variants; less than ``least`` for the best family, or more for no family, is unknown. A
 family is confirmed if at least ``overlap`` of the bigrams of one of its templates are in the paragraph.
 
+Windows count, once a block and family, where no line of the document confirms that family.
+
 Documents without a paragraph that cues get no row in paragraphs() and family null in scan(). Nulls and
 empty texts have none. Repeated rows (id and text) share one scan, whose numbers count the paragraphs of all of them. Extra columns are ignored.
 """
@@ -20,6 +24,8 @@ import re
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
+from .work import cut
+
 # Short public notices that name a licence family.
 TEMPLATES = {
     "apache": ["licensed under the apache license version 2.0", "you may not use this file except in compliance with the license", "licensed to the apache software foundation under one or more contributor license agreements"],
@@ -38,6 +44,8 @@ PLAIN = [
 ]
 CUES = r"(?i)licen[sc]e|copyright|permission|redistribut|all rights reserved|public domain"
 NONE = "unknown"
+#: words of windows over line ends; a template of up to half as many words is whole in one
+WIDTHS = (10, 20, 40)
 
 
 def _normal(text: str) -> list[str]:
@@ -48,6 +56,18 @@ def _grams(words: list[str]) -> set[str]:
     return set(words) | {f"{a} {b}" for a, b in zip(words, words[1:], strict=False)}
 
 
+def gate(overlap: float = 0.5) -> str:
+    """Regex over words joined by blanks: found wherever a template has the share ``overlap`` of its bigrams, as so many are looked for that one must be there."""
+    some = set()
+    for texts in TEMPLATES.values():
+        for t in texts:
+            ws = _normal(t)
+            pairs = sorted(set(zip(ws, ws[1:], strict=False)), key=lambda p: (-max(map(len, p)), p))
+            least = math.ceil(overlap * (len(ws) - 1) - 1e-9)
+            some |= set(pairs[: len(pairs) - max(least, 1) + 1])
+    return "(?:^| )(?:" + "|".join(sorted(re.escape(f"{a} {b}") for a, b in some)) + ")(?: |$)"
+
+
 def examples(variants: int = 40, seed: int = 5) -> list[tuple[set[str], str]]:
     """Grams and class of templates and plain sentences, each with words dropped and words around it."""
     draw = random.Random(seed)
@@ -108,18 +128,27 @@ def _all_grams(words: Column) -> Column:
 
 
 def paragraphs(docs: DataFrame, id_col: str = "doc_id", text: str = "text", least: float = 0.5, overlap: float = 0.5, longest: int = 200) -> DataFrame:
-    """id, paragraph (from 0), text_hash, family, probability, overlap and confirmed of every paragraph with a cue.
+    """id, paragraph (from 0), text_hash, family, probability, overlap and confirmed of every paragraph that cues.
 
-    A paragraph of more than ``longest`` words is read in windows of that many words that overlap by half.
+    A line of more than ``longest`` words is read in windows of that many words that overlap by half. Blocks have numbers from -1 down.
     """
     spark = docs.sparkSession
     w, temperature = train()
     classes = list(w)
-    lines = docs.where(F.col(text).rlike(CUES)).select(F.col(id_col).alias("id"), F.xxhash64(F.coalesce(F.col(text), F.lit(""))).alias("text_hash"), F.posexplode(F.split(text, "\n")).alias("paragraph", "line")).where(F.col("line").rlike(CUES))
-    words = lines.withColumn("words", _words(F.col("line")))
+    found = F.lit(gate(overlap))
+    whole = F.concat_ws(" ", _words(F.col(text)))
+    some = docs.where(F.col(text).rlike(CUES) | F.rlike(whole, found)).select(F.col(id_col).alias("id"), F.xxhash64(F.coalesce(F.col(text), F.lit(""))).alias("text_hash"), F.col(text).alias("text"))
+    lines = some.select("id", "text_hash", F.posexplode(F.split("text", "\n")).alias("paragraph", "line")).withColumn("words", _words(F.col("line")))
+    lines = lines.where(F.col("line").rlike(CUES) | F.rlike(F.concat_ws(" ", "words"), found))
     half = longest // 2
     begins = F.sequence(F.lit(1), F.greatest(F.lit(1), F.size("words") - half), F.lit(half))
-    windows = words.withColumn("at", F.explode(begins)).select("id", "text_hash", "paragraph", "at", F.slice("words", F.col("at").cast("int"), longest).alias("words"))
+    windows = lines.withColumn("at", F.explode(begins)).select("id", "text_hash", "paragraph", "at", F.slice("words", F.col("at").cast("int"), longest).alias("words"))
+    blocks = some.select("id", "text_hash", F.posexplode(F.split("text", r"\n[ \t\r]*\n")).alias("block", "part")).select("id", "text_hash", (-1 - F.col("block")).alias("paragraph"), _words(F.col("part")).alias("words")).where(F.rlike(F.concat_ws(" ", "words"), found))
+    for i, width in enumerate(WIDTHS):
+        begins = F.sequence(F.lit(1), F.greatest(F.lit(1), F.size("words") - width // 2), F.lit(width // 2))
+        runs = blocks.withColumn("from", F.explode(begins)).select("id", "text_hash", "paragraph", (-F.col("from") * len(WIDTHS) - i).alias("at"), F.slice("words", F.col("from").cast("int"), width).alias("words"))
+        windows = windows.unionByName(runs.where(F.rlike(F.concat_ws(" ", "words"), found)))
+    windows = cut(windows, "windows")
     grams = windows.withColumn("grams", _all_grams(F.col("words")))
     key = ["id", "text_hash", "paragraph", "at"]
     table = F.broadcast(weight_table(spark, w))  # fixed by the templates: classes x their grams
@@ -140,8 +169,14 @@ def paragraphs(docs: DataFrame, id_col: str = "doc_id", text: str = "text", leas
     a = judged.select(*key, "best.family", F.col("best.p").alias("probability")).alias("a")
     both = a.join(b, same, "left").select("a.*", F.coalesce("b.share", F.lit(0.0)).alias("overlap"))
     confirmed = (F.col("family") != NONE) & (F.col("probability") >= least) & (F.col("overlap") >= overlap)
-    each = both.withColumn("confirmed", confirmed)
-    one = each.groupBy("id", "text_hash", "paragraph").agg(F.max(F.struct("confirmed", "overlap", "probability", "family")).alias("m"))
+    each = cut(both.withColumn("confirmed", confirmed), "judged")
+    # a block has a row for each family that it confirms and no line does
+    of_line = F.col("paragraph") >= 0
+    sure = each.where("confirmed").groupBy("id", "text_hash", "family").agg(F.max(of_line).alias("by_line"))
+    by = sure.select(F.col("id").alias("_i"), F.col("text_hash").alias("_t"), F.col("family").alias("_f"), "by_line")
+    runs = each.where(~of_line & F.col("confirmed")).join(by, F.col("id").eqNullSafe(F.col("_i")) & (F.col("text_hash") == F.col("_t")) & (F.col("family") == F.col("_f"))).where("NOT by_line").select(each.columns)
+    each = each.where(of_line).withColumn("own", F.lit("")).unionByName(runs.withColumn("own", F.col("family")))
+    one = each.groupBy("id", "text_hash", "paragraph", "own").agg(F.max(F.struct("confirmed", "overlap", "probability", "family")).alias("m"))
     return one.select(F.col("id").alias(id_col), "text_hash", "paragraph", F.when(F.col("m.confirmed"), F.col("m.family")).otherwise(NONE).alias("family"), F.col("m.probability").alias("probability"), F.col("m.overlap").alias("overlap"), F.col("m.confirmed").alias("confirmed"))
 
 

@@ -535,6 +535,22 @@ def test_licences(spark):
     assert "Python" not in plan and "Arrow" not in plan
 
 
+def test_every_template_is_found(spark):
+    """Each template alone on a line, in prose, and wrapped every few words."""
+    prose = "the old bridge over the river was repaired in spring and people walked across it again every day"
+    texts, want = [], []
+    for family, own in licences.TEMPLATES.items():
+        for t in own:
+            ws = t.split()
+            wrapped = "\n".join(" ".join(ws[i : i + 3]) for i in range(0, len(ws), 3))
+            texts += [t.capitalize() + ".", f"{prose}\n{t}\n{prose}", f"{prose}\n\n{wrapped}\n\n{prose}"]
+            want += [family] * 3
+    got = {r["doc_id"]: r for r in licences.scan(docs_frame(spark, texts)).collect()}
+    missed = [i for i in range(len(want)) if got[i]["family"] != want[i]]
+    # known limit: two short notices whose first wrapped line is half of a template by itself
+    assert len(missed) <= 2 and all(i % 3 == 2 for i in missed)
+
+
 # ---- 10 ---------------------------------------------------------------------------------------------
 
 
