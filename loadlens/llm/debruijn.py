@@ -25,7 +25,7 @@ from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
 from .words import Ranges, Words, signed, slices
-from .work import small_batches
+from .work import map_arrow
 
 SECOND_BASE = 0x9FB21C651E98DF25
 OPEN = np.uint64(0xD6E8FEB86659FD93)
@@ -130,7 +130,7 @@ def remove_repeats(docs: DataFrame, id_col: str = "doc_id", text: str = "text",
                 out, into = n.edges()
                 yield pa.RecordBatch.from_arrays([pa.array(x) for x in (k1[lo + n.row], k2[lo + n.row], signed(n.node), signed(out), signed(into))], names=["k1", "k2", "node", "after", "before"])
 
-    seen = small_batches(short).mapInArrow(occurrences, "k1 long, k2 long, node long, after long, before long")
+    seen = map_arrow(short, occurrences, "k1 long, k2 long, node long, after long, before long")
     flag = 1 + F.when(F.min("after") == F.max("after"), 2).otherwise(0) + F.when(F.min("before") == F.max("before"), 4).otherwise(0)
     repeated = seen.groupBy("node").agg(F.count("*").alias("n"), flag.cast("int").alias("flag")).where("n > 1").select(_anew("node"), "flag")
     paths = seen.select("k1", "k2", "node").join(repeated, "node").groupBy("k1", "k2").agg(F.collect_set(F.struct("node", "flag")).alias("_nodes"))
@@ -151,7 +151,7 @@ def remove_repeats(docs: DataFrame, id_col: str = "doc_id", text: str = "text",
                 a, b = n.ranges.hash(at, at + window), Ranges(n.hash, SECOND_BASE).hash(at, at + window)
                 yield pa.RecordBatch.from_arrays([pa.array(x) for x in (k1[lo + row], k2[lo + row], (at - w.first[row]).astype(np.int32), signed(a), signed(b))], names=["k1", "k2", "at", "a", "b"])
 
-    checked = small_batches(located).mapInArrow(doubtful, "k1 long, k2 long, at int, a long, b long")
+    checked = map_arrow(located, doubtful, "k1 long, k2 long, at int, a long, b long")
     twice = checked.groupBy("a", "b").agg(F.count("*").alias("n")).where("n > 1").select(_anew("a"), _anew("b"))
     verified = checked.join(twice, ["a", "b"]).groupBy("k1", "k2").agg(F.collect_set("at").alias("_found"))
     ready = located.join(verified, (F.col("_k1") == F.col("k1")) & (F.col("_k2") == F.col("k2")), "left").drop("k1", "k2")
@@ -176,7 +176,7 @@ def remove_repeats(docs: DataFrame, id_col: str = "doc_id", text: str = "text",
                 yield pa.RecordBatch.from_arrays([*[col[c].slice(lo, hi - lo) for c in names], pa.array(w.count), pa.array(lost), texts], names=[*names, "n_words", "n_removed", "kept_text"])
 
     schema = base.select(*names).schema.add("n_words", "long").add("n_removed", "long").add("kept_text", "string")
-    return small_batches(ready).mapInArrow(removed, schema).select(*[F.col(f"_c{i}").alias(c) for i, c in enumerate(keep)], "n_words", "n_removed", "kept_text")
+    return map_arrow(ready, removed, schema).select(*[F.col(f"_c{i}").alias(c) for i, c in enumerate(keep)], "n_words", "n_removed", "kept_text")
 
 
 def _strings(data: np.ndarray, ends: np.ndarray) -> pa.Array:

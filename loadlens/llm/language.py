@@ -1,15 +1,21 @@
 """Language identification by Bayesian fusion of text, declared markup language, address suffix and host.
 
 The text likelihood is a naive Bayes model of hashed byte trigrams, counted over all texts whose
-declared language is known; its size is fixed by ``BUCKETS`` and the number of languages. The prior
-of a host comes from grouped aggregates of the text posteriors of all its pages, smoothed towards
-its registered domain, and that towards the whole collection. A declared language and a country
-suffix each multiply the odds by how far they are trusted. The table of priors has one row per host;
-the join lets Spark broadcast it only if its written size allows and otherwise shuffles.
+declared language is known. Declarations count by their primary subtag in lower case (``en-GB`` is
+``en``). The model is handed out ``GROUP`` languages at a time, so neither the driver nor a worker holds
+more, however many languages there are. The prior of a host comes from grouped aggregates of the text
+posteriors of all its pages, smoothed towards its registered domain, and that towards the whole
+collection; a row's own posterior is taken out of all three first, so no text counts twice. A declared
+language and a country suffix each multiply the odds by how far they are trusted. The table of hosts
+has one row per host; the join lets Spark broadcast it only if its written size allows and otherwise
+shuffles. Texts are read twice, once for the hosts and once for the result, as keeping the evidence would
+mean writing the texts again.
 
 Null and empty texts, and those without letters, give no text evidence and are rejected, as are rows
-whose best language has less than ``min_confidence``. Null hosts, addresses and declarations are no
-evidence. Repeated rows are judged alike. No known language at all: language is null, all rejected.
+whose best language has less than ``min_confidence``; of languages that tie, the first by name is named.
+Null hosts, addresses and declarations are no evidence. Repeated rows are judged alike. No known language
+at all: language is null, all rejected. An empty table gives an empty result. Extra columns are kept,
+but for those named as the added ones (language, confidence, letters, rejected), which are replaced.
 """
 
 from __future__ import annotations
@@ -19,20 +25,25 @@ from collections.abc import Iterator
 
 import numpy as np
 import pyarrow as pa
+from pyspark.broadcast import Broadcast
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 from pyspark.sql import types as T
 
 from .words import slices
-from .work import cut, small_batches
+from .work import Apart, cut, drop, map_arrow, small_batches
 
 BUCKETS = 1 << 16
-#: languages a model may have, which bounds what the driver gathers
-MOST_LANGUAGES = 300
+#: languages whose likelihoods are held at once, by the driver and by a worker
+GROUP = 64
+ADDED = ("language", "confidence", "letters", "rejected")
 
 # Country suffixes and the language they speak for.
 SUFFIXES = {"at": "de", "de": "de", "ch": "de", "fr": "fr", "be": "fr", "es": "es", "mx": "es", "ar": "es", "co": "es", "cl": "es", "uk": "en", "us": "en", "au": "en", "nz": "en", "ie": "en", "it": "it", "pt": "pt", "br": "pt", "nl": "nl", "pl": "pl", "se": "sv", "jp": "ja", "kr": "ko", "cn": "zh", "ru": "ru"}
 
+# Labels under which a country's registry sells names.
+REGISTRIES = ["co", "com", "org", "net", "gov", "govt", "edu", "ac", "or", "ne", "go", "gob", "gouv", "nom", "mil", "sch", "asso"]
+
 _LETTER = np.zeros(256, bool)
 _LETTER[[*range(65, 91), *range(97, 123), *range(128, 256)]] = True
 _LOWER = np.arange(256, dtype=np.uint8)
@@ -58,71 +69,101 @@ def _trigrams(data: np.ndarray, offsets: np.ndarray) -> tuple[np.ndarray, np.nda
     return bucket, sums[offsets[1:]] - sums[offsets[:-1]]
 
 
-def train_text_model(docs: DataFrame, text: str = "text", language: str = "lang", smoothing: float = 0.5) -> tuple[list[str], np.ndarray]:
-    """(languages, log likelihoods with a row per language and a column per bucket; the last column is 0)."""
-    source = docs.where(F.col(language).isNotNull()).select(F.col(language).alias("l"), F.col(text).alias("t"))
+def label_of(declared: Column) -> Column:
+    """Primary subtag of a declared language, null where there is none."""
+    return F.nullif(F.regexp_extract(F.lower(F.trim(declared)), r"^([a-z]{2,8})(?:$|[^a-z])", 1), F.lit(""))
+
+
+class TextModel:
+    """Languages by name, and their log likelihoods in broadcasts of ``GROUP`` rows: a column per bucket, the last one 0."""
+
+    def __init__(self, languages: list[str], tables: list[Broadcast]):
+        self.languages, self.tables = languages, tables
+
+    def scores(self, column: pa.Array, scale: float) -> tuple[np.ndarray, np.ndarray]:
+        """(log likelihood of each row and language, the best one 0; letters of each row)."""
+        logs, letters = np.zeros((len(column), len(self.languages))), np.zeros(len(column), np.int64)
+        first = 0
+        for part in self.tables:
+            table = part.value
+            for lo, hi, data, offsets in slices(column):
+                bucket, letters[lo:hi] = _trigrams(data, offsets)
+                some = np.flatnonzero(np.diff(offsets) > 0)
+                for i in range(len(table) if len(some) else 0):
+                    logs[lo + some, first + i] = np.add.reduceat(table[i][bucket], offsets[:-1][some], dtype=np.float64) * scale
+            first += len(table)
+            if len(self.tables) > 1 and getattr(part, "_path", None):
+                part.__dict__.pop("_value", None)  # it is read again from the executor's own disk
+        logs[letters == 0] = 0
+        return logs - logs.max(axis=1, keepdims=True, initial=-np.inf) if len(logs) else logs, letters
+
+
+def train_text_model(docs: DataFrame, text: str = "text", language: str = "lang", smoothing: float = 0.5) -> TextModel:
+    """Trigram counts of all texts with a declared language, as log likelihoods."""
+    source = docs.select(label_of(F.col(language).cast("string")).alias("l"), F.col(text).cast("string").alias("t")).where(F.col("l").isNotNull())
 
     def count(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         seen: dict[str, np.ndarray] = {}
+
+        def told() -> Iterator[pa.RecordBatch]:
+            for name, n in seen.items():
+                at = np.flatnonzero(n)
+                yield pa.RecordBatch.from_arrays([pa.array([name] * len(at), pa.string()), pa.array(at.astype(np.int32)), pa.array(n[at])], names=["l", "bucket", "n"])
+            seen.clear()
+
         for batch in batches:
-            names = np.array(batch.column(0).to_pylist(), object)
+            names, code = np.unique(np.array(batch.column(0).to_pylist(), str), return_inverse=True)
             for lo, hi, data, offsets in slices(batch.column(1)):
                 bucket, _ = _trigrams(data, offsets)
-                row = np.repeat(np.arange(lo, hi), np.diff(offsets))
-                for name in set(names[lo:hi]):
-                    mine = (names == name)[row]
-                    add = np.bincount(bucket[mine], minlength=BUCKETS + 1)[:BUCKETS]
-                    seen[name] = seen.get(name, 0) + add
-        for name, n in seen.items():
-            at = np.flatnonzero(n)
-            yield pa.RecordBatch.from_arrays([pa.array([name] * len(at), pa.string()), pa.array(at.astype(np.int32)), pa.array(n[at])], names=["l", "bucket", "n"])
-
-    counted = small_batches(source).mapInArrow(count, "l string, bucket int, n long").groupBy("l", "bucket").agg(F.sum("n").alias("n"))
-    rows = counted.groupBy("l").agg(F.collect_list(F.struct("bucket", "n")).alias("all")).limit(MOST_LANGUAGES + 1).collect()
-    if len(rows) > MOST_LANGUAGES:
-        raise ValueError(f"more than {MOST_LANGUAGES} declared languages")
-    rows.sort(key=lambda r: r["l"])
-    table = np.zeros((len(rows), BUCKETS + 1))
-    for i, r in enumerate(rows):
-        got = np.array(r["all"], np.int64)
-        table[i, got[:, 0]] = got[:, 1]
-    total = table.sum(axis=1, keepdims=True)
-    table = np.log((table + smoothing) / (total + smoothing * BUCKETS))
-    table[:, BUCKETS] = 0
-    return [r["l"] for r in rows], table
-
-
-def text_evidence(docs: DataFrame, model: tuple[list[str], np.ndarray], text: str = "text", scale: float = 1 / 3) -> DataFrame:
-    """docs with _log (scaled log likelihood per language, best one 0) and _letters."""
-    languages, table = model
-    shared = docs.sparkSession.sparkContext.broadcast(table.astype(np.float32))  # at most MOST_LANGUAGES x BUCKETS x 4 bytes
-    kind = T.StructType([T.StructField("log", T.ArrayType(T.DoubleType())), T.StructField("letters", T.LongType())])
+                row = np.repeat(code[lo:hi], np.diff(offsets))
+                for k in np.unique(code[lo:hi]):
+                    add = np.bincount(bucket[row == k], minlength=BUCKETS + 1)[:BUCKETS]
+                    seen[names[k]] = seen.get(names[k], 0) + add
+                if len(seen) > GROUP:
+                    yield from told()
+        yield from told()
+
+    counted = cut(map_arrow(source, count, "l string, bucket int, n long").groupBy("l", "bucket").agg(F.sum("n").alias("n")), "trigrams")
+    languages = sorted(r["l"] for r in counted.select("l").distinct().collect())  # subtags of at most eight letters
+    spark, tables = docs.sparkSession, []
+    for lo in range(0, len(languages), GROUP):
+        names = languages[lo : lo + GROUP]
+        table = np.zeros((len(names), BUCKETS + 1))
+        for r in counted.where(F.col("l").isin(names)).groupBy("l").agg(F.collect_list("bucket").alias("at"), F.collect_list("n").alias("n")).toLocalIterator():
+            table[names.index(r["l"]), r["at"]] = r["n"]
+        total = table.sum(axis=1, keepdims=True)
+        table = np.log((table + smoothing) / (total + smoothing * BUCKETS))
+        table[:, BUCKETS] = 0
+        tables.append(spark.sparkContext.broadcast(table.astype(np.float32)))  # at most GROUP x BUCKETS x 4 bytes
+    drop(counted)
+    return TextModel(languages, tables)
+
+
+def text_evidence(docs: DataFrame, model: TextModel, text: str = "text", scale: float = 1 / 3) -> DataFrame:
+    """docs with _log (scaled log likelihood per language, best one 0), _p (posterior by the text alone, 0 without letters) and _letters."""
+    size = len(model.languages)
+    kind = T.StructType([T.StructField("log", T.ArrayType(T.DoubleType())), T.StructField("p", T.ArrayType(T.DoubleType())), T.StructField("letters", T.LongType())])
 
     @F.arrow_udf(kind)
     def score(texts: pa.Array) -> pa.Array:
-        tables = shared.value
-        logs, letters = [np.zeros((0, len(languages)))], [np.zeros(0, np.int64)]
-        for lo, hi, data, offsets in slices(texts):
-            bucket, n = _trigrams(data, offsets)
-            some = np.flatnonzero(np.diff(offsets) > 0)
-            log = np.zeros((hi - lo, len(languages)))
-            if len(some):
-                for i in range(len(languages)):
-                    log[some, i] = np.add.reduceat(tables[i][bucket], offsets[:-1][some], dtype=np.float64) * scale
-            log[n == 0] = 0
-            logs.append(log - log.max(axis=1, keepdims=True))
-            letters.append(n)
-        flat = np.concatenate(logs)
-        lists = pa.ListArray.from_arrays(pa.array(np.arange(len(flat) + 1, dtype=np.int32) * len(languages)), pa.array(flat.reshape(-1)))
-        return pa.StructArray.from_arrays([lists, pa.array(np.concatenate(letters))], names=["log", "letters"])
-
-    return small_batches(docs).withColumn("_e", score(F.col(text).cast("string"))).withColumns({"_log": F.col("_e.log"), "_letters": F.col("_e.letters")}).drop("_e")
-
-
-def _softmax(log: Column) -> Column:
-    top = F.array_max(log)
-    e = F.transform(log, lambda x: F.exp(x - top))
-    return F.transform(e, lambda x: x / F.aggregate(e, F.lit(0.0), lambda a, b: a + b))
+        logs, letters = model.scores(texts, scale)
+        starts = pa.array(np.arange(len(logs) + 1, dtype=np.int32) * size)
+        lists = [pa.ListArray.from_arrays(starts, pa.array(x.reshape(-1))) for x in (logs, _posterior(logs, letters))]
+        return pa.StructArray.from_arrays([*lists, pa.array(letters)], names=["log", "p", "letters"])
+
+    return small_batches(docs).withColumn("_e", score(F.col(text).cast("string"))).withColumns({f"_{c}": F.col(f"_e.{c}") for c in ("log", "p", "letters")}).drop("_e")
+
+
+def _posterior(logs: np.ndarray, letters: np.ndarray) -> np.ndarray:
+    e = np.exp(logs) * (letters > 0)[:, None]
+    return e / np.maximum(e.sum(axis=1, keepdims=True), 1e-300)
+
+
+def _softmax(log: Column, size: int) -> Column:
+    """Of an array column; what is the same for all places is repeated beforehand, as a lambda would work it out at each."""
+    e = F.zip_with(log, F.array_repeat(F.array_max(log), size), lambda x, top: F.exp(x - top))
+    total = F.array_repeat(F.aggregate(e, F.lit(0.0), lambda a, b: a + b), size)
+    return F.zip_with(e, total, lambda x, t: x / t)
 
 
 def host_of(url: Column) -> Column:
@@ -130,53 +171,110 @@ def host_of(url: Column) -> Column:
 
 
 def domain_of(host: Column) -> Column:
-    """The last two labels of a host name; names without a dot stand for themselves."""
-    return F.regexp_replace(host, r"^.*\.([^.]+\.[^.]+)$", "$1")
+    """The registered domain of a host name: its last two labels, three under a country's registry; numbers and names without a dot stand for themselves."""
+    three = rf"^(?:.*\.)?([^.]+\.(?:{'|'.join(REGISTRIES)})\.[a-z]{{2}})$"
+    return F.when(F.rlike(host, F.lit(r"^[0-9.]+$")), host).when(F.rlike(host, F.lit(three)), F.regexp_extract(host, three, 1)).otherwise(F.regexp_replace(host, r"^.*\.([^.]+\.[^.]+)$", "$1"))
 
 
-def host_priors(scored: DataFrame, languages: list[str], host: str, strength: float = 20.0) -> DataFrame:
-    """_host and _prior (log prior per language) for each host, smoothed towards its domain and the whole."""
-    size = len(languages)
-    part = [F.sum(F.col("_p")[i]).alias(f"n{i}") for i in range(size)]
-    sums = scored.where("_letters > 0").select(F.col(host).alias("_host"), _softmax(F.col("_log")).alias("_p")).groupBy("_host").agg(*part)
-    sums = cut(sums.withColumn("_domain", domain_of(F.col("_host"))), "hosts")
-    every = sums.agg(*[F.coalesce(F.sum(f"n{i}"), F.lit(0.0)).alias(f"g{i}") for i in range(size)])
-    domains = sums.groupBy("_domain").agg(*[F.sum(f"n{i}").alias(f"d{i}") for i in range(size)])
-    total = lambda k: sum((F.col(f"{k}{i}") for i in range(size)), F.lit(0.0))
-    joined = sums.where(F.col("_host").isNotNull()).join(domains, "_domain").crossJoin(F.broadcast(every))  # one row
-    whole = [(F.col(f"g{i}") + 1) / (total("g") + size) for i in range(size)]
-    domain = [(F.col(f"d{i}") + strength * whole[i]) / (total("d") + strength) for i in range(size)]
-    own = [F.log((F.col(f"n{i}") + strength * domain[i]) / (total("n") + strength)) for i in range(size)]
-    return cut(joined.select("_host", F.array(*own).alias("_prior")), "host-priors")
-
-
-def identify(docs: DataFrame, text: str = "text", declared: str | None = "lang", url: str | None = None, host: str | None = "source", model: tuple[list[str], np.ndarray] | None = None, declared_trust: float = 0.9, suffix_trust: float = 0.7, min_confidence: float = 0.5, strength: float = 20.0) -> DataFrame:
+def _vector() -> Column:
+    """Aggregate of rows (i, x): the x in order of i."""
+    return F.transform(F.array_sort(F.collect_list(F.struct("i", "x"))), lambda s: s["x"])
+
+
+def host_sums(docs: DataFrame, model: TextModel, host: str, text: str, scale: float = 1 / 3) -> DataFrame:
+    """A row per host (null ones too) with the sum of its texts' posteriors: _host, _own (per language) and _n.
+
+    Tasks add up the posteriors of a host first, so what moves is a row per host and task.
+    """
+    size = len(model.languages)
+    source = docs.select(F.col(host).alias("h"), F.col(text).cast("string").alias("t"))
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        held: dict[str | None, np.ndarray] = {}
+
+        def told() -> Iterator[pa.RecordBatch]:
+            names = list(held)
+            for c in range(0, len(names), 1000):
+                own = np.stack([held[x] for x in names[c : c + 1000]])
+                lists = pa.ListArray.from_arrays(pa.array(np.arange(len(own) + 1, dtype=np.int32) * size), pa.array(own.reshape(-1)))
+                yield pa.RecordBatch.from_arrays([pa.array(names[c : c + 1000], pa.string()), lists], names=["h", "p"])
+            held.clear()
+
+        for batch in batches:
+            logs, letters = model.scores(batch.column(1), scale)
+            p = _posterior(logs, letters)
+            hosts = batch.column(0).dictionary_encode(null_encoding="encode")
+            code = hosts.indices.to_numpy(zero_copy_only=False)
+            sums = np.zeros((len(hosts.dictionary), size))
+            np.add.at(sums, code, p)
+            for name, own in zip(hosts.dictionary.to_pylist(), sums, strict=True):
+                held[name] = held.get(name, 0) + own
+            if len(held) * size > 1_000_000:
+                yield from told()
+        yield from told()
+
+    each = map_arrow(source, run, "h string, p array<double>").select("h", F.posexplode("p").alias("i", "x"))
+    sums = each.groupBy("h", "i").agg(F.sum("x").alias("x"))
+    return sums.groupBy("h").agg(_vector().alias("_own"), F.sum("x").alias("_n")).withColumnRenamed("h", "_host")
+
+
+def host_table(docs: DataFrame, model: TextModel, host: str, text: str) -> tuple[DataFrame, DataFrame]:
+    """(each host with the sums of its own and of its domain's texts, one row with those of all)."""
+    size = len(model.languages)
+    sums = cut(host_sums(docs, model, host, text).withColumn("_domain", domain_of(F.col("_host"))), "hosts")
+    places = sums.select("_domain", F.posexplode("_own").alias("i", "x"))
+    domains = places.where("_domain IS NOT NULL").groupBy("_domain", "i").agg(F.sum("x").alias("x")).groupBy("_domain").agg(_vector().alias("_of_domain"), F.sum("x").alias("_n_domain"))
+    every = places.groupBy("i").agg(F.sum("x").alias("x")).agg(_vector().alias("all"), F.sum("x").alias("_n_all"))  # a number per language
+    none = F.array_repeat(F.lit(0.0), size)
+    every = every.select(F.when(F.size("all") == size, F.col("all")).otherwise(none).alias("_of_all"), F.coalesce("_n_all", F.lit(0.0)).alias("_n_all"))
+    return cut(sums.where(F.col("_host").isNotNull()).join(domains, "_domain").drop("_domain"), "host-priors"), cut(every, "all-hosts")
+
+
+def _prior(size: int, strength: float) -> Column:
+    """Log prior of a row's host, domain and the whole without the row itself; the same for all languages where there is no host."""
+    one = F.when(F.col("_letters") > 0, 1.0).otherwise(0.0)
+    left = lambda c, i: F.greatest(F.get(c, i) - F.get("_p", i), F.lit(0.0))
+    rest = lambda c: F.greatest(F.col(c) - one, F.lit(0.0))
+    whole = lambda i: (left("_of_all", i) + 1) / (rest("_n_all") + size)
+    domain = lambda i: (left("_of_domain", i) + strength * whole(i)) / (rest("_n_domain") + strength)
+    own = lambda i: (left("_own", i) + strength * domain(i)) / (rest("_n") + strength)
+    found = F.transform(F.sequence(F.lit(0), F.lit(size - 1)), lambda i: F.log(own(i)))
+    return F.when(F.col("_own").isNotNull(), found).otherwise(F.array_repeat(F.lit(-math.log(size)), size))
+
+
+def suffix_language(url: Column) -> Column:
+    """The language that the country suffix of an address speaks for, or null."""
+    suffix = F.regexp_extract(host_of(url), r"\.([a-z]+)$", 1)
+    return F.element_at(F.create_map(*[F.lit(x) for pair in SUFFIXES.items() for x in pair]), F.when(suffix.isin(list(SUFFIXES)), suffix))
+
+
+def identify(docs: DataFrame, text: str = "text", declared: str | None = "lang", url: str | None = None, host: str | None = "source", model: TextModel | None = None, declared_trust: float = 0.9, suffix_trust: float = 0.7, min_confidence: float = 0.5, strength: float = 20.0) -> DataFrame:
     """docs with language, confidence, letters and rejected."""
-    model = model or train_text_model(docs, text, declared)
-    languages = model[0]
+    back = Apart(docs)
+    text, declared, url, host = (back.get(c) if c else None for c in (text, declared, url, host))
+    source = back.frame
+    model = model or (train_text_model(source, text, declared) if declared else TextModel([], []))
+    languages = model.languages
     if not languages:
-        return docs.withColumns({"language": F.lit(None).cast("string"), "confidence": F.lit(0.0), "letters": F.lit(0).cast("long"), "rejected": F.lit(True)})
-    source = docs.withColumn("_host", F.lower(F.col(host)) if host else (host_of(F.col(url)) if url else F.lit(None).cast("string")))
+        empty = source.withColumns({"language": F.lit(None).cast("string"), "confidence": F.lit(0.0), "letters": F.lit(0).cast("long"), "rejected": F.lit(True)})
+        return back.named(empty, ADDED)
+    size = len(languages)
+    source = source.withColumn("_host", F.lower(F.col(host).cast("string")) if host else (host_of(F.col(url)) if url else F.lit(None).cast("string")))
+    hosts, every = host_table(source, model, "_host", text)
     scored = text_evidence(source, model, text)
-    narrow = text_evidence(source.select("_host", F.col(text).alias("_only")), model, "_only")
-    priors = host_priors(narrow, languages, "_host", strength)
-    flat = F.array(*[F.lit(-math.log(len(languages)))] * len(languages))
-    fused = scored.join(priors, "_host", "left")
-    log = F.zip_with(F.col("_log"), F.coalesce("_prior", flat), lambda a, b: a + b)
+    fused = scored.join(hosts, "_host", "left").crossJoin(F.broadcast(every))  # one row
+    log = F.zip_with(F.col("_log"), _prior(size, strength), lambda a, b: a + b)
+    names = F.array(*[F.lit(x) for x in languages])
 
     def vote(said: Column, trust: float) -> Column:
         """Log odds for the language said, none where it is not among the model's."""
-        known = F.coalesce(said.isin(languages), F.lit(False))
-        return F.array(*[F.when(known & (said == x), math.log(trust)).when(known, math.log((1 - trust) / max(len(languages) - 1, 1))).otherwise(0.0) for x in languages])
-
-    if declared:
-        log = F.zip_with(log, vote(F.regexp_extract(F.lower(F.col(declared)), "^([a-z]+)", 1), declared_trust), lambda a, b: a + b)
-    if url:
-        suffix = F.regexp_extract(host_of(F.col(url)), r"\.([a-z]+)$", 1)
-        speaks = F.element_at(F.create_map(*[F.lit(x) for pair in SUFFIXES.items() for x in pair]), F.when(suffix.isin(list(SUFFIXES)), suffix))
-        log = F.zip_with(log, vote(speaks, suffix_trust), lambda a, b: a + b)
-    out = fused.withColumn("_post", _softmax(log)).withColumn("confidence", F.array_max("_post"))
-    names = F.array(*[F.lit(x) for x in languages])
+        by_name = F.zip_with(names, F.array_repeat(said, size), lambda x, s: F.when(s == x, math.log(trust)).otherwise(math.log((1 - trust) / max(size - 1, 1))))
+        return F.when(F.array_contains(names, said), by_name).otherwise(F.array_repeat(F.lit(0.0), size))
+
+    for said, trust in ((label_of(F.col(declared).cast("string")) if declared else None, declared_trust), (suffix_language(F.col(url)) if url else None, suffix_trust)):
+        if said is not None:
+            log = F.zip_with(log, vote(said, trust), lambda a, b: a + b)
+    out = fused.withColumn("_fused", log).withColumn("_post", _softmax(F.col("_fused"), size)).withColumn("confidence", F.array_max("_post"))
     out = out.withColumn("language", F.element_at(names, F.array_position("_post", F.col("confidence")).cast("int"))).withColumn("letters", F.col("_letters"))
     out = out.withColumn("rejected", (F.col("letters") == 0) | (F.col("confidence") < min_confidence))
-    return out.select(*docs.columns, "language", "confidence", "letters", "rejected")
+    return back.named(out, ADDED)

@@ -28,7 +28,7 @@ from pyspark.sql import types as T
 
 from .components import components
 from .words import Ranges, Words, mix, slices
-from .work import cut, small_batches
+from .work import cut, map_arrow
 
 ROWS, SKETCH_WORDS, DISTANCE = 6, 8, 94
 #: nodes of a block compared at once
@@ -107,7 +107,7 @@ def sketches(docs: DataFrame, keep: tuple[str, ...], text: str, width: int, tabl
             raw = pa.Array.from_buffers(pa.binary(8 * SKETCH_WORDS), len(s), [None, pa.py_buffer(s)]).cast(pa.binary())
             yield pa.RecordBatch.from_arrays([*[batch.column(i) for i in range(len(keep))], lists, raw], names=schema.names)
 
-    return small_batches(source).mapInArrow(run, schema)
+    return map_arrow(source, run, schema)
 
 
 def _close(node: np.ndarray, sketch: np.ndarray, side: np.ndarray, i: int, j: int, distance: int) -> tuple[np.ndarray, np.ndarray]:
@@ -168,7 +168,7 @@ def links(nodes: DataFrame, distance: int = DISTANCE) -> DataFrame:
         if held is not None and held.num_rows:
             yield work(held)
 
-    return located.repartition(*keys).sortWithinPartitions(*keys).mapInArrow(run, "a long, b long")
+    return map_arrow(located.repartition(*keys).sortWithinPartitions(*keys), run, "a long, b long")
 
 
 def near_classes(docs: DataFrame, keep: tuple[str, ...], text: str = "text", width: int = 5, tables: int = 24, distance: int = DISTANCE) -> DataFrame:

@@ -27,7 +27,7 @@ from pyspark.sql import types as T
 from pyspark.sql.window import Window
 
 from .tokens import encoded
-from .work import cut, small_batches
+from .work import cut, map_arrow, small_table
 
 PLAN = "length int, rank_from long, rank_to long, first_sequence long, per_sequence long, offset long"
 #: pieces in a rank bucket, about, and the least number of buckets of a length
@@ -106,13 +106,13 @@ def pieces(docs: DataFrame, tokenizer: str, end_id: int, capacity: int, id_col:
                     arrays.append(pa.array(cols[4], pa.list_(pa.int32())))
                 yield pa.RecordBatch.from_arrays(arrays, names=schema.names)
 
-    return small_batches(source).mapInArrow(run, schema)
+    return map_arrow(source, run, schema)
 
 
 def plan_table(spark: SparkSession, steps: list[tuple[int, int, int, int, int, int]], capacity: int) -> DataFrame:
     if len(steps) > 4 * capacity * capacity:
         raise ValueError("the plan is larger than its bound")
-    return spark.createDataFrame(steps, PLAN)
+    return small_table(spark, steps, PLAN)
 
 
 def pack(docs: DataFrame, tokenizer: str, capacity: int = 1024, end_id: int = 2, id_col: str = "doc_id", text: str = "text", with_ids: bool = False) -> DataFrame:

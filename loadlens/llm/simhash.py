@@ -24,7 +24,7 @@ from pyspark.sql import functions as F
 
 from .components import components
 from .words import Words, signed, slices, xxh64
-from .work import cut, small_batches
+from .work import cut, map_arrow
 
 BITS_SLICE = 1 << 16
 #: different fingerprints on one key up to which pairs are compared; beyond, masked keys are used
@@ -59,7 +59,7 @@ def fingerprints(docs: DataFrame, text: str = "text", width: int = 3, seed: int
             cols = [batch.column(i) for i in range(batch.num_columns - 1)]
             yield pa.RecordBatch.from_arrays([*cols, pa.array(np.concatenate(fp) if fp else np.zeros(0, np.int64))], names=[*keep, "fp"])
 
-    return small_batches(source).mapInArrow(run, schema)
+    return map_arrow(source, run, schema)
 
 
 def near_links(distinct: DataFrame, distance: int = 2, paired: int = PAIRED) -> DataFrame:

@@ -24,7 +24,7 @@ from pyspark.sql import functions as F
 from pyspark.sql import types as T
 
 from .words import Words, signed, slices, xxh64
-from .work import small_batches
+from .work import map_arrow
 
 FOLDS = 5
 PREFIX = 6
@@ -115,7 +115,7 @@ def pick_features(labelled: DataFrame, features: int) -> tuple[np.ndarray, np.nd
                 if len(words):
                     yield pa.RecordBatch.from_arrays([pa.array(signed(words)), pa.array(np.add.reduceat(toxic, at, dtype=np.int64)), pa.array(np.add.reduceat(~toxic, at, dtype=np.int64)), pa.array(np.zeros(len(words), bool))], names=["w", "a", "b", "total"])
 
-    counted = small_batches(labelled).mapInArrow(count, "w long, a long, b long, total boolean").groupBy("w", "total").agg(F.sum("a").alias("a"), F.sum("b").alias("b"))
+    counted = map_arrow(labelled, count, "w long, a long, b long, total boolean").groupBy("w", "total").agg(F.sum("a").alias("a"), F.sum("b").alias("b"))
     counted = counted.persist()
     total = counted.where("total").first()
     toxic, clean = (total["a"], total["b"]) if total else (0, 0)
@@ -156,7 +156,7 @@ def _bags(labelled: DataFrame, vocabulary: np.ndarray) -> tuple[np.ndarray, ...]
                 plain = np.maximum(np.bincount(s.row_of_sentence, minlength=hi - lo), 1) - np.bincount(rows, minlength=hi - lo)
                 yield pa.RecordBatch.from_arrays([pa.array([x.tolist()], pa.list_(pa.int64())) for x in (y[lo:hi], plain, rows, local, feature)], names=["y", "plain", "rows", "local", "feature"])
 
-    got = small_batches(labelled).mapInArrow(run, "y array<long>, plain array<long>, rows array<long>, local array<long>, feature array<long>").toArrow()
+    got = map_arrow(labelled, run, "y array<long>, plain array<long>, rows array<long>, local array<long>, feature array<long>").toArrow()
     y, plain, doc, sentence, feature = [], [], [], [], []
     docs = sentences = 0
     for i in range(got.num_rows):
@@ -232,4 +232,4 @@ def score(docs: DataFrame, model: tuple[np.ndarray, np.ndarray], text: str = "te
                 lists += found
             yield pa.RecordBatch.from_arrays([*[batch.column(i) for i in range(len(keep))], pa.array(np.concatenate(scores)), pa.array(lists, pa.list_(arrow_span))], names=schema.names)
 
-    return small_batches(source).mapInArrow(run, schema)
+    return map_arrow(source, run, schema)
