@@ -1,118 +1,199 @@
 """Quality rules: plain text statistics, and language-specific bands of n-gram perplexity.
 
-The model is an interpolated modified Kneser-Ney model of the characters of words, ``order`` long,
-each word between marks of its begin and end, one model per language. Spark counts the n-grams of all
-texts (counts are summed in each task first, so what is shuffled follows the number of tasks), derives
-continuation counts, discounts and back-off weights by grouped aggregates, and hands the model out as
-sorted arrays of hashes if it has at most ``LARGEST`` n-grams. A larger model stays a table and the
-different words are scored by joins (``word_scores_by_join``), with the same results.
-
-A document's perplexity is per character of its words. The band of a language reaches ``reach``
-interquartile ranges (at least ``least_range``) of the log perplexity beyond its quartiles, over
+The model is an interpolated modified Kneser-Ney model, one per language, of the characters of a text's words
+with one space after each word; histories of ``order`` - 1 characters run on over word ends, so the order of
+words counts. It learns from the texts that pass the plain rules. Spark counts their n-grams (counts are summed
+in each task first, so what is shuffled follows the number of tasks) and derives continuation counts, discounts
+and back-off weights by grouped aggregates. The model is handed out as sorted arrays of hashes with an index of
+their leading bits, in shards of a range of hashes of about ``SHARD`` n-grams: the driver holds one shard at a
+time, and so does a worker if there are several. This is the only way of scoring, at every size.
+
+A document's perplexity is per character of its words and the spaces after them. The band of a language reaches
+``reach`` interquartile ranges (at least ``least_range``) of the log perplexity beyond its quartiles, over
 all documents that pass the plain rules; documents outside it are rejected on either side.
 
 Nulls and empty texts have no words: they fail the plain rules and have no perplexity. A null language
-is a language of its own. Repeated rows are counted and judged each. Extra columns are ignored.
+is a language of its own. Languages without a text that passes have no band, and none of their texts is kept.
+Repeated rows are counted and judged each. Extra columns are ignored. An empty table gives an empty result.
 """
 
 from __future__ import annotations
 
 from collections.abc import Iterator
+from zlib import crc32
 
 import numpy as np
 import pyarrow as pa
+from pyspark.broadcast import Broadcast
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 from pyspark.sql import types as T
 
-from .words import Ranges, Words, mix, slices
-from .work import cut, small_batches
+from .words import _SPACE, Ranges, Words, mix, signed, slices, xxh64
+from .work import cut, drop, map_arrow
 
-BEGIN, END = "\x02", "\x03"
-#: n-grams of a model that is handed out whole (24 bytes each)
-LARGEST = 4_000_000
+BEGIN = "\x02"
+#: n-grams of a shard of the model (16 bytes each)
+SHARD = 4_000_000
+#: different n-grams that a counting task holds before it passes them on
+HELD = 1_000_000
 NONE = ""
+_BASE = np.uint64(0x9E3779B97F4A7C15)
+
+
+# ---- characters and their n-grams -------------------------------------------------------------------
+
+
+class Characters:
+    """The character stream of some rows of a slice: ``order`` - 1 marks, then each word and a space."""
+
+    def __init__(self, w: Words, rows: np.ndarray, order: int):
+        words = np.flatnonzero(rows[w.row_of()])
+        size = w.end[words] - w.start[words] + 1
+        ends = np.cumsum(size)
+        total = int(ends[-1]) if len(ends) else 0
+        source = np.repeat(w.start[words] - (ends - size), size) + np.arange(total)
+        data = np.append(w.buf, np.uint8(32))[np.minimum(source, len(w.buf))]
+        data[ends - 1] = 32
+        text = np.frombuffer(data.tobytes().decode("utf-8").encode("utf-32-le"), np.uint32)
+        of_word = np.diff(np.flatnonzero(text == 32), prepend=-1)
+        row = np.repeat(w.row_of()[words], of_word)
+        nth = np.cumsum(np.diff(row, prepend=-1) != 0)  # 1 for the first row that has words
+        #: place of each character that is predicted, and its row
+        self.at, self.row = np.arange(len(text)) + (order - 1) * nth, row
+        self.chars = np.full(len(text) + (order - 1) * (int(nth[-1]) if len(nth) else 0), ord(BEGIN), np.uint32)
+        self.chars[self.at] = np.where(text == 0, np.uint32(0xFFFD), text)
+
+    def sums(self, order: int) -> list[np.ndarray]:
+        """For k = 0 ... order, a polynomial of the k characters up to each place."""
+        wide = self.chars.astype(np.uint64)
+        out = [np.zeros(len(wide), np.uint64)]
+        with np.errstate(over="ignore"):
+            for _ in range(order):
+                out.append(wide + _BASE * np.concatenate([np.zeros(1, np.uint64), out[-1][:-1]])[: len(wide)])
+        return out
+
+    def grams(self, at: np.ndarray, order: int) -> np.ndarray:
+        """The n-grams that end at these places, as strings."""
+        return np.ascontiguousarray(self.chars[at[:, None] + np.arange(1 - order, 1)]).view(f"<U{order}").reshape(-1)
 
 
-# ---- counting -------------------------------------------------------------------------------------
+def _salt(lang: str) -> np.uint64:
+    return np.uint64(crc32(lang.encode()) + 1)
 
 
-def _distinct(w: Words, group: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
-    """(a word index for each different pair of word and group, which pair each word is)."""
-    key = w.hashes() ^ mix(group.astype(np.uint64) + np.uint64(1))
-    _, sample, back = np.unique(key, return_index=True, return_inverse=True)
-    return sample, back
+def _key(sums: np.ndarray, salt: np.ndarray, k: int) -> np.ndarray:
+    with np.errstate(over="ignore"):
+        return mix(sums + salt * np.uint64(0xD6E8FEB86659FD93) + np.uint64(k))
+
+
+def keys_of(lang: np.ndarray, gram: np.ndarray) -> np.ndarray:
+    """The same keys from languages and n-grams as strings."""
+    size = np.array([len(g) for g in gram], np.int64)
+    salts = {name: _salt(name) for name in set(lang)}
+    salt = np.array([salts[x] for x in lang], np.uint64)
+    out = np.zeros(len(gram), np.uint64)
+    for k in np.unique(size):
+        at = np.flatnonzero(size == k)
+        chars = np.frombuffer("".join(gram[at]).encode("utf-32-le"), np.uint32).reshape(len(at), k).astype(np.uint64)
+        sums = np.zeros(len(at), np.uint64)
+        with np.errstate(over="ignore"):
+            for i in range(k):
+                sums = chars[:, i] + _BASE * sums
+        out[at] = _key(sums, salt[at], int(k))
+    return out
+
+
+# ---- plain rules ------------------------------------------------------------------------------------
+
+
+def repeated_words(w: Words, width: int = 8) -> np.ndarray:
+    """Words of each row that lie in a window of ``width`` words that the row has twice or more."""
+    at = w.windows(width)
+    if not len(at):
+        return np.zeros(w.rows, np.int64)
+    h = Ranges(w.hashes()).hash(at, at + width)
+    row = np.searchsorted(w.first, at, side="right") - 1
+    h = mix(h ^ mix(row.astype(np.uint64) + np.uint64(1)))
+    _, back, n = np.unique(h, return_inverse=True, return_counts=True)
+    change = np.zeros(len(w.start) + 1, np.int64)
+    twice = at[n[back] > 1]
+    np.add.at(change, twice, 1)
+    np.add.at(change, twice + width, -1)
+    sums = np.concatenate([[0], np.cumsum(np.cumsum(change)[:-1] > 0)])
+    return sums[w.first[1:]] - sums[w.first[:-1]]
+
+
+def plain_rules(w: Words, data: np.ndarray, offsets: np.ndarray) -> list[np.ndarray]:
+    """word_chars, n_symbols and n_dup_lines of each row."""
+    lead = np.concatenate([[0], np.cumsum((w.buf & 0xC0) != 0x80)])
+    chars = np.concatenate([[0], np.cumsum(lead[w.end] - lead[w.start])])
+    marks = np.zeros(256, bool)
+    marks[[ord(c) for c in "#*$%&|<>"]] = True
+    symbols = np.concatenate([[0], np.cumsum(marks[data])])
+    per_row = lambda sums, at: sums[at[1:]] - sums[at[:-1]]
+    rows = w.rows
+    breaks = np.flatnonzero(data == 10)
+    row = np.repeat(np.arange(rows), np.diff(offsets))
+    start = np.union1d(offsets[:-1][np.diff(offsets) > 0], (breaks + 1)[np.isin(breaks + 1, offsets, invert=True)])
+    end = np.append(start[1:], len(data)) if len(start) else start
+    end = end - ((end > start) & (data[np.maximum(end - 1, 0)] == 10)) if len(start) else end
+    solid = np.concatenate([[0], np.cumsum(~_SPACE[data])])
+    full = solid[end] > solid[start] if len(start) else np.zeros(0, bool)
+    start, end = start[full], end[full]
+    key = mix(xxh64(data, start, end - start, 3) ^ mix(row[start].astype(np.uint64) + np.uint64(1)))
+    _, first = np.unique(key, return_index=True)
+    dup = np.ones(len(key), bool)
+    dup[first] = False
+    return [per_row(chars, w.first), per_row(symbols, offsets), np.bincount(row[start], weights=dup, minlength=rows).astype(np.int64)]
 
 
-def _characters(w: Words, words: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
-    """Code points of the words, an END after each one, and the place of each END."""
-    size = w.end[words] - w.start[words] + 1
-    total = int(size.sum())
-    ends = np.cumsum(size)
-    source = np.repeat(w.start[words] - (ends - size), size) + np.arange(total)
-    data = np.append(w.buf, np.uint8(32))[np.minimum(source, len(w.buf))]
-    data[ends - 1] = 32
-    chars = np.frombuffer(data.tobytes().decode("utf-8").encode("utf-32-le"), np.uint32).copy()
-    close = np.flatnonzero(chars == 32)
-    chars[close] = ord(END)
-    return chars, close
+def failed(n_words, n_repeat_words, least_words: int):
+    """The plain rules' verdict, on arrays or columns."""
+    return (n_words < least_words) | (100 * n_repeat_words > 30 * n_words)
 
 
-def _history(chars: np.ndarray, close: np.ndarray, order: int) -> list[np.ndarray]:
-    """Characters 0, 1, ... order-1 places back, BEGIN where the word begins."""
-    begin = np.concatenate([[0], close[:-1] + 1]) if len(close) else close
-    size = np.diff(np.append(begin, len(chars)))
-    inside = np.arange(len(chars)) - np.repeat(begin, size)
-    back = [chars]
-    for k in range(1, order):
-        older = np.concatenate([np.zeros(min(k, len(chars)), np.uint32), chars[: max(len(chars) - k, 0)]])
-        back.append(np.where(inside >= k, older, np.uint32(ord(BEGIN))))
-    return back
+# ---- counting -------------------------------------------------------------------------------------
 
 
-def count_grams(docs: DataFrame, text: str, language: str, order: int) -> DataFrame:
-    """(lang, gram, n): how often each n-gram of ``order`` characters is in all texts."""
-    source = docs.select(F.coalesce(F.col(language), F.lit(NONE)).alias("l"), F.col(text).alias("t"))
+def count_grams(docs: DataFrame, text: str, language: str, order: int, least_words: int = 20) -> DataFrame:
+    """(lang, gram, n): how often each n-gram of ``order`` characters is in the texts that pass the plain rules."""
+    source = docs.select(F.coalesce(F.col(language).cast("string"), F.lit(NONE)).alias("l"), F.col(text).cast("string").alias("t"))
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        seen: dict[str, list[np.ndarray]] = {}
+        seen: list[tuple[np.ndarray, ...]] = []
+        size = 0
+
+        def merged() -> tuple[np.ndarray, ...]:
+            key, n, gram, lang = (np.concatenate(x) for x in zip(*seen, strict=True))
+            _, at, back = np.unique(key, return_index=True, return_inverse=True)
+            return key[at], np.bincount(back, weights=n, minlength=len(at)).astype(np.int64), gram[at], lang[at]
 
-        def merged(name: str) -> None:
-            grams, n = np.concatenate(seen[name][0::2]), np.concatenate(seen[name][1::2])
-            kept, back = np.unique(grams, return_inverse=True)
-            seen[name] = [kept, np.bincount(back, weights=n, minlength=len(kept)).astype(np.int64)]
+        def told(part: tuple[np.ndarray, ...]) -> pa.RecordBatch:
+            return pa.RecordBatch.from_arrays([pa.array(part[3].tolist(), pa.string()), pa.array(part[2].tolist(), pa.string()), pa.array(part[1])], names=["lang", "gram", "n"])
 
         for batch in batches:
-            langs = np.array(batch.column(0).to_pylist(), object)
-            names, code = np.unique(langs.astype(str), return_inverse=True)
+            names, code = np.unique(np.array(batch.column(0).to_pylist(), str), return_inverse=True)
+            salts, named = np.array([_salt(x) for x in names], np.uint64), names.astype(object)
             for lo, hi, data, offsets in slices(batch.column(1)):
                 w = Words(data, offsets)
-                if not len(w.start):
+                c = Characters(w, ~failed(w.count, repeated_words(w), least_words), order)
+                if not len(c.at):
                     continue
-                group = code[lo:hi][w.row_of()]
-                sample, back = _distinct(w, group)
-                n, own = np.bincount(back), group[sample]
-                for g in np.unique(own):
-                    some = np.flatnonzero(own == g)
-                    chars, close = _characters(w, sample[some])
-                    weight = np.repeat(n[some], np.diff(close, prepend=-1))
-                    grams = np.stack(_history(chars, close, order)[::-1], axis=1)
-                    packed = np.ascontiguousarray(grams).view(f"V{4 * order}").reshape(-1)
-                    whole = mix(mix(grams[:, 0].astype(np.uint64)) + grams[:, 1]) if order > 1 else grams[:, 0].astype(np.uint64)
-                    for k in range(2, order):
-                        whole = mix(whole + grams[:, k])
-                    _, at, where = np.unique(whole, return_index=True, return_inverse=True)
-                    texts = np.frombuffer(packed[at].tobytes(), f"<U{order}")
-                    mine = seen.setdefault(names[g], [])
-                    mine += [texts, np.bincount(where, weights=weight, minlength=len(at)).astype(np.int64)]
-                    if len(mine) > 16:
-                        merged(names[g])
-        for name in seen:
-            merged(name)
-            grams, n = seen[name]
-            yield pa.RecordBatch.from_arrays([pa.array([name] * len(n), pa.string()), pa.array(grams.tolist(), pa.string()), pa.array(n)], names=["lang", "gram", "n"])
-
-    return small_batches(source).mapInArrow(run, "lang string, gram string, n long").groupBy("lang", "gram").agg(F.sum("n").alias("n"))
+                own = code[lo:hi][c.row]
+                key, first, n = np.unique(_key(c.sums(order)[order][c.at], salts[own], order), return_index=True, return_counts=True)
+                seen.append((key, n, c.grams(c.at[first], order), named[own[first]]))
+                size += len(key)
+                if size > HELD:
+                    seen = [merged()]
+                    size = len(seen[0][0])
+                    if size > HELD // 2:
+                        yield told(seen[0])
+                        seen, size = [], 0
+        if seen:
+            yield told(merged())
+
+    return map_arrow(source, run, "lang string, gram string, n long").groupBy("lang", "gram").agg(F.sum("n").alias("n"))
 
 
 # ---- the model --------------------------------------------------------------------------------------
@@ -146,198 +227,135 @@ def kneser_ney(counts: DataFrame, order: int) -> DataFrame:
         rows = below.select("lang", "gram", F.log("p").alias("logp"), F.lit(None).cast("double").alias("backoff"))
         rows = rows.unionByName(per_ctx.select("lang", F.col("ctx").alias("gram"), F.lit(None).cast("double").alias("logp"), F.log("gamma").alias("backoff")))
         out = rows if out is None else out.unionByName(rows)
-    return cut(out.groupBy("lang", "gram").agg(F.max("logp").alias("logp"), F.max("backoff").alias("backoff")), "model")
-
-
-def _salt(lang: str) -> np.uint64:
-    from zlib import crc32
-
-    return np.uint64(crc32(lang.encode()) + 1)
+    return out.groupBy("lang", "gram").agg(F.max("logp").alias("logp"), F.max("backoff").alias("backoff"))
 
 
-def _hash(salt: np.ndarray | np.uint64, back: list[np.ndarray]) -> np.ndarray:
-    """Hash of an n-gram from its characters, last one first."""
-    h = mix(np.full(len(back[0]), salt, np.uint64) if np.ndim(salt) == 0 else salt)
-    with np.errstate(over="ignore"):
-        for c in back:
-            h = mix(h * np.uint64(0x9E3779B97F4A7C15) + c.astype(np.uint64) + np.uint64(1))
-    return h
+class Shard:
+    """Sorted hashes of n-grams with log probabilities and back-off weights, and where each run of leading bits begins."""
 
-
-class Model:
-    """The model as sorted arrays of hashes with log probabilities and back-off weights."""
-
-    def __init__(self, rows: pa.Table, order: int, floor: dict[str, float]):
-        self.order, self.floor = order, floor
-        lang, gram = np.array(rows["lang"].to_pylist(), object), np.array(rows["gram"].to_pylist(), object)
-        logp, backoff = (np.array(rows[c].to_numpy(zero_copy_only=False), np.float64) for c in ("logp", "backoff"))
-        size = np.array([len(g) for g in gram], np.int64)
-        salts = {name: _salt(name) for name in set(lang)}
-        key = np.zeros(len(gram), np.uint64)
-        for k in np.unique(size):
-            at = np.flatnonzero(size == k)
-            chars = np.frombuffer("".join(gram[at]).encode("utf-32-le"), np.uint32).reshape(len(at), k)
-            key[at] = _hash(np.array([salts[x] for x in lang[at]], np.uint64), [chars[:, i] for i in range(k - 1, -1, -1)] or [np.zeros(len(at), np.uint32)])
+    def __init__(self, key: np.ndarray, logp: np.ndarray, backoff: np.ndarray, skip: int):
+        """skip: leading bits that all keys have in common."""
         sort = np.argsort(key)
-        self.key, self.logp, self.backoff = key[sort], logp[sort], backoff[sort]
-
-    def _find(self, values: np.ndarray, h: np.ndarray) -> np.ndarray:
-        if not len(self.key):
-            return np.full(len(h), np.nan)
-        at = np.minimum(np.searchsorted(self.key, h), len(self.key) - 1)
-        return np.where(self.key[at] == h, values[at], np.nan)
-
-    def words(self, w: Words, sample: np.ndarray, lang: np.ndarray, names: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
-        """Log probability and characters (its end included) of each word of the sample."""
-        logs, size = np.zeros(len(sample)), np.zeros(len(sample), np.int64)
-        for g in np.unique(lang):
-            some = np.flatnonzero(lang == g)
-            chars, close = _characters(w, sample[some])
-            back = _history(chars, close, self.order + 1)
-            whole = _hash(np.uint64(0), back[: self.order])
-            _, at, where = np.unique(whole, return_index=True, return_inverse=True)
-            salt = _salt(names[g])
-            one = [b[at] for b in back]
-            total = np.zeros(len(at))
-            done = np.zeros(len(at), bool)
-            for k in range(self.order, 0, -1):
-                p = self._find(self.logp, _hash(salt, one[:k]))
-                hit = ~done & ~np.isnan(p)
-                total[hit] += p[hit]
-                done |= hit
-                gamma = self._find(self.backoff, _hash(salt, one[1:k] or [np.zeros(len(at), np.uint32)]))
-                total = np.where(done, total, total + np.where(np.isnan(gamma), 0, gamma))
-            total = np.where(done, total, total + self.floor.get(names[g], -10.0))
-            sums = np.concatenate([[0], np.cumsum(total[where])])
-            stop = close + 1
-            begin = np.concatenate([[0], stop[:-1]])
-            logs[some], size[some] = sums[stop] - sums[begin], stop - begin
-        return logs, size
-
-
-def floors(model: DataFrame) -> dict[str, float]:
-    """Log probability of a character that a language hasn't shown, one row per language."""
-    rows = model.where(F.length("gram") == 1).groupBy("lang").agg(F.count("*").alias("n")).collect()
-    return {r["lang"]: -float(np.log(r["n"] + 1)) for r in rows}
+        self.key = np.append(key[sort], np.uint64((1 << 64) - 1))
+        self.logp, self.backoff = (np.append(x[sort], np.nan).astype(np.float32) for x in (logp, backoff))
+        bits = max(int(len(key)).bit_length() - 1, 0)
+        self.skip, self.shift = np.uint64(skip), np.uint64(64 - bits if bits else 63)
+        lead = ((self.key[:-1] << self.skip) >> self.shift).astype(np.int64)
+        self.begin = np.searchsorted(lead, np.arange((1 << bits) + 1)).astype(np.int32)
+
+    def find(self, h: np.ndarray) -> np.ndarray:
+        """Place of each hash, that of the closing entry (without numbers) if it isn't there."""
+        at = self.begin[np.minimum(((h << self.skip) >> self.shift).astype(np.int64), len(self.begin) - 1)].astype(np.int64)
+        on = np.flatnonzero(self.key[at] < h)
+        while len(on):
+            at[on] += 1
+            on = on[self.key[at[on]] < h[on]]
+        return np.where(self.key[at] == h, at, len(self.key) - 1)
 
 
-# ---- scoring ----------------------------------------------------------------------------------------
+class Model:
+    """The model in shards of ranges of hashes, each a broadcast; floor: log probability of a character that a language hasn't shown."""
+
+    def __init__(self, shards: list[Broadcast], bits: int, order: int, floor: dict[str, float]):
+        self.shards, self.bits, self.order, self.floor = shards, bits, order, floor
+
+    def find(self, h: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+        """(log probability, back-off weight) of each hash, nan where there is none."""
+        logp, backoff = np.full(len(h), np.nan), np.full(len(h), np.nan)
+        for i, shared in enumerate(self.shards):
+            own = np.flatnonzero(h >> np.uint64(64 - self.bits) == i) if self.bits else slice(None)
+            if self.bits and not len(own):
+                continue
+            shard = shared.value
+            at = shard.find(h[own])
+            logp[own], backoff[own] = shard.logp[at], shard.backoff[at]
+            if self.bits and getattr(shared, "_path", None):
+                shared.__dict__.pop("_value", None)  # it is read again from the executor's own disk
+        return logp, backoff
+
+    def score(self, c: Characters, salt: np.ndarray, floor: np.ndarray) -> np.ndarray:
+        """Log probability of each predicted character; salt and floor are those of its language."""
+        sums, total = c.sums(self.order), np.zeros(len(c.at))
+        left = np.arange(len(c.at))
+        for k in range(self.order, 0, -1):
+            p, _ = self.find(_key(sums[k][c.at[left]], salt[left], k))
+            hit = ~np.isnan(p)
+            total[left[hit]] += p[hit]
+            left = left[~hit]
+            if not len(left):
+                return total
+            _, gamma = self.find(_key(sums[k - 1][c.at[left] - 1] if k > 1 else np.zeros(len(left), np.uint64), salt[left], k - 1))
+            total[left] += np.where(np.isnan(gamma), 0.0, gamma)
+        total[left] += floor[left]
+        return total
+
+
+def hand_out(model: DataFrame, order: int, shard: int = SHARD) -> Model:
+    """The table of kneser_ney() as a Model: hashes are made by tasks, and one shard at a time goes through the driver."""
+    spark = model.sparkSession
 
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for batch in batches:
+            if batch.num_rows:
+                lang, gram = (np.array(batch.column(i).to_pylist(), object) for i in (0, 1))
+                yield pa.RecordBatch.from_arrays([pa.array(signed(keys_of(lang, gram))), batch.column(2).cast(pa.float32()), batch.column(3).cast(pa.float32())], names=["key", "logp", "backoff"])
+
+    model = cut(model.select("lang", "gram", "logp", "backoff"), "model")
+    firsts = model.where(F.length("gram") == 1).groupBy("lang").agg(F.count("*").alias("n")).collect()  # a row per language
+    floor = {r["lang"]: -float(np.log(r["n"] + 1)) for r in firsts}
+    keyed = cut(map_arrow(model, run, "key long, logp float, backoff float"), "hashes")
+    bits = max(int(np.ceil(np.log2(max(keyed.count(), 1) / shard))), 0)
+    shards = []
+    for i in range(1 << bits):
+        rows = (keyed.where(F.shiftrightunsigned("key", 64 - bits) == i) if bits else keyed).toArrow()  # about `shard` rows
+        key, logp, backoff = (rows[c].combine_chunks().to_numpy(zero_copy_only=False) for c in ("key", "logp", "backoff"))
+        shards.append(spark.sparkContext.broadcast(Shard(key.view(np.uint64), logp, backoff, bits)))
+    drop(model)
+    drop(keyed)
+    return Model(shards, bits, order, floor)
 
-def plain_rules(w: Words, data: np.ndarray, offsets: np.ndarray) -> list[np.ndarray]:
-    """word_chars, n_symbols, n_dup_lines and n_repeat_words of each row."""
-    lead = np.concatenate([[0], np.cumsum((w.buf & 0xC0) != 0x80)])
-    chars = np.concatenate([[0], np.cumsum(lead[w.end] - lead[w.start])])
-    marks = np.zeros(256, bool)
-    marks[[ord(c) for c in "#*$%&|<>"]] = True
-    symbols = np.concatenate([[0], np.cumsum(marks[data])])
-    per_row = lambda sums, at: sums[at[1:]] - sums[at[:-1]]
-    rows = w.rows
-    repeat = np.zeros(rows, np.int64)
-    at = w.windows(8)
-    if len(at):
-        h = Ranges(w.hashes()).hash(at, at + 8)
-        row = np.searchsorted(w.first, at, side="right") - 1
-        h = mix(h ^ mix(row.astype(np.uint64) + np.uint64(1)))
-        _, back, n = np.unique(h, return_inverse=True, return_counts=True)
-        change = np.zeros(len(w.start) + 1, np.int64)
-        twice = at[n[back] > 1]
-        np.add.at(change, twice, 1)
-        np.add.at(change, twice + 8, -1)
-        sums = np.concatenate([[0], np.cumsum(np.cumsum(change)[:-1] > 0)])
-        repeat = per_row(sums, w.first)
-    from .words import _SPACE, xxh64
-
-    breaks = np.flatnonzero(data == 10)
-    row = np.repeat(np.arange(rows), np.diff(offsets))
-    start = np.union1d(offsets[:-1][np.diff(offsets) > 0], (breaks + 1)[np.isin(breaks + 1, offsets, invert=True)])
-    end = np.append(start[1:], len(data)) if len(start) else start
-    end = end - ((end > start) & (data[np.maximum(end - 1, 0)] == 10)) if len(start) else end
-    solid = np.concatenate([[0], np.cumsum(~_SPACE[data])])
-    full = solid[end] > solid[start] if len(start) else np.zeros(0, bool)
-    start, end = start[full], end[full]
-    key = mix(xxh64(data, start, end - start, 3) ^ mix(row[start].astype(np.uint64) + np.uint64(1)))
-    _, first = np.unique(key, return_index=True)
-    dup = np.ones(len(key), bool)
-    dup[first] = False
-    return [per_row(chars, w.first), per_row(symbols, offsets), np.bincount(row[start], weights=dup, minlength=rows).astype(np.int64), repeat]
 
+# ---- scoring ----------------------------------------------------------------------------------------
 
 STATS = ("n_words", "word_chars", "n_symbols", "n_dup_lines", "n_repeat_words")
 
 
-def measured(docs: DataFrame, model: Model | None, id_col: str, text: str, language: str) -> DataFrame:
-    """id, lang, the statistics, and logp and lm_chars (null without a model)."""
-    source = docs.select(F.col(id_col).alias("id"), F.coalesce(F.col(language), F.lit(NONE)).alias("lang"), F.col(text).alias("_text"))
+def measured(docs: DataFrame, model: Model, id_col: str, text: str, language: str) -> DataFrame:
+    """id, lang, the statistics, and logp and lm_chars: the log probability of the words' characters, and their number."""
+    source = docs.select(F.col(id_col).alias("id"), F.coalesce(F.col(language).cast("string"), F.lit(NONE)).alias("lang"), F.col(text).cast("string").alias("_text"))
     schema = source.drop("_text").schema
     for c in STATS:
         schema = schema.add(c, T.LongType())
     schema = schema.add("logp", T.DoubleType()).add("lm_chars", T.LongType())
-    shared = docs.sparkSession.sparkContext.broadcast(model)  # at most LARGEST n-grams
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        lm = shared.value
         for batch in batches:
-            names, code = np.unique(np.array(batch.column(1).to_pylist(), object).astype(str), return_inverse=True)
+            names, code = np.unique(np.array(batch.column(1).to_pylist(), str), return_inverse=True)
+            salts, floors = np.array([_salt(x) for x in names], np.uint64), np.array([model.floor.get(x, -10.0) for x in names])
             for lo, hi, data, offsets in slices(batch.column(2)):
                 w = Words(data, offsets)
-                logp, size = np.zeros(hi - lo), np.zeros(hi - lo, np.int64)
-                if lm is not None and len(w.start):
-                    row = w.row_of()
-                    group = code[lo:hi][row]
-                    sample, back = _distinct(w, group)
-                    logs, chars = lm.words(w, sample, group[sample], names)
-                    logp = np.bincount(row, weights=logs[back], minlength=hi - lo)
-                    size = np.bincount(row, weights=chars[back], minlength=hi - lo).astype(np.int64)
-                yield pa.RecordBatch.from_arrays([batch.column(0).slice(lo, hi - lo), batch.column(1).slice(lo, hi - lo), *[pa.array(np.asarray(x, np.int64)) for x in (w.count, *plain_rules(w, data, offsets))], pa.array(logp), pa.array(size)], names=schema.names)
-
-    return small_batches(source).mapInArrow(run, schema)
-
-
-def word_scores_by_join(words: DataFrame, model: DataFrame, order: int, floor: dict[str, float]) -> DataFrame:
-    """words (lang, word) with logp and lm_chars, by joins with a model that is too large to hand out."""
-    padded = F.concat(F.lit(BEGIN * order), F.col("word"), F.lit(END))
-    at = words.distinct().withColumn("padded", padded).withColumn("i", F.explode(F.sequence(F.lit(1), F.length("word") + 1)))
-    at = at.select("lang", "word", F.substring("padded", F.col("i") + 1, F.lit(order)).alias("gram"))
-    kinds = at.select("lang", "gram").distinct()
-    total, done = F.lit(0.0), F.lit(False)
-    for k in range(order, 0, -1):
-        own = model.where(F.length("gram") == k).select("lang", F.col("gram").alias(f"g{k}"), F.col("logp").alias(f"p{k}")).where(F.col(f"p{k}").isNotNull())
-        ctx = model.where((F.length("gram") == k - 1) & F.col("backoff").isNotNull()).select("lang", F.col("gram").alias(f"c{k}"), F.col("backoff").alias(f"b{k}"))
-        kinds = kinds.withColumn(f"g{k}", F.substring("gram", order - k + 1, k)).withColumn(f"c{k}", F.substring("gram", order - k + 1, k - 1))
-        kinds = kinds.join(own, ["lang", f"g{k}"], "left").join(ctx, ["lang", f"c{k}"], "left")
-        hit = ~done & F.col(f"p{k}").isNotNull()
-        total = total + F.when(hit, F.col(f"p{k}")).when(done, 0.0).otherwise(F.coalesce(f"b{k}", F.lit(0.0)))
-        done = done | F.col(f"p{k}").isNotNull()
-    unseen = F.lit(-10.0)
-    for name, value in floor.items():
-        unseen = F.when(F.col("lang") == name, value).otherwise(unseen)
-    kinds = kinds.select("lang", "gram", (total + F.when(done, 0.0).otherwise(unseen)).alias("logp"))
-    return at.join(kinds, ["lang", "gram"]).groupBy("lang", "word").agg(F.sum("logp").alias("logp"), F.count("*").alias("lm_chars"))
-
-
-def _measured_by_join(docs: DataFrame, model: DataFrame, order: int, id_col: str, text: str, language: str) -> DataFrame:
-    lang = F.coalesce(F.col(language), F.lit(NONE))
-    key = [F.col(id_col).alias("id"), lang.alias("lang"), F.xxhash64(F.coalesce(F.col(text), F.lit(""))).alias("key")]
-    words = docs.select(*key, F.explode(F.regexp_extract_all(F.coalesce(F.col(text), F.lit("")), F.lit(r"[^\x20\x09-\x0D]+"), 0)).alias("word")).groupBy("id", "lang", "key", "word").agg(F.count("*").alias("n"))
-    scores = word_scores_by_join(words.select("lang", "word"), model, order, floors(model))
-    per_doc = words.join(scores, ["lang", "word"]).groupBy(F.col("id").alias("_i"), F.col("lang").alias("_l"), F.col("key").alias("_k")).agg(F.sum(F.col("logp") * F.col("n")).alias("logp"), F.sum(F.col("lm_chars") * F.col("n")).alias("lm_chars"))
-    copies = docs.select(*key).groupBy(F.col("id").alias("_i"), F.col("lang").alias("_l"), F.col("key").alias("_k")).agg(F.count("*").alias("copies"))
-    per_doc = per_doc.join(copies, per_doc["_i"].eqNullSafe(copies["_i"]) & (per_doc["_l"] == copies["_l"]) & (per_doc["_k"] == copies["_k"])).select(per_doc["_i"], per_doc["_l"], per_doc["_k"], (F.col("logp") / F.col("copies")).alias("logp"), (F.col("lm_chars") / F.col("copies")).cast("long").alias("lm_chars"))
-    base = measured(docs.withColumn("_id", F.struct(F.col(id_col).alias("id"), key[2])), None, "_id", text, language).drop("logp", "lm_chars").select(F.col("id.id").alias("id"), F.col("id.key").alias("_key"), "lang", *STATS)
-    joined = base.join(per_doc, base["id"].eqNullSafe(per_doc["_i"]) & (base["lang"] == per_doc["_l"]) & (base["_key"] == per_doc["_k"]), "left")
-    return joined.select("id", "lang", *STATS, F.coalesce("logp", F.lit(0.0)).alias("logp"), F.coalesce("lm_chars", F.lit(0)).alias("lm_chars"))
-
-
-def judge(docs: DataFrame, id_col: str = "doc_id", text: str = "text", language: str = "lang", order: int = 4, reach: float = 3.0, least_range: float = 0.05, least_words: int = 20, largest: int = LARGEST) -> DataFrame:
+                c = Characters(w, np.ones(hi - lo, bool), model.order)
+                own = code[lo:hi][c.row]
+                logp = np.bincount(c.row, weights=model.score(c, salts[own], floors[own]), minlength=hi - lo)
+                size = np.bincount(c.row, minlength=hi - lo)
+                yield pa.RecordBatch.from_arrays([batch.column(0).slice(lo, hi - lo), batch.column(1).slice(lo, hi - lo), *[pa.array(np.asarray(x, np.int64)) for x in (w.count, *plain_rules(w, data, offsets), repeated_words(w))], pa.array(logp.astype(np.float64)), pa.array(size.astype(np.int64))], names=schema.names)
+
+    return map_arrow(source, run, schema)
+
+
+def train(docs: DataFrame, text: str = "text", language: str = "lang", order: int = 5, least_words: int = 20, shard: int = SHARD) -> Model:
+    """The model of all texts that pass the plain rules."""
+    grams = cut(count_grams(docs, text, language, order, least_words), "grams")
+    model = hand_out(kneser_ney(grams, order), order, shard)
+    drop(grams)
+    return model
+
+
+def judge(docs: DataFrame, id_col: str = "doc_id", text: str = "text", language: str = "lang", order: int = 5, reach: float = 3.0, least_range: float = 0.05, least_words: int = 20, shard: int = SHARD, model: Model | None = None) -> DataFrame:
     """id, the statistics, base_failed, kept, and lang, log_perplexity and the band (lower, upper) behind the verdict."""
-    model = kneser_ney(cut(count_grams(docs, text, language, order), "grams"), order)
-    if model.count() <= largest:
-        rows = measured(docs, Model(model.toArrow(), order, floors(model)), id_col, text, language)
-    else:
-        rows = _measured_by_join(docs, model, order, id_col, text, language)
-    failed = (F.col("n_words") < least_words) | (100 * F.col("n_repeat_words") > 30 * F.col("n_words"))
-    rows = cut(rows.withColumn("base_failed", failed).withColumn("log_perplexity", F.when(F.col("lm_chars") > 0, -F.col("logp") / F.col("lm_chars"))), "measured")
+    model = model or train(docs, text, language, order, least_words, shard)
+    rows = measured(docs, model, id_col, text, language).withColumn("base_failed", failed(F.col("n_words"), F.col("n_repeat_words"), least_words))
+    rows = cut(rows.withColumn("log_perplexity", F.when(F.col("lm_chars") > 0, -F.col("logp") / F.col("lm_chars"))), "measured")
     quarters = rows.where(~F.col("base_failed")).groupBy("lang").agg(F.percentile_approx("log_perplexity", [0.25, 0.75], 10000).alias("q"))
     spread = reach * F.greatest(F.lit(least_range), F.col("q")[1] - F.col("q")[0])
     bands = cut(quarters.select("lang", (F.col("q")[0] - spread).alias("lower"), (F.col("q")[1] + spread).alias("upper")), "bands")

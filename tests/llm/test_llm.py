@@ -377,7 +377,7 @@ def test_language_of_documents(spark):
 
 
 def test_language_evidence_and_edges(spark):
-    model = (["de", "fr"], np.zeros((2, language.BUCKETS + 1)))
+    model = language.TextModel(["de", "fr"], [spark.sparkContext.broadcast(np.zeros((2, language.BUCKETS + 1), np.float32))])
     rows = [(1, "https://x.example.fr/a", "abc"), (2, "https://x.example.de/", "abc"), (3, None, "abc"), (4, "https://y.example.fr", None), (5, "nonsense", "12 34")]
     df = spark.createDataFrame(rows, "doc_id long, url string, text string")
     got = {r["doc_id"]: r for r in language.identify(df, declared=None, url="url", host=None, model=model).collect()}
@@ -385,7 +385,46 @@ def test_language_evidence_and_edges(spark):
     odd = language.identify(odd_rows(spark), declared="lang", host="source").collect()
     assert len(odd) == 9 and all(r["rejected"] for r in odd if not re.search(r"[^\W\d]", r["text"] or ""))
     assert language.identify(odd_rows(spark).limit(0), declared="lang", host="source").count() == 0
-    assert spark.range(1).select(language.domain_of(F.lit("a.b.example.com"))).first()[0] == "example.com"
+    names = {"a.b.example.com": "example.com", "shop.example.co.uk": "example.co.uk", "example.co.uk": "example.co.uk", "localhost": "localhost", "10.0.0.1": "10.0.0.1", "x.com.br": "x.com.br", "news.example.fr": "example.fr"}
+    got = spark.createDataFrame([(n,) for n in names], "n string").select("n", language.domain_of(F.col("n")).alias("d")).collect()
+    assert {r["n"]: r["d"] for r in got} == names
+
+
+def test_language_of_rows_whose_language_is_hidden(spark):
+    """A fifth of the rows declare nothing, in training and in the result."""
+    df = spark.read.parquet("/root/testdata/sf0.01/documents.parquet").withColumn("said", F.when(F.xxhash64("doc_id") % 5 != 0, F.col("lang")))
+    got = language.identify(df, declared="said", host="source").where("said IS NULL AND n_chars > 40").collect()
+    assert len(got) > 100 and np.mean([r["language"] == r["lang"] for r in got]) > 0.98
+    alone = language.identify(df, declared=None, host=None, model=language.train_text_model(df, language="said")).where("said IS NULL AND n_chars > 100").collect()
+    assert np.mean([r["language"] == r["lang"] for r in alone]) > 0.97
+
+
+def test_language_columns_labels_and_many_languages(spark, monkeypatch):
+    df = spark.read.parquet(f"{SF}/documents.parquet")
+    odd = df.withColumns({"letters": F.lit("mine"), "language": F.lit("mine"), "_host": F.lit("mine"), "_p": F.lit(1), "n.m": F.lit(2)})
+    out = language.identify(odd)
+    assert sorted(out.columns) == sorted([*odd.columns, "confidence", "rejected"])
+    want = {r["doc_id"]: (r["language"], r["letters"]) for r in language.identify(df).collect()}
+    assert {r["doc_id"]: (r["language"], r["letters"]) for r in out.collect()} == want
+    named = df.withColumn("lang", F.concat(F.upper("lang"), F.lit("-XX")))
+    assert {r["doc_id"]: (r["language"], r["letters"]) for r in language.identify(named).collect()} == want
+    label = F.concat(F.lit("q"), *[F.chr(97 + F.floor((F.col("doc_id") % 1000) / 26**i) % 26) for i in range(3)])
+    many = df.unionByName(spark.range(2000).select((F.col("id") + 10**6).alias("doc_id"), F.lit("abc def").alias("text"), F.lit("").alias("lang"), F.lit("s").alias("source"), F.lit(7).cast("long").alias("n_chars")).withColumn("lang", label))
+    model = language.train_text_model(many)
+    assert len(model.languages) == 1004 and len(model.tables) == -(-1004 // language.GROUP)
+    got = language.identify(many, model=model).where("doc_id < 1000000 AND n_chars > 100").collect()
+    assert np.mean([r["language"] == r["lang"] for r in got]) > 0.97
+    monkeypatch.setattr(language, "GROUP", 3)
+    assert {r["doc_id"]: (r["language"], r["letters"]) for r in language.identify(df).collect()} == want
+
+
+def test_host_prior_leaves_the_row_out(spark):
+    """A page alone on its host has the prior of the rest of the collection, not its own text's."""
+    model = language.TextModel(["de", "fr"], [spark.sparkContext.broadcast(np.zeros((2, language.BUCKETS + 1), np.float32))])
+    rows = [(1, "a.example", "abc"), (2, "b.example", "abc"), (3, "b.example", "abc")]
+    source = spark.createDataFrame(rows, "doc_id long, host string, text string")
+    got = {r["doc_id"]: r["confidence"] for r in language.identify(source, declared=None, host="host", model=model).collect()}
+    assert all(c == pytest.approx(0.5) for c in got.values())
 
 
 # ---- 2 ----------------------------------------------------------------------------------------------
@@ -449,29 +488,103 @@ def test_plain_rules(spark):
     assert perplexity.judge(df.limit(0)).count() == 0
 
 
-def test_kneser_ney_sums_to_one_and_joins_agree(spark):
-    df = spark.read.parquet(f"{SF}/documents.parquet").limit(60).cache()
-    order = 3
-    model = perplexity.kneser_ney(perplexity.count_grams(df, "text", "lang", order), order).cache()
-    rows = {(r["lang"], r["gram"]): (r["logp"], r["backoff"]) for r in model.collect()}
-    last = sorted({g for l, g in rows if l == "en" and len(g) == 1})
-
-    def p(ctx, c):
-        total = 0.0
-        while True:
-            hit = rows.get(("en", ctx + c))
-            if hit and hit[0] is not None:
-                return math.exp(total + hit[0])
-            if not ctx:
-                return 0.0
-            total += (rows.get(("en", ctx)) or (None, 0.0))[1] or 0.0
-            ctx = ctx[1:]
-
-    for ctx in ("th", "an", perplexity.BEGIN * 2, "zq"):
-        assert sum(p(ctx, c) for c in last) == pytest.approx(1.0, abs=1e-6)
-    a = {r["doc_id"]: r["log_perplexity"] for r in perplexity.judge(df, order=order).collect()}
-    b = {r["doc_id"]: r["log_perplexity"] for r in perplexity.judge(df, order=order, largest=0).collect()}
-    assert a.keys() == b.keys() and all((a[k] is None and b[k] is None) or a[k] == pytest.approx(b[k], abs=1e-9) for k in a)
+def kneser_ney_by_hand(rows, order):
+    """Log perplexity of each (language, text) by a plain interpolated model with modified discounts, in dictionaries."""
+    stream = lambda t: perplexity.BEGIN * (order - 1) + "".join(x + " " for x in WORD.findall(t or ""))
+    models = {}
+    for lang in {l for l, _ in rows}:
+        levels = {order: collections.Counter()}
+        for l, t in rows:
+            n = plain(t)
+            if l == lang and n[0] >= 20 and 100 * n[4] <= 30 * n[0]:
+                s = stream(t)
+                levels[order].update(s[i - order + 1 : i + 1] for i in range(order - 1, len(s)))
+        for k in range(order - 1, 0, -1):
+            levels[k] = collections.Counter(g[1:] for g in levels[k + 1])
+        off, per_ctx = {}, {}
+        for k, own in levels.items():
+            t = collections.Counter(own.values())
+            y = t[1] / (t[1] + 2 * t[2]) if t[1] else 0.5
+            off[k] = [0.0] + [min(i, max(0.1 * i, i - (i + 1) * y * t[i + 1] / t[i])) if t[i] and t[i + 1] else 0.5 * i for i in (1, 2, 3)]
+            for g, n in own.items():
+                c = per_ctx.setdefault((k, g[:-1]), [0, 0.0])
+                c[0] += n
+                c[1] += off[k][min(n, 3)]
+        models[lang] = levels, off, per_ctx
+
+    def p(lang, gram):
+        levels, off, per_ctx = models[lang]
+        k = len(gram)
+        if not k:
+            return 1.0 / len(levels[1]) if levels[1] else None
+        lower, c = p(lang, gram[1:]), per_ctx.get((k, gram[:-1]))
+        if k == 1 and gram not in levels[1]:
+            return None  # an unseen character has a floor of its own
+        if c is None:
+            return lower
+        n = levels[k].get(gram, 0)
+        if lower is None:
+            return None
+        return (n - off[k][min(n, 3)] if n else 0) / c[0] + c[1] / c[0] * lower
+
+    out = []
+    for l, t in rows:
+        s = stream(t)
+        got = [p(l, s[i - order + 1 : i + 1]) for i in range(order - 1, len(s))]
+        out.append(None if None in got or not got else -sum(map(math.log, got)) / len(got))
+    return out
+
+
+@pytest.mark.parametrize("order", [2, 4])
+def test_perplexity_by_hand(spark, order):
+    df = spark.read.parquet(f"{SF}/documents.parquet").where("length(text) < 4000").limit(60).unionByName(odd_rows(spark)).cache()
+    rows = df.collect()
+    want = collections.Counter((r["doc_id"], None if x is None else round(x, 4)) for r, x in zip(rows, kneser_ney_by_hand([(r["lang"] or "", r["text"]) for r in rows], order), strict=True) if x is not None)
+    for shard in (10**6, 3000):
+        got = perplexity.judge(df, order=order, shard=shard).collect()
+        have = collections.Counter((r["doc_id"], round(r["log_perplexity"], 4)) for r in got if r["log_perplexity"] is not None)
+        assert sum((want - have).values()) <= 0.02 * sum(want.values())  # the last digit may round the other way
+    bands = {}
+    for lang in {r["lang"] for r in got}:
+        own = sorted(r["log_perplexity"] for r in got if r["lang"] == lang and not r["base_failed"])
+        if own:
+            q = [own[max(math.ceil(x * len(own)) - 1, 0)] for x in (0.25, 0.75)]
+            spread = 3.0 * max(0.05, q[1] - q[0])
+            bands[lang] = q[0] - spread, q[1] + spread
+    for r in got:
+        n = plain(next(x["text"] for x in rows if x["doc_id"] == r["doc_id"] and plain(x["text"])[0] == r["n_words"]))
+        base = n[0] < 20 or 100 * n[4] > 30 * n[0]
+        low, high = bands.get(r["lang"], (1, 0))
+        assert r["base_failed"] == base and r["kept"] == (not base and low <= r["log_perplexity"] <= high)
+
+
+def test_word_order_counts(spark):
+    """Prose from a small grammar against the same words shuffled."""
+    draw = random.Random(12)
+    nouns = "river engineer garden letter window doctor village machine teacher forest captain kitchen painter harbour mountain lantern carpenter orchard soldier library".split()
+    verbs = "carried painted followed opened repaired watched measured borrowed described forgot".split()
+    kinds = "old quiet narrow heavy bright distant broken gentle".split()
+    places = ["behind the mill", "under the bridge", "across the square", "beside the road", "near the station", "inside the church"]
+    sentence = lambda: f"the {draw.choice(kinds)} {draw.choice(nouns)} {draw.choice(verbs)} a {draw.choice(kinds)} {draw.choice(nouns)} {draw.choice(places)} ."
+    texts = [" ".join(sentence() for _ in range(draw.randint(6, 12))) for _ in range(300)]
+    mixed = []
+    for t in texts[:10]:
+        ws = t.split()
+        draw.shuffle(ws)
+        mixed.append(" ".join(ws))
+    got = {r["doc_id"]: r for r in perplexity.judge(docs_frame(spark, texts + mixed)).collect()}
+    prose, salad = [got[i] for i in range(300)], [got[300 + i] for i in range(10)]
+    assert min(r["log_perplexity"] for r in salad) > max(r["log_perplexity"] for r in prose)
+    passed = [r for r in prose if not r["base_failed"]]
+    assert not any(r["kept"] for r in salad) and len(passed) > 280 and np.mean([r["kept"] for r in passed]) > 0.99
+
+
+def test_model_learns_from_texts_that_pass(spark):
+    """Junk that fails the plain rules leaves no n-grams."""
+    texts = ["the quick fox ran over the long hill and then it went home again to sleep in the warm sun all day"] * 3 + ["qqqq zzzz", "qz " * 200]
+    grams = {r["gram"] for r in perplexity.count_grams(docs_frame(spark, texts), "text", "lang", 3).collect()}
+    assert grams and not any("q" in g and "u" not in g and g.strip() != "q" for g in grams if "z" in g)
+    assert not any("z" in g for g in grams)
 
 
 def test_perplexity_rejects_noise_and_keeps_prose(spark):
