@@ -7,7 +7,9 @@ from bisect import bisect_left, bisect_right, insort
 from collections import deque
 from collections.abc import Sequence
 
+import numpy as np
 import pandas as pd
+import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 from pyspark.sql.window import Window
@@ -15,14 +17,14 @@ from pyspark.sql.window import Window
 from ..functions.columns import floor_div, is_outlier, outlier_pct
 from ..schema import OUTLIER_COLUMNS, WINDOWS
 from .histogram import AdaptiveHistogram, SortedMedian
-from .sliding import global_medians, in_interval, plug_median_intervals, sliding_adaptive_median, sliding_median_binned
+from .sliding import by_runs, global_medians, in_interval, plug_median_intervals, runs_of, sliding_adaptive_median, sliding_median_binned, window_medians
 
 
 # ---- per second of time, as joins -------------------------------------------------------------------
 
 
 def match_intervals(intervals: DataFrame, instants: DataFrame, window_s: int, bucket_s: int | None = None) -> DataFrame:
-    """(t, house_id, n_out, n_plugs) for houses with an active plug at t."""
+    """(t, house_id, n_out, n_plugs) for houses with an active plug at t, by looking at every plug: for comparison with ranks."""
     keys = ["t", "house_id", *(["peer"] if "peer" in intervals.columns and "peer" in instants.columns else [])]
     pairs = in_interval(intervals if "peer" in keys else intervals.drop("peer"), instants.withColumnRenamed("peer", "_peer") if "peer" in instants.columns else instants, window_s, bucket_s)
     if "peer" in keys:
@@ -30,30 +32,77 @@ def match_intervals(intervals: DataFrame, instants: DataFrame, window_s: int, bu
     return pairs.groupBy(*keys).agg(F.count_if(is_outlier(F.col("median"), F.col("g"))).alias("n_out"), F.count("*").alias("n_plugs"))
 
 
-def ranked_outliers(intervals: DataFrame, instants: DataFrame, block_s: int = 86400) -> DataFrame:
-    """The same counts from a sorted array of a house's plug medians: a change moves one entry, a count is a bisection."""
-    spread = intervals.withColumn("block", F.explode(F.sequence(floor_div(F.col("t"), block_s), floor_div(F.col("until") - 1, block_s))))
-    left = spread.select("house_id", "block", "plug_id", "t", "until", "median")
-    houses = intervals.select("house_id").distinct()
-    right = instants.withColumn("block", floor_div(F.col("t"), block_s)).crossJoin(houses).select(F.col("house_id").alias("h"), F.col("block").alias("b"), F.col("t").alias("at"), "g")
-
-    def run(changes: pd.DataFrame, at: pd.DataFrame) -> pd.DataFrame:
-        moves = sorted([(t, 1, p, m) for t, p, m in zip(changes["t"], changes["plug_id"], changes["median"], strict=True)] + [(u, 0, p, m) for u, p, m in zip(changes["until"], changes["plug_id"], changes["median"], strict=True)])
-        held: list[float] = []
-        i, out = 0, []
-        for t, g in sorted(zip(at["at"], at["g"], strict=True)):
-            while i < len(moves) and moves[i][0] <= t:
-                _, come, _, median = moves[i]
-                if come:
-                    insort(held, median)
-                else:
-                    del held[bisect_left(held, median)]
-                i += 1
-            if held:
-                out.append((t, at["h"].iloc[0], len(held) - bisect_right(held, g), len(held)))
-        return pd.DataFrame(out, columns=["t", "house_id", "n_out", "n_plugs"]).astype("int64")
-
-    return left.groupBy("house_id", "block").cogroup(right.groupBy("h", "b")).applyInPandas(run, "t long, house_id long, n_out long, n_plugs long")
+def _ranked(since: np.ndarray, until: np.ndarray, median: np.ndarray, at: np.ndarray, g: np.ndarray, changes: bool) -> tuple[list, list, list]:
+    """(t, plugs above g, plugs) at the instants in order; with changes, only the first one and those that differ from the one before."""
+    moves = np.concatenate([since, until])
+    order = np.lexsort([np.concatenate([np.ones(len(since), np.int8), np.zeros(len(until), np.int8)]), moves])
+    times, which = moves[order].tolist(), order.tolist()
+    medians, come = np.concatenate([median, median]).tolist(), len(since)
+    held: list[float] = []
+    out, i, size, last = ([], [], []), 0, len(times), None
+    sort = np.argsort(at, kind="stable")
+    for t, x in zip(at[sort].tolist(), g[sort].tolist(), strict=True):
+        while i < size and times[i] <= t:
+            k = which[i]
+            if k < come:
+                insort(held, medians[k])
+            else:
+                del held[bisect_left(held, medians[k])]
+            i += 1
+        n = len(held)
+        now = n - bisect_right(held, x), n
+        if (n and not changes) or (changes and now != last):
+            out[0].append(t)
+            out[1].append(now[0])
+            out[2].append(n)
+        last = now
+    return out
+
+
+def active_blocks(readings: DataFrame, window_s: int, block_s: int, keys: Sequence[str] = ("house_id",), then: bool = False) -> DataFrame:
+    """(keys, block): the blocks of time in which a house has an active plug; with then, also the next one that has
+    an instant, where a house may be seen to fall silent."""
+    block = lambda c: floor_div(c, block_s)
+    seen = readings.select(*keys, block(F.col("t")).alias("a"), block(F.col("t") + (window_s - 1)).alias("b")).distinct()
+    active = seen.select(*keys, F.explode(F.sequence("a", "b")).alias("block")).distinct()
+    if not then:
+        return active
+    order = Window.partitionBy(*keys[1:]).orderBy("block")  # a row per block of time
+    instants = readings.select(*keys[1:], block(F.col("t")).alias("block")).distinct().select(*keys[1:], "block", F.lead("block").over(order).alias("next"))
+    return active.unionByName(active.join(instants.where("next IS NOT NULL"), [*keys[1:], "block"]).select(*keys, F.col("next").alias("block"))).distinct()
+
+
+def ranked_outliers(readings: DataFrame, intervals: DataFrame, instants: DataFrame, window_s: int, block_s: int = 86400, changes: bool = False) -> DataFrame:
+    """The same counts from a sorted array of a house's plug medians: a change moves one entry, a count is a bisection.
+
+    A house and a block of time are one piece of work, so a house with very many plugs is many pieces. With
+    changes, only instants whose counts differ from the one before are given, among them one without
+    active plugs where a house falls silent, and the first of each block. readings are those of the intervals and
+    tell which houses are asked when.
+    """
+    keys = ["house_id", *(["peer"] if "peer" in intervals.columns and "peer" in instants.columns else [])]
+    block = lambda c: floor_div(c, block_s)
+    spread = intervals.select(*keys, "t", "until", "median").withColumn("block", F.explode(F.sequence(block(F.col("t")), block(F.col("until") - 1))))
+    active = active_blocks(readings, window_s, block_s, keys, changes)
+    asked = instants.withColumn("block", block(F.col("t"))).join(active, [*keys[1:], "block"]).select(*keys, "block", F.lit(True).alias("asks"), "t", F.lit(None).cast("long").alias("until"), F.col("g").alias("median"))
+    both = spread.select(*keys, "block", F.lit(False).alias("asks"), "t", "until", "median").unionByName(asked)
+    schema = both.select(*keys, "t").schema.add("n_out", "long").add("n_plugs", "long")
+
+    def work(table: pa.Table) -> pa.Table:
+        cuts, rows, out = runs_of(table, [*keys, "block"]).tolist(), [], ([], [], [])
+        asks = table.column("asks").to_numpy()
+        t, median = table.column("t").to_numpy(), table.column("median").to_numpy()
+        until = pa.compute.fill_null(table.column("until"), 0).to_numpy()
+        for lo, hi in zip(cuts, cuts[1:], strict=False):
+            a, b = lo + np.flatnonzero(asks[lo:hi]), lo + np.flatnonzero(~asks[lo:hi])
+            got = _ranked(t[b], until[b], median[b], t[a], median[a], changes)
+            rows += [lo] * len(got[0])
+            for x, y in zip(out, got, strict=True):
+                x += y
+        take = pa.array(rows, pa.int64())
+        return pa.table([*[table.column(c).take(take) for c in keys], *[pa.array(x, pa.int64()) for x in out]], names=[*keys, "t", "n_out", "n_plugs"])
+
+    return by_runs(both, [*keys, "block"], [], work, schema).select("t", *keys, "n_out", "n_plugs")
 
 
 def house_percentages(matched: DataFrame, denominator: str = "active", readings: DataFrame | None = None) -> DataFrame:
@@ -98,24 +147,35 @@ def _instants(readings: DataFrame, window_s: int, median: str, block_s: int | No
     return global_medians(readings, window_s, block_s, global_of, global_stat)
 
 
-def outlier_percentages(readings: DataFrame, window_s: int, strategy: str = "interval_join", median: str = "exact", block_s: int | None = 86400, global_of: str = "readings", global_stat: str = "median", denominator: str = "active", peer: bool = False, bins: int = 1200) -> DataFrame:
+#: readings of a block of time that a house's ranks should be kept for at once, about
+BLOCK_READINGS = 2_000_000
+
+
+def block_of(readings: DataFrame) -> int:
+    """Seconds of a block of time for the ranks of a house: a day, and less (an hour at least) the denser the readings are."""
+    seen = readings.agg(F.count("*").alias("n"), F.min("t").alias("a"), F.max("t").alias("b")).first()  # one row
+    return 86400 if not seen["n"] else int(min(86400, max(3600, BLOCK_READINGS * (seen["b"] - seen["a"] + 1) // seen["n"])))
+
+
+def outlier_percentages(readings: DataFrame, window_s: int, strategy: str = "ranked", median: str = "exact", block_s: int | None = 86400, global_of: str = "readings", global_stat: str = "median", denominator: str = "active", peer: bool = False, bins: int = 1200) -> DataFrame:
     """(window_s, t, house_id, n_out, n_plugs, pct) at every second with readings, for houses with an active plug then.
 
-    median is of the global one: "exact" and "adaptive" hold a block's readings in one task; "binned", for streams
-    too dense for that, counts bins per pane of ten minutes, whose median stands for all its seconds.
+    median is of the global one: "exact" gathers what its panes need; "adaptive" holds a block's readings in one
+    task; "binned" counts bins per pane of ten minutes, whose median stands for all its seconds. strategy "ranked" keeps a
+    house's plug medians in order, "interval_join" looks at all plugs at each second. peer compares a plug with the readings of its
+    peer group, whose median is kept by one pass over the group.
     """
+    intervals = plug_median_intervals(readings, window_s)
     if peer:
-        frame = Window.partitionBy("peer").orderBy("t").rangeBetween(-(window_s - 1), 0)
-        instants = readings.select("peer", "t", F.percentile("load", F.lit(0.5)).over(frame).alias("g")).groupBy("peer", "t").agg(F.first("g").alias("g"))
-        matched = match_intervals(plug_median_intervals(readings, window_s), instants, window_s)
+        instants = window_medians(readings, [window_s], ["peer"]).groupBy("peer", "t").agg(F.first(f"median_{window_s}").alias("g"))
+        matched = match_intervals(intervals, instants, window_s) if strategy == "interval_join" else ranked_outliers(readings, intervals, instants, window_s, block_of(readings))
         return matched.select(F.lit(window_s).alias("window_s"), "t", "house_id", "peer", "n_out", "n_plugs", outlier_pct(F.col("n_out"), F.col("n_plugs")).alias("pct"))
     instants = _instants(readings, window_s, median, block_s, global_of, global_stat, bins)
-    intervals = plug_median_intervals(readings, window_s)
-    matched = match_intervals(intervals, instants, window_s) if strategy == "interval_join" else ranked_outliers(intervals, instants)
+    matched = match_intervals(intervals, instants, window_s) if strategy == "interval_join" else ranked_outliers(readings, intervals, instants, window_s, block_of(readings))
     return house_percentages(matched, denominator, readings).select(F.lit(window_s).alias("window_s"), "t", "house_id", "n_out", "n_plugs", "pct")
 
 
-def detect_outliers(readings: DataFrame, windows: Sequence[int] = WINDOWS, strategy: str = "interval_join", median: str = "exact", emit: str = "per_timestamp", **how) -> DataFrame:
+def detect_outliers(readings: DataFrame, windows: Sequence[int] = WINDOWS, strategy: str = "ranked", median: str = "exact", emit: str = "per_timestamp", **how) -> DataFrame:
     """Changes of each house's outlier share over each window.
 
     emit "per_timestamp" looks once a second with readings; "per_event" and "per_expiry" after each reading or each
@@ -123,10 +183,15 @@ def detect_outliers(readings: DataFrame, windows: Sequence[int] = WINDOWS, strat
     """
     if emit != "per_timestamp":
         return sequential_outliers(readings, windows, median, emit)
-    out = None
+    out, ranked = None, strategy == "ranked" and how.get("denominator", "active") == "active" and not how.get("peer")
     for w in windows:
-        shares = outlier_percentages(readings, w, strategy, median, **how)
-        changes = emit_changes(with_silent_houses(shares, readings.select("t").distinct()))
+        if ranked:
+            instants = _instants(readings, w, median, how.get("block_s", 86400), how.get("global_of", "readings"), how.get("global_stat", "median"), how.get("bins", 1200))
+            counted = ranked_outliers(readings, plug_median_intervals(readings, w), instants, w, block_of(readings), changes=True)
+            shares = counted.select(F.lit(w).alias("window_s"), "t", "house_id", "n_out", "n_plugs", outlier_pct(F.col("n_out"), F.col("n_plugs")).alias("pct"))
+        else:
+            shares = with_silent_houses(outlier_percentages(readings, w, strategy, median, **how), readings.select("t").distinct())
+        changes = emit_changes(shares)
         out = changes if out is None else out.unionByName(changes)
     return out
 

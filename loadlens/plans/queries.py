@@ -371,6 +371,11 @@ def outlier_ranked(spark: SparkSession, sf_dir: str) -> DataFrame:
     return _pct(outliers.outlier_percentages(readings_from_events(spark, sf_dir), 86400, strategy="ranked"))
 
 
+@query("outlier_by_all_plugs", o.shares(86400) + _PCT)
+def outlier_by_all_plugs(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return _pct(outliers.outlier_percentages(readings_from_events(spark, sf_dir), 86400, strategy="interval_join"))
+
+
 @query("outlier_vs_plug_medians", o.shares(86400, of="g AS (SELECT t, median(m) AS g FROM p GROUP BY t)") + _PCT)
 def outlier_vs_plug_medians(spark: SparkSession, sf_dir: str) -> DataFrame:
     return _pct(outliers.outlier_percentages(readings_from_events(spark, sf_dir), 86400, global_of="plug_medians"))

@@ -136,11 +136,49 @@ def test_halo_blocks_equal_one_task(spark):
             assert {tuple(x) for x in sliding.global_medians(r, 86400, block, method=method).collect()} == whole
 
 
+@pytest.mark.parametrize("window", [1, 60, 977])
+def test_panes_equal_frames(spark, window):
+    """Ties, repeated seconds, gaps, and panes shorter and longer than the window."""
+    draw = random.Random(window)
+    rows = [(draw.randint(0, 3000) + (20_000 if draw.random() < 0.1 else 0), draw.randint(0, 4), draw.randint(0, 9), draw.choice([1.0, 2.0, 2.5, draw.random(), 7.0, draw.gauss(3, 2)])) for _ in range(1500)]
+    r = frame(spark, rows)
+    want = {tuple(x) for x in sliding.global_medians(r, window, method="frame").collect()}
+    for pane in (None, max(window // 50, 1), max(window // 7, 1), window, 5 * window + 1):
+        assert {tuple(x) for x in sliding.global_medians(r, window, pane_s=pane).collect()} == want
+    assert sliding.global_medians(r.limit(0), window).count() == 0
+
+
+@pytest.mark.parametrize("window", [1, 60, 977])
+def test_medians_in_order_equal_frames(spark, window):
+    draw = random.Random(window + 1)
+    r = frame(spark, [(draw.randint(0, 3000), h := draw.randint(0, 2), 10 * h + draw.randint(0, 3), float(draw.randint(0, 5))) for _ in range(800)])
+    frames = {(x["plug_id"], x["t"]): x["median"] for x in sliding.sliding_median_exact(r, window, ["plug_id"]).collect()}
+    inside = [tuple(x) for x in sliding.plug_median_intervals(r, window).select("plug_id", "t", "until", "median").collect()]
+    for (plug, t), m in frames.items():
+        assert [x for p, a, b, x in inside if p == plug and a <= t < b] == [m]
+    assert all(a < b for _, a, b, _ in inside) and len(inside) == len({(p, a) for p, a, _, _ in inside})
+    got = {(x["plug_id"], x["t"]): x[f"median_{window}"] for x in sliding.window_medians(r, [window]).collect()}
+    assert got == frames
+    bounds = {tuple(x) for x in sliding.window_bounds(r, window, 500).collect()}
+    assert bounds == {tuple(x) for x in sliding.window_bounds(r, window).collect()} and len(bounds) == len({t for _, t in frames})
+
+
+def test_ranks_over_blocks(spark):
+    """Houses that fall silent in a later block, and any length of block."""
+    draw = random.Random(5)
+    r = frame(spark, [(draw.choice([0, 5000, 40_000]) + draw.randint(0, 400), h := draw.randint(0, 3), 10 * h + draw.randint(0, 5), draw.gauss(5, 2)) for _ in range(400)])
+    want = {tuple(x) for x in outliers.detect_outliers(r, [50, 900], strategy="interval_join").collect()}
+    assert want == {tuple(x) for x in outliers.detect_outliers(r, [50, 900]).collect()}
+    inside, at = sliding.plug_median_intervals(r, 900), sliding.global_medians(r, 900).select("t", "g")
+    whole = {tuple(x) for x in outliers.ranked_outliers(r, inside, at, 900, 10**6).collect()}
+    assert whole == {tuple(x) for x in outliers.ranked_outliers(r, inside, at, 900, 70).collect()} == {tuple(x) for x in outliers.match_intervals(inside, at, 900).select("t", "house_id", "n_out", "n_plugs").collect()}
+
+
 def test_strategies_agree(spark):
     r = readings_from_events(spark, SF)
     a = {tuple(x) for x in outliers.outlier_percentages(r, 86400).collect()}
-    assert a == {tuple(x) for x in outliers.outlier_percentages(r, 86400, strategy="ranked").collect()}
-    assert outlier_agreement(outliers.outlier_percentages(r, 86400), outliers.outlier_percentages(r, 86400, strategy="ranked")).first()["recall"] == 1.0
+    assert a == {tuple(x) for x in outliers.outlier_percentages(r, 86400, strategy="interval_join").collect()}
+    assert outlier_agreement(outliers.outlier_percentages(r, 86400), outliers.outlier_percentages(r, 86400, strategy="interval_join")).first()["recall"] == 1.0
     scaled = r.withColumn("load", F.col("load") * 2)
     assert a == {tuple(x) for x in outliers.outlier_percentages(scaled, 86400).collect()}
 
