@@ -41,6 +41,15 @@ def forecast_loads(readings: DataFrame, slices: Sequence[int] = SLICES, level: s
     return weighed.withColumn("pl", pl).select(*FORECAST_COLUMNS)
 
 
+def forecast_ticks(readings: DataFrame, slices: Sequence[int] = SLICES, horizon: int = 2, levels: Sequence[str] = ("house", "plug"), **how) -> DataFrame:
+    """The forecasts of houses and their plugs at every tick, marked by level, from the same partial sums."""
+    partials, out = base_partials(readings), None
+    for level in levels:
+        f = forecast_loads(readings, slices, level, horizon, ca_mode="running", partials=partials, **how).withColumn("level", F.lit(level))
+        out = f if out is None else out.unionByName(f)
+    return out
+
+
 def _join_keys(level: str) -> list[str]:
     return {"house": ["house_id"], "household": ["house_id", "household_id"], "plug": UNIT}[level]
 

@@ -36,20 +36,23 @@ def running_median(df: DataFrame, key: Sequence[str], order: Sequence[str], val:
     return df.groupBy(*key).applyInPandas(run, df.select("*").schema.add("running_median", "double"))
 
 
-def two_pass_median(df: DataFrame, val: str, bins: int = 1024) -> DataFrame:
-    """Exact median of a whole frame: count bins, then only sort the one or two that hold the middle."""
+def two_pass_median(df: DataFrame, val: str, accuracy: int = 10_000) -> DataFrame:
+    """Exact median of a whole frame: a sketch gives two values around the middle, the rest is counted.
+
+    The sketch's ranks are right to n / accuracy, so values between its quantiles 0.5 +- 2 / accuracy hold the
+    middle; below them readings are counted, between them counted by value, so ties cost nothing. What is put in
+    order is a few ten-thousandths of the different values.
+    """
     x = F.col(val).cast("double")
-    ends = df.agg(F.min(x).alias("a"), F.max(x).alias("b"), F.count(x).alias("n"))
-    at = F.least(F.lit(bins - 1), F.floor((x - F.col("a")) / F.nullif(F.col("b") - F.col("a"), F.lit(0.0)) * bins)).cast("int")
-    binned = df.where(F.col(val).isNotNull()).crossJoin(F.broadcast(ends)).select(x.alias("x"), F.coalesce(at, F.lit(0)).alias("bin"), "n")  # one row
-    counts = binned.groupBy("bin").agg(F.count("*").alias("c"), F.first("n").alias("n"))
-    upto = counts.withColumn("upto", F.sum("c").over(Window.orderBy("bin")))  # at most `bins` rows
-    left, right = F.floor((F.col("n") - 1) / 2), F.floor(F.col("n") / 2)
+    values = df.where(x.isNotNull()).select(x.alias("x"))
+    near = values.agg(F.percentile_approx("x", [0.5 - 2 / accuracy, 0.5 + 2 / accuracy], accuracy).alias("q"), F.count("*").alias("n"))
+    located = values.crossJoin(F.broadcast(near.select(F.col("q")[0].alias("a"), F.col("q")[1].alias("b"), "n"))).where("x <= b")  # one row
+    counted = located.groupBy(F.when(F.col("x") >= F.col("a"), F.col("x")).alias("x")).agg(F.count("*").alias("c"), F.first("n").alias("n"))
+    upto = counted.withColumn("upto", F.sum("c").over(Window.orderBy(F.col("x").asc_nulls_first())))
     holds = lambda r: (F.col("upto") > r) & (F.col("upto") - F.col("c") <= r)
-    chosen = upto.where(holds(left) | holds(right)).agg(F.min("bin").alias("lo"), F.max("bin").alias("hi"), F.min(F.col("upto") - F.col("c")).alias("before"), F.max("n").alias("total"))
-    middle = binned.join(F.broadcast(chosen), (F.col("bin") == F.col("lo")) | (F.col("bin") == F.col("hi")))
-    ranked = middle.select("x", "before", "total").withColumn("rank", F.row_number().over(Window.orderBy("x")) + F.col("before") - 1)
-    return ranked.where((F.col("rank") == F.floor((F.col("total") - 1) / 2)) | (F.col("rank") == F.floor(F.col("total") / 2))).agg(F.avg("x").alias("median"), F.max("total").alias("n"))
+    low, high = F.floor((F.col("n") - 1) / 2), F.floor(F.col("n") / 2)
+    middle = upto.where(holds(low) | holds(high))
+    return middle.agg(((F.min("x") + F.max("x")) / 2).alias("median"), F.max("n").alias("n"))
 
 
 def approx_median(df: DataFrame, by: Sequence[str], val: str, method: str = "adaptive", size: int = 1200) -> DataFrame:

@@ -11,6 +11,7 @@ from pyspark.sql.window import Window
 from ..operators import forecast as fc
 from ..operators import history, medians, outliers, slots, sliding, weights, workloads
 from ..operators.measures import median_errors, outlier_agreement
+from ..schema import SLICES, WINDOWS
 from ..sources.readings import house_by_log2, readings_from_events, readings_from_lineitem, readings_from_orders, readings_with_work
 from . import oracles as o
 
@@ -175,9 +176,11 @@ def asof_weight(spark: SparkSession, sf_dir: str) -> DataFrame:
     return rounded(weights.attach_asof(rows, weights.adapt_weights(history.triples(rows))), "w").select("house_id", "slot", "w")
 
 
-@query("adaptive_weights_clamped")
+@query("adaptive_weights_clamped", f"""WITH RECURSIVE {o.READINGS}, {o.slots('house', 7200)}, {o.history('house')}, {o.triples()}, kk AS (SELECT *, greatest(coalesce(var_pop(hm - ca) OVER (PARTITION BY house_id, slice_s), 1), 1e-6) AS lam FROM k),
+    {o.weights("kk.lam", source="kk", clamp=True)} SELECT w.house_id, w.slot, round(lam, 4) AS lam, round(w_old, 5) AS w_old, round(w, 5) AS w FROM w JOIN kk ON kk.house_id = w.house_id AND kk.i = w.i""")
 def adaptive_weights_clamped(spark: SparkSession, sf_dir: str) -> DataFrame:
-    return weights.adapt_weights(_triples(spark, sf_dir), "variance", clamp=True).select("house_id", "slot", "lam", "w_old", "w")
+    out = weights.adapt_weights(_triples(spark, sf_dir), "variance", clamp=True)
+    return out.select("house_id", "slot", F.round("lam", 4).alias("lam"), F.round("w_old", 5).alias("w_old"), F.round("w", 5).alias("w"))
 
 
 # ---- forecasts --------------------------------------------------------------------------------------
@@ -209,14 +212,22 @@ for _name, _w in (("current_only", "0.0"), ("history_only", "1.0"), ("equal", "0
     query(f"forecast_{_name}", o.forecast(variant=f"{_w}::DOUBLE").replace(", 6)", ", 9)"))(lambda spark, sf_dir, n=_name: _forecast(spark, sf_dir, digits=9, forecast_variant=n))
 
 
-@query("forecast_all_slices")
+@query("forecast_all_slices", o.forecast(slices=SLICES))
 def forecast_all_slices(spark: SparkSession, sf_dir: str) -> DataFrame:
-    return fc.forecast_loads(readings_from_events(spark, sf_dir))
+    return _forecast(spark, sf_dir, slices=SLICES)
 
 
-@query("forecast_plug_own_weight")
+@query("forecast_plug_own_weight", o.forecast("plug", scope="unit"))
 def forecast_plug_own_weight(spark: SparkSession, sf_dir: str) -> DataFrame:
-    return fc.forecast_loads(readings_from_events(spark, sf_dir), [7200], "plug", weight_scope="unit")
+    return _forecast(spark, sf_dir, ("plug_id",), level="plug", weight_scope="unit")
+
+
+@query("forecast_every_tick", f"({o.ticks('house', SLICES)}) UNION ALL ({o.ticks('plug', SLICES)})")
+def forecast_every_tick(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """The whole answer: every house and plug, five slices, each 30 s with a reading of the unit."""
+    readings = readings_from_events(spark, sf_dir)
+    out = fc.forecast_ticks(readings, SLICES)
+    return rounded(out, "ca", "hm", "w", "pl").select("level", "house_id", F.coalesce("plug_id", F.lit(-1)).alias("plug_id"), "slice_s", "issued_at", "target_slot", "ca", "hm", "hist_n", "w", "pl")
 
 
 @query("forecast_ticks", f"""WITH RECURSIVE {o.READINGS}, {o.slots('house', 7200)}, {o.history('house')}, {o.triples()}, {o.weights()}, {o.asks('house', 2)},
@@ -228,9 +239,10 @@ def forecast_ticks(spark: SparkSession, sf_dir: str) -> DataFrame:
     return _forecast(spark, sf_dir, ca_mode="running").select("house_id", "issued_at", "target_slot", "ca", "hm", "w", "pl")
 
 
-@query("forecast_empty_zero")
+@query("forecast_empty_zero", o.empty_zero(3600))
 def forecast_empty_zero(spark: SparkSession, sf_dir: str) -> DataFrame:
-    return fc.forecast_loads(readings_from_events(spark, sf_dir), [3600], empty_slot="zero")
+    out = fc.forecast_loads(readings_from_events(spark, sf_dir), [3600], empty_slot="zero")
+    return rounded(out, "ca", "hm", "w", "pl").select(*FORECAST[:-1], "is_empty", "pl")
 
 
 _ERRORS = f"""WITH f AS ({o.forecast()}), {o.READINGS}, {o.slots('house', 7200)}
@@ -243,9 +255,10 @@ def forecast_errors(spark: SparkSession, sf_dir: str) -> DataFrame:
     return out.select("n", F.round("mse", 2).alias("mse"), F.round("mae", 3).alias("mae"))
 
 
-@query("forecast_ablation")
+@query("forecast_ablation", o.errors((3600, 7200), {"adaptive": None, "current_only": "0.0::DOUBLE", "history_only": "1.0::DOUBLE", "equal": "0.5::DOUBLE"}))
 def forecast_ablation(spark: SparkSession, sf_dir: str) -> DataFrame:
-    return workloads.forecast_ablation(readings_from_events(spark, sf_dir))
+    out = workloads.forecast_ablation(readings_from_events(spark, sf_dir))
+    return out.select("variant", "slice_s", "n", F.round("mse", 2).alias("mse"), *[F.round(c, 4).alias(c) for c in ("mae", "rmse", "mape")])
 
 
 @query("forecast_seasonal_ablation")
@@ -428,9 +441,10 @@ def outlier_per_event_24h(spark: SparkSession, sf_dir: str) -> DataFrame:
     return rounded(out, "pct").select("seq", "t", "house_id", "n_out", "n_plugs", "pct")
 
 
-@query("outlier_per_expiry")
+@query("outlier_per_expiry", o.per_expiry(WINDOWS))
 def outlier_per_expiry(spark: SparkSession, sf_dir: str) -> DataFrame:
-    return outliers.detect_outliers(readings_from_events(spark, sf_dir), emit="per_expiry")
+    out = outliers.detect_outliers(readings_from_events(spark, sf_dir), emit="per_expiry")
+    return rounded(out, "pct").withColumn("step", F.col("step").cast("long"))
 
 
 @query("outlier_adaptive_median")

@@ -211,8 +211,12 @@ def test_window_starts_at_the_next_second_with_readings(spark):
 
 def test_two_pass_and_sketches(spark):
     df = spark.range(1001).select(F.lit(1).alias("k"), (F.col("id") * 1.0).alias("x"))
-    assert medians.two_pass_median(df, "x", 16).first()["median"] == 500.0
-    assert medians.two_pass_median(df.where("x < 1000"), "x", 16).first()["median"] == 499.5
+    assert medians.two_pass_median(df, "x").first()["median"] == 500.0
+    assert medians.two_pass_median(df.where("x < 1000"), "x").first()["median"] == 499.5
+    ties = spark.range(20_000).select(F.floor(F.col("id") / 7000).alias("x"))
+    assert medians.two_pass_median(ties, "x").first()["median"] == 1.0 and medians.two_pass_median(ties, "x").first()["n"] == 20_000
+    halves = spark.range(10).select(F.when(F.col("id") < 5, 1.0).otherwise(4.0).alias("x"))
+    assert medians.two_pass_median(halves, "x").first()["median"] == 2.5
     for method in ("adaptive", "gk", "kll", "hn", "equiwidth"):
         assert medians.approx_median(df, ["k"], "x", method).first()["median"] == pytest.approx(500, abs=6), method
     assert medians.two_pass_median(df.where("x < 0"), "x").first()["median"] is None
