@@ -8,13 +8,13 @@ are taken up to the words that the target still lacks, to the nearest document.
 document's expected copies are in proportion to it, at most ``max_copies``, and inclusion odds
 differ inside a source too.
 
-Random numbers are digests of the row and a seed, so reruns agree. The cut of a source is found
-without sorting it: counts of words in bins of the order (``bins`` for each unit of its logarithm) give the bin of the cut, and only
-the documents of that bin are ordered. What decides is one row per source.
+Random numbers are digests of the row and a seed, so reruns agree. The cut of a source is found without sorting
+it: counts of words in ``COARSE`` bins for each unit of the order's logarithm give the coarse bin of the cut, counts in
+``bins`` of it the fine bin, and only the documents of that one are ordered. What decides is one row per source.
 
 Null texts have size 0 and null sources are a source of their own, the last. Equal rows (id, text)
 have equal ranks and are taken or left together. Sources without words get target 0. An empty table
-gives an empty result. Extra columns are kept, so their names must differ from the added ones.
+gives an empty result. Extra columns are kept, but for those named as the added ones (``ADDED``), which are replaced.
 """
 
 from __future__ import annotations
@@ -23,10 +23,13 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 from pyspark.sql.window import Window
 
-from .work import cut
+from .work import Apart, cut
 
 WORD = r"[^\x20\x09-\x0D]+"
 SCALE = 1 << 52
+#: coarse bins for each unit of the logarithm of the order
+COARSE = 16
+ADDED = ("size", "source_size", "target", "copies", "taken")
 
 
 def targets(sizes: DataFrame, pattern: tuple[int, ...] = (3, 1, 2), budget: float = 1.5, max_copies: float = 2.0) -> DataFrame:
@@ -44,20 +47,33 @@ def targets(sizes: DataFrame, pattern: tuple[int, ...] = (3, 1, 2), budget: floa
 
 def mix(docs: DataFrame, seed: str = "mix", pattern: tuple[int, ...] = (3, 1, 2), budget: float = 1.5, max_copies: float = 2.0, bins: int = 1024, weight: str | None = None, id_col: str = "doc_id", text: str = "text", source: str = "source") -> DataFrame:
     """docs with size, source_size, target, copies and taken."""
+    back = Apart(docs)
+    id_col, text, source, weight = (back.get(c) if c else None for c in (id_col, text, source, weight))
     digest = F.md5(F.concat_ws("|", F.lit(seed), F.col(id_col).cast("string"), F.col(text)))
     unit = (F.conv(F.substring(digest, 1, 13), 16, 10).cast("double") + 0.5) / float(SCALE)
-    sized = docs.withColumn("size", F.coalesce(F.regexp_count(F.col(text), F.lit(WORD)), F.lit(0)).cast("long")).withColumn("_u", unit)
+    sized = back.frame.withColumn("size", F.coalesce(F.regexp_count(F.col(text), F.lit(WORD)), F.lit(0)).cast("long")).withColumn("_u", unit)
     thin = cut(sized.select(F.col(source).alias("source"), F.col(id_col).alias("id"), "size", "_u", (F.col(weight).cast("double") if weight else F.lit(1.0)).alias("w")), "mix")
     goal = cut(targets(thin.groupBy("source").agg(F.sum("size").alias("source_size")), pattern, budget, max_copies), "mix-targets")
     rate = _rates(thin, goal, max_copies, bool(weight))
     z, expected = _order(max_copies)
     drawn = _on_source(thin, rate).select("source", "id", "size", "_u", "w", "rate", "target")
-    drawn = drawn.withColumn("e", expected).withColumn("z", z).withColumn("bin", F.floor(bins * F.log("z")))
-    per_bin = drawn.groupBy("source", "bin").agg(F.sum(F.when(F.col("z").isNotNull(), F.col("size")).otherwise(0)).alias("words"), F.sum(F.floor("e") * F.col("size")).alias("sure"), F.first("target").alias("target"))
+    drawn = drawn.withColumn("e", expected).withColumn("z", z).withColumn("bin", F.floor(bins * F.log("z"))).withColumn("coarse", F.floor(COARSE * F.log("z")))
     by_source = Window.partitionBy("source")
-    running = by_source.orderBy(F.col("bin").asc_nulls_first()).rowsBetween(Window.unboundedPreceding, -1)
-    filled = per_bin.withColumn("lack", F.col("target") - F.sum("sure").over(by_source)).withColumn("before", F.coalesce(F.sum("words").over(running), F.lit(0)))
-    edge = filled.where(F.col("bin").isNotNull() & (F.col("before") <= F.col("lack"))).groupBy("source").agg(F.max_by(F.struct("bin", "before", "lack"), "bin").alias("e")).select("source", "e.*")
+
+    def reached(sums: DataFrame, place: str, before: str) -> DataFrame:
+        """Of rows (source, place, words, lack): the last place before which less than lack is taken, and what is taken before it."""
+        running = by_source.orderBy(F.col(place).asc_nulls_first()).rowsBetween(Window.unboundedPreceding, -1)
+        upto = sums.withColumn("before", F.col(before) + F.coalesce(F.sum("words").over(running), F.lit(0)))
+        found = upto.where(F.col(place).isNotNull() & (F.col("before") <= F.col("lack")))
+        return found.groupBy("source").agg(F.max_by(F.struct(place, "before", "lack"), place).alias("e")).select("source", "e.*")
+
+    words = F.sum(F.when(F.col("z").isNotNull(), F.col("size")).otherwise(0)).alias("words")
+    first = drawn.groupBy("source", "coarse").agg(words, F.sum(F.floor("e") * F.col("size")).alias("sure"), F.first("target").alias("target"))
+    first = first.withColumn("lack", F.col("target") - F.sum("sure").over(by_source)).withColumn("none", F.lit(0).cast("long"))
+    edge = cut(reached(first, "coarse", "none"), "mix-coarse")
+    second = _on_source(drawn, edge.select("source", F.col("coarse").alias("edge"), F.col("before").alias("start"), "lack")).where("coarse = edge")
+    second = second.groupBy("source", "bin").agg(words, F.first("start").alias("start"), F.first("lack").alias("lack"))
+    edge = reached(second, "bin", "start")
     near = _on_source(drawn, edge.withColumnRenamed("bin", "edge_bin")).where("bin = edge_bin").select("source", "id", "size", "z", "before", "lack")
     upto = F.sum("size").over(by_source.orderBy("z", "id"))
     taken = near.withColumn("sum", F.col("before") + upto).where(F.col("sum") - F.col("size") / 2 <= F.col("lack"))
@@ -70,7 +86,7 @@ def mix(docs: DataFrame, seed: str = "mix", pattern: tuple[int, ...] = (3, 1, 2)
     key = F.struct(F.col("z"), F.col(id_col).alias("id"))
     more = F.coalesce((bin_of < F.col("edge_bin")) | ((bin_of == F.col("edge_bin")) & (key <= F.col("last"))), F.lit(False))
     copies = (F.floor("e") + F.when(more, 1).otherwise(0)).cast("long")
-    return all_docs.withColumn("copies", copies).withColumn("taken", F.col("copies") * F.col("size")).drop("_source", "weight", "rate", "edge_bin", "last", "e", "z", "w", "_u")
+    return back.named(all_docs.withColumn("copies", copies).withColumn("taken", F.col("copies") * F.col("size")), ADDED)
 
 
 def _on_source(left: DataFrame, right: DataFrame, how: str = "inner") -> DataFrame:
