@@ -1,10 +1,12 @@
 """WARC archives: writing captures, reading records, and assembling transactions.
 
 Each page becomes three records that name one another through WARC-Concurrent-To: a request, a
-response (or a revisit of an equal payload), and metadata. Archives are written by Spark's text
-writer, one record a row with the record terminator as line separator, so they can go to any store
-that Spark writes to; Spark's binary reader brings them back and records are cut by Content-Length.
-Files stay small (``records_per_file``), as the reader takes a file at a time.
+response (or a revisit of an equal payload), and metadata. Every record is a gzip member of its own, as
+readers of such archives expect. Spark's text writer writes them, one a row, so they can go to any store that Spark
+writes to; a member ends with a zero byte (the high byte of its length, as no member holds 16 MB or more: longer
+records are several members), and that byte is the line separator. Files are renamed to ``.warc.gz``. They hold about
+``FILE_BYTES`` before compression, by the mean size of a record, as the reader takes the compressed bytes of a file at a time;
+it unpacks and cuts them by Content-Length record by record, and reads plain and otherwise gzipped archives too.
 
 Assembly joins request, response and metadata records on the identifier of the response and gives one
 nested row per capture; a revisit takes payload size from the record that it refers to. Large payload
@@ -19,8 +21,8 @@ table gives an archive without records.
 from __future__ import annotations
 
 import base64
-import gzip
 import hashlib
+import re
 import zlib
 from collections.abc import Iterator
 
@@ -29,10 +31,12 @@ from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 from pyspark.sql.window import Window
 
-from .work import cut, new_path
+from .work import cut, map_arrow, new_path, tidy
 
 ALPHABET = "ABCDEFGHIJKLMNOPQRSTUVWXYZ234567"
 RECORD_END = "\r\n\r\n"
+#: bytes of a file before compression, about; bytes of a gzip member at most; bytes unpacked at once
+FILE_BYTES, MEMBER_BYTES, PIECE_BYTES = 64 << 20, 8 << 20, 1 << 20
 RECORD = "file string, record_id string, record_type string, concurrent_to string, refers_to string, target_uri string, date string, payload_digest string, payload_bytes long, sound boolean, fields string, payload binary"
 
 
@@ -98,55 +102,108 @@ def records(pages: DataFrame, date: str = "2024-01-01T00:00:00Z", least_bytes: i
     return named.select(F.explode(F.array(request, F.when(F.col("response"), response).otherwise(revisit), metadata)).alias("value"))
 
 
-def write_archives(pages: DataFrame, path: str, records_per_file: int = 6000, least_bytes: int = 0, compression: str = "gzip") -> None:
+def _members(record: bytes, level: int = 5) -> bytes:
+    """A record with its end as gzip members."""
+    out = []
+    for at in range(0, len(record), MEMBER_BYTES):
+        pack = zlib.compressobj(level, zlib.DEFLATED, 31)
+        out += [pack.compress(record[at : at + MEMBER_BYTES]), pack.flush()]
+    return b"".join(out)
+
+
+def write_archives(pages: DataFrame, path: str, records_per_file: int | None = None, least_bytes: int = 0) -> None:
     """Write the pages as WARC files under path."""
-    records(pages, least_bytes=least_bytes).write.option("lineSep", RECORD_END).option("compression", compression).option("maxRecordsPerFile", records_per_file).text(path)
+    spark = pages.sparkSession
+    if records_per_file is None:
+        mean = pages.agg(F.avg(F.octet_length("html"))).first()[0] or 0.0
+        records_per_file = max(3, int(3 * FILE_BYTES / (mean + 2000)))
 
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        end = RECORD_END.encode()
+        for batch in batches:
+            held: list[bytes] = []
+            size = 0
+            for x in batch.column(0):
+                held.append(_members(x.as_py() + end)[:-1])
+                size += len(held[-1])
+                if size > PIECE_BYTES:
+                    yield pa.RecordBatch.from_arrays([pa.array(held, pa.binary())], names=["value"])
+                    held, size = [], 0
+            yield pa.RecordBatch.from_arrays([pa.array(held, pa.binary())], names=["value"])
+
+    packed = map_arrow(records(pages, least_bytes=least_bytes).select(F.col("value").cast("binary")), run, "value binary")
+    packed.select(F.col("value").cast("string")).write.option("lineSep", "\0").option("maxRecordsPerFile", records_per_file).text(path)
+    hadoop = spark._jvm.org.apache.hadoop.fs
+    folder = hadoop.Path(path)
+    store = folder.getFileSystem(spark._jsc.hadoopConfiguration())
+    for status in store.listStatus(folder):
+        name = status.getPath().getName()
+        if name.startswith("part-") and name.endswith(".txt"):
+            store.rename(status.getPath(), hadoop.Path(folder, name.removesuffix(".txt") + ".warc.gz"))
+
+
+def _unpacked(raw: bytes) -> Iterator[bytes]:
+    """Pieces of an archive whose members are gzipped, or plain; what a broken member still gives is kept."""
+    if raw[:2] != b"\x1f\x8b":
+        yield from (raw[at : at + PIECE_BYTES] for at in range(0, len(raw), PIECE_BYTES))
+        return
+    view, at = memoryview(raw), 0
+    while raw[at : at + 2] == b"\x1f\x8b":
+        member = zlib.decompressobj(31)
+        while not member.eof and at < len(raw):
+            piece = view[at : at + (1 << 16)]
+            try:
+                got = member.decompress(piece)
+            except zlib.error:
+                return
+            at += len(piece) - len(member.unused_data)
+            if got:
+                yield got
+
+
+def _parsed(pieces: Iterator[bytes]) -> Iterator[tuple]:
+    """(headers with lower-case names, block, whether the block is whole) of each record of an archive; one record is held at a time."""
+    held, more = bytearray(), True
+
+    def filled(size: int) -> bool:
+        nonlocal more
+        while more and len(held) < size:
+            got = next(pieces, None)
+            if got is None:
+                more = False
+            else:
+                held.extend(got)
+        return len(held) >= size
+
+    def found(mark: bytes, start: int) -> int:
+        while (at := held.find(mark, start)) < 0:
+            start = max(start, len(held) - len(mark))
+            if not filled(len(held) + 1):
+                return -1
+        return at
 
-def _parsed(raw: bytes) -> Iterator[tuple]:
-    """(headers with lower-case names, block, whether the block is whole) of each record of an archive."""
-    at, n = 0, len(raw)
     while True:
-        while at < n and raw[at] in b"\r\n":
-            at += 1
-        if at >= n:
+        while filled(1) and held[0] in b"\r\n":
+            del held[: len(held) - len(held.lstrip(b"\r\n"))]
+        if not held:
             return
-        stop = raw.find(b"\r\n\r\n", at)
-        head = raw[at : stop if stop >= 0 else n].split(b"\r\n")
-        if stop < 0 or not head[0].startswith(b"WARC/"):
+        filled(5)
+        stop = found(b"\r\n\r\n", 0) if held.startswith(b"WARC/") else -1
+        if stop < 0:
             yield {}, b"", False
-            at = raw.find(b"\r\nWARC/1.", at + 1)
+            at = found(b"\r\nWARC/1.", 1)
             if at < 0:
                 return
+            del held[:at]
             continue
         fields: dict[str, str] = {}
-        for line in head[1:]:
+        for line in bytes(held[:stop]).split(b"\r\n")[1:]:
             name, _, value = line.partition(b":")
             fields[name.strip().lower().decode("utf-8", "replace")] = value.strip().decode("utf-8", "replace")
-        size = int(fields["content-length"]) if fields.get("content-length", "").isdigit() else 0
-        block = raw[stop + 4 : stop + 4 + size]
-        yield fields, block, len(block) == size
-        at = stop + 4 + size
-
-
-def _unzipped(raw: bytes) -> bytes:
-    """Bytes of an archive whose members are gzipped, or plain; what a broken member still gives is kept."""
-    if raw[:2] != b"\x1f\x8b":
-        return raw
-    try:
-        return gzip.decompress(raw)
-    except (OSError, EOFError, zlib.error):
-        out = b""
-        while raw[:2] == b"\x1f\x8b":
-            member = zlib.decompressobj(31)
-            try:
-                out += member.decompress(raw)
-            except zlib.error:
-                return out
-            if not member.unused_data:
-                return out
-            raw = member.unused_data
-        return out
+        size = int(fields["content-length"]) if re.fullmatch("[0-9]+", fields.get("content-length", "")) else 0
+        whole = filled(stop + 4 + size)
+        yield fields, bytes(held[stop + 4 : stop + 4 + size]), whole
+        del held[: stop + 4 + size]
 
 
 def read_records(spark: SparkSession, path: str, payloads: bool = True) -> DataFrame:
@@ -163,7 +220,7 @@ def read_records(spark: SparkSession, path: str, payloads: bool = True) -> DataF
                 def out(rows: list[tuple]) -> pa.RecordBatch:
                     return pa.RecordBatch.from_arrays([pa.array(c, t) for c, t in zip(zip(*rows, strict=True), kinds, strict=True)], names=names)
 
-                for h, block, sound in _parsed(_unzipped(content.as_py())):
+                for h, block, sound in _parsed(_unpacked(content.as_py())):
                     kind = h.get("warc-type")
                     body, digest, size = None, h.get("warc-payload-digest", "").removeprefix("sha1:") or None, None
                     if kind == "response":
@@ -178,8 +235,8 @@ def read_records(spark: SparkSession, path: str, payloads: bool = True) -> DataF
                 if rows:
                     yield out(rows)
 
-    files = spark.read.format("binaryFile").option("pathGlobFilter", "*.txt*").load(path).select("path", "content")
-    return files.mapInArrow(run, RECORD)
+    files = spark.read.format("binaryFile").option("pathGlobFilter", "*.warc*").load(path).select("path", "content")
+    return files.mapInArrow(tidy(run), RECORD)
 
 
 def captures(read: DataFrame) -> DataFrame:
@@ -198,7 +255,7 @@ def transactions(read: DataFrame) -> DataFrame:
 
 
 def page_id_of(metadata: str) -> Column:
-    return F.regexp_extract(F.col(f"{metadata}.fields"), r"(?m)^page-id: (\d+)", 1).try_cast("long")
+    return F.regexp_extract(F.col(f"{metadata}.fields"), r"(?m)^page-id: (-?\d+)", 1).try_cast("long")
 
 
 def round_trip(pages: DataFrame, path: str | None = None, least_bytes: int = 0) -> DataFrame:
