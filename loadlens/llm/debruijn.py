@@ -11,7 +11,7 @@ compared. Only windows that a path does not cover (near a branch, and only those
 repeats) are verified by their coordinates: they are counted by 128-bit hashes of their words.
 
 Nulls and empty texts have no words and pass unchanged. Repeated rows are separate documents, so
-windows of theirs repeat; a row is known by its id and text, null ids by the text alone. Texts
+windows of theirs repeat; a row is known by its id (of any type) and text, null ids by the text alone. Texts
 shorter than the window keep every word. Extra columns are carried if asked for.
 """
 
@@ -23,6 +23,7 @@ import numpy as np
 import pyarrow as pa
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
+from pyspark.sql import types as T
 
 from .words import Ranges, Words, signed, slices
 from .work import map_arrow
@@ -119,7 +120,9 @@ def remove_repeats(docs: DataFrame, id_col: str = "doc_id", text: str = "text",
         raise ValueError("k must be at least 1 and less than window")
     keep = keep or (id_col,)
     content = F.coalesce(F.col(text), F.lit(""))
-    base = docs.select(*[F.col(c).alias(f"_c{i}") for i, c in enumerate(keep)], F.col(text).alias("_text"), F.coalesce(F.col(id_col).cast("long"), F.xxhash64(F.lit("null"), content)).alias("_k1"), F.xxhash64(content).alias("_k2"))
+    whole = isinstance(docs.schema[id_col].dataType, T.IntegralType)
+    known = F.col(id_col).cast("long") if whole else F.when(F.col(id_col).isNotNull(), F.xxhash64(F.col(id_col)))
+    base = docs.select(*[F.col(c).alias(f"_c{i}") for i, c in enumerate(keep)], F.col(text).alias("_text"), F.coalesce(known, F.xxhash64(F.lit("null"), content)).alias("_k1"), F.xxhash64(content).alias("_k2"))
     short = base.select("_k1", "_k2", "_text")
 
     def occurrences(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
