@@ -154,9 +154,9 @@ def _bags(labelled: DataFrame, vocabulary: np.ndarray) -> tuple[np.ndarray, ...]
                 used, local = np.unique(sentence, return_inverse=True)
                 rows = s.row_of_sentence[used] if len(used) else used
                 plain = np.maximum(np.bincount(s.row_of_sentence, minlength=hi - lo), 1) - np.bincount(rows, minlength=hi - lo)
-                yield pa.RecordBatch.from_arrays([pa.array([x.tolist()], pa.list_(pa.int64())) for x in (y[lo:hi], plain, rows, local, feature)], names=["y", "plain", "rows", "local", "feature"])
+                yield pa.RecordBatch.from_arrays([pa.array([x], pa.list_(pa.int32())) for x in (y[lo:hi], plain, rows, local, feature)], names=["y", "plain", "rows", "local", "feature"])
 
-    got = map_arrow(labelled, run, "y array<long>, plain array<long>, rows array<long>, local array<long>, feature array<long>").toArrow()
+    got = map_arrow(labelled, run, "y array<int>, plain array<int>, rows array<int>, local array<int>, feature array<int>").toArrow()
     y, plain, doc, sentence, feature = [], [], [], [], []
     docs = sentences = 0
     for i in range(got.num_rows):
