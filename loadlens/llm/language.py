@@ -145,13 +145,14 @@ def text_evidence(docs: DataFrame, model: TextModel, text: str = "text", scale:
     kind = T.StructType([T.StructField("log", T.ArrayType(T.DoubleType())), T.StructField("p", T.ArrayType(T.DoubleType())), T.StructField("letters", T.LongType())])
 
     @F.arrow_udf(kind)
-    def score(texts: pa.Array) -> pa.Array:
+    def evidence(texts: pa.Array) -> pa.Array:
         logs, letters = model.scores(texts, scale)
         starts = pa.array(np.arange(len(logs) + 1, dtype=np.int32) * size)
         lists = [pa.ListArray.from_arrays(starts, pa.array(x.reshape(-1))) for x in (logs, _posterior(logs, letters))]
         return pa.StructArray.from_arrays([*lists, pa.array(letters)], names=["log", "p", "letters"])
 
-    return small_batches(docs).withColumn("_e", score(F.col(text).cast("string"))).withColumns({f"_{c}": F.col(f"_e.{c}") for c in ("log", "p", "letters")}).drop("_e")
+    once = evidence.asNondeterministic()  # else a filter on the result is moved below and reads the texts once more
+    return small_batches(docs).withColumn("_e", once(F.col(text).cast("string"))).withColumns({f"_{c}": F.col(f"_e.{c}") for c in ("log", "p", "letters")}).drop("_e")
 
 
 def _posterior(logs: np.ndarray, letters: np.ndarray) -> np.ndarray:

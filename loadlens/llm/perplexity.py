@@ -64,13 +64,13 @@ class Characters:
         self.chars = np.full(len(text) + (order - 1) * (int(nth[-1]) if len(nth) else 0), ord(BEGIN), np.uint32)
         self.chars[self.at] = np.where(text == 0, np.uint32(0xFFFD), text)
 
-    def sums(self, order: int) -> list[np.ndarray]:
-        """For k = 0 ... order, a polynomial of the k characters up to each place."""
-        wide = self.chars.astype(np.uint64)
-        out = [np.zeros(len(wide), np.uint64)]
+    def sums(self, k: int, some: np.ndarray | None = None, back: int = 0) -> np.ndarray:
+        """For each (or some) of the predicted characters, a polynomial of the k characters up to ``back`` places before it."""
+        at = (self.at if some is None else self.at[some]) - back
+        out = np.zeros(len(at), np.uint64)
         with np.errstate(over="ignore"):
-            for _ in range(order):
-                out.append(wide + _BASE * np.concatenate([np.zeros(1, np.uint64), out[-1][:-1]])[: len(wide)])
+            for i in range(k - 1, -1, -1):
+                out = self.chars[at - i] + _BASE * out
         return out
 
     def grams(self, at: np.ndarray, order: int) -> np.ndarray:
@@ -156,22 +156,37 @@ def failed(n_words, n_repeat_words, least_words: int):
 # ---- counting -------------------------------------------------------------------------------------
 
 
+class Tally:
+    """Counts of n-grams by their keys, with the language and string of each."""
+
+    def __init__(self, order: int):
+        self.order = order
+        self.key, self.n, self.gram, self.lang = np.zeros(0, np.uint64), np.zeros(0, np.int64), np.zeros(0, f"<U{order}"), np.zeros(0, object)
+
+    def add(self, c: Characters, key: np.ndarray, names: np.ndarray, code: np.ndarray) -> None:
+        """The n-grams of a slice (code: whose names they are)."""
+        order = np.argsort(key)
+        ordered = key[order]
+        begin = np.flatnonzero(np.append(True, ordered[1:] != ordered[:-1]))
+        one, n, place = ordered[begin], np.diff(np.append(begin, len(ordered))), order[begin]
+        at = np.searchsorted(self.key, one)
+        new = np.append(self.key, np.uint64(0))[at] != one
+        new |= at == len(self.key)
+        self.n[at[~new]] += n[~new]
+        if new.any():
+            more = one[new], n[new], c.grams(c.at[place[new]], self.order), names[code[place[new]]]
+            self.key, self.n, self.gram, self.lang = (np.insert(a, at[new], b) for a, b in zip((self.key, self.n, self.gram, self.lang), more, strict=True))
+
+    def told(self) -> pa.RecordBatch:
+        return pa.RecordBatch.from_arrays([pa.array(self.lang.tolist(), pa.string()), pa.array(self.gram.tolist(), pa.string()), pa.array(self.n)], names=["lang", "gram", "n"])
+
+
 def count_grams(docs: DataFrame, text: str, language: str, order: int, least_words: int = 20) -> DataFrame:
     """(lang, gram, n): how often each n-gram of ``order`` characters is in the texts that pass the plain rules."""
     source = docs.select(F.coalesce(F.col(language).cast("string"), F.lit(NONE)).alias("l"), F.col(text).cast("string").alias("t"))
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        seen: list[tuple[np.ndarray, ...]] = []
-        size = 0
-
-        def merged() -> tuple[np.ndarray, ...]:
-            key, n, gram, lang = (np.concatenate(x) for x in zip(*seen, strict=True))
-            _, at, back = np.unique(key, return_index=True, return_inverse=True)
-            return key[at], np.bincount(back, weights=n, minlength=len(at)).astype(np.int64), gram[at], lang[at]
-
-        def told(part: tuple[np.ndarray, ...]) -> pa.RecordBatch:
-            return pa.RecordBatch.from_arrays([pa.array(part[3].tolist(), pa.string()), pa.array(part[2].tolist(), pa.string()), pa.array(part[1])], names=["lang", "gram", "n"])
-
+        tally = Tally(order)
         for batch in batches:
             names, code = np.unique(np.array(batch.column(0).to_pylist(), str), return_inverse=True)
             salts, named = np.array([_salt(x) for x in names], np.uint64), names.astype(object)
@@ -181,17 +196,12 @@ def count_grams(docs: DataFrame, text: str, language: str, order: int, least_wor
                 if not len(c.at):
                     continue
                 own = code[lo:hi][c.row]
-                key, first, n = np.unique(_key(c.sums(order)[order][c.at], salts[own], order), return_index=True, return_counts=True)
-                seen.append((key, n, c.grams(c.at[first], order), named[own[first]]))
-                size += len(key)
-                if size > HELD:
-                    seen = [merged()]
-                    size = len(seen[0][0])
-                    if size > HELD // 2:
-                        yield told(seen[0])
-                        seen, size = [], 0
-        if seen:
-            yield told(merged())
+                tally.add(c, _key(c.sums(order), salts[own], order), named, own)
+                if len(tally.key) > HELD:
+                    yield tally.told()
+                    tally = Tally(order)
+        if len(tally.key):
+            yield tally.told()
 
     return map_arrow(source, run, "lang string, gram string, n long").groupBy("lang", "gram").agg(F.sum("n").alias("n"))
 
@@ -275,16 +285,16 @@ class Model:
 
     def score(self, c: Characters, salt: np.ndarray, floor: np.ndarray) -> np.ndarray:
         """Log probability of each predicted character; salt and floor are those of its language."""
-        sums, total = c.sums(self.order), np.zeros(len(c.at))
+        total = np.zeros(len(c.at))
         left = np.arange(len(c.at))
         for k in range(self.order, 0, -1):
-            p, _ = self.find(_key(sums[k][c.at[left]], salt[left], k))
+            p, _ = self.find(_key(c.sums(k, left), salt[left], k))
             hit = ~np.isnan(p)
             total[left[hit]] += p[hit]
             left = left[~hit]
             if not len(left):
                 return total
-            _, gamma = self.find(_key(sums[k - 1][c.at[left] - 1] if k > 1 else np.zeros(len(left), np.uint64), salt[left], k - 1))
+            _, gamma = self.find(_key(c.sums(k - 1, left, 1), salt[left], k - 1))
             total[left] += np.where(np.isnan(gamma), 0.0, gamma)
         total[left] += floor[left]
         return total

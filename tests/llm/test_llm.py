@@ -254,6 +254,12 @@ def test_substring_dedup(spark, size, k):
     assert debruijn.remove_repeats(df.limit(0), window=size, k=k).count() == 0
 
 
+def test_substring_ids_of_any_type(spark):
+    df = docs_frame(spark, random_docs(5)).withColumn("doc_id", F.concat(F.lit("id-"), "doc_id")).unionByName(docs_frame(spark, ["a b c d e f g", None]).withColumn("doc_id", F.lit(None).cast("string")))
+    rows = [(r["doc_id"], r["text"]) for r in df.collect()]
+    assert collections.Counter(tuple(r) for r in debruijn.remove_repeats(df, window=5, k=2).collect()) == without_repeats(rows, 5)
+
+
 def test_substring_query(spark):
     rows = [(r["doc_id"], r["text"]) for r in spark.read.parquet(f"{SF}/documents.parquet").collect()]
     want = {(d, n, m, hashlib.sha256(t.encode()).hexdigest()) for d, n, m, t in without_repeats(rows, 35)}
@@ -343,6 +349,17 @@ def test_mixing(spark):
     assert mixing.mix(df.limit(0)).count() == 0
 
 
+def test_mixing_columns_that_clash(spark):
+    df = spark.read.parquet(f"{SF}/documents.parquet")
+    names = ["weight", "w", "e", "z", "rate", "size", "target", "taken", "copies", "_u", "bin", "last", "edge_bin", "n.m", "_source"]
+    odd = df.withColumns({c: F.lit("mine") for c in names})
+    out = mixing.mix(odd)
+    assert sorted(out.columns) == sorted([*odd.columns, "source_size"])
+    key = lambda rows: sorted((r["doc_id"], r["size"], r["target"], r["taken"]) for r in rows)
+    assert key(out.collect()) == key(mixing.mix(df).collect())
+    assert out.where("weight = 'mine' AND z = 'mine' AND `n.m` = 'mine'").count() == df.count()
+
+
 def test_mixing_by_weight(spark):
     texts = ["word " * (5 + i % 20) for i in range(400)]
     df = docs_frame(spark, texts).withColumn("quality", F.when(F.col("doc_id") % 10 == 0, 9.0).otherwise(1.0)).drop("n_chars")
@@ -624,13 +641,49 @@ def test_warc_round_trip(spark, tmp_path):
     assert warc.round_trip(pages.limit(0), str(tmp_path / "e")).count() == 0
 
 
+def test_warc_members_ids_and_other_archives(spark, tmp_path, monkeypatch):
+    """Every record is a gzip member; long records are several; negative ids come back; plain and whole-file gzip are read too."""
+    import gzip
+
+    pages = spark.createDataFrame([(-5, "http://a.example/", "x"), (-4, "http://a.example/", "x"), (7, "http://b.example/", "y" * 40_000)], "page_id long, url string, html string")
+    out = {r["page_id"]: (r["record_type"], r["refers_to"], r["payload_bytes"]) for r in warc.round_trip(pages, str(tmp_path / "w")).collect()}
+    assert out == {-5: ("response", None, 1), -4: ("revisit", -5, 1), 7: ("response", None, 40_000)}
+    files = sorted((tmp_path / "w").glob("*.warc.gz"))
+    assert files and not list((tmp_path / "w").glob("*.txt"))
+    texts = []
+    for f in files:
+        raw = f.read_bytes()
+        while raw:
+            member = zlib.decompressobj(31)
+            texts.append(member.decompress(raw))
+            assert member.eof and texts[-1].startswith(b"WARC/1.1\r\n") and texts[-1].endswith(b"\r\n\r\n")
+            raw = member.unused_data
+    assert len(texts) == 9
+    (tmp_path / "p").mkdir()
+    (tmp_path / "p" / "plain.warc").write_bytes(b"".join(texts))
+    (tmp_path / "p" / "whole.warc.gz").write_bytes(gzip.compress(b"".join(texts)))
+    read = warc.read_records(spark, str(tmp_path / "p"))
+    assert read.count() == 18 and read.where("NOT sound").count() == 0
+    monkeypatch.setattr(warc, "MEMBER_BYTES", 100)
+    record = b"WARC/1.1\r\nContent-Length: 300\r\n\r\n" + bytes(range(256)) + b"z" * 44 + b"\r\n\r\n"
+    packed = warc._members(record) * 2
+    assert packed.endswith(b"\0") and b"".join(warc._unpacked(packed)) == record * 2
+    assert [(len(b), s) for _, b, s in warc._parsed(warc._unpacked(packed))] == [(300, True)] * 2
+
+
 def test_warc_damage(spark):
-    record = b"WARC/1.1\r\nWARC-Type: response\r\nContent-Length: 5\r\n\r\nhello\r\n\r\n"
-    assert [(h.get("warc-type"), b, s) for h, b, s in warc._parsed(record + record[:-8])] == [("response", b"hello", True), ("response", b"h", False)]
     import gzip
 
-    assert warc._unzipped(gzip.compress(record) + gzip.compress(record)) == record * 2
-    assert record.startswith(warc._unzipped(gzip.compress(record)[:-12]))
+    record = b"WARC/1.1\r\nWARC-Type: response\r\nContent-Length: 5\r\n\r\nhello\r\n\r\n"
+    pieces = lambda raw, n: iter([raw[i : i + n] for i in range(0, len(raw), n)])
+    for n in (1, 7, 1000):
+        got = [(h.get("warc-type"), b, s) for h, b, s in warc._parsed(pieces(record + record[:-8], n))]
+        assert got == [("response", b"hello", True), ("response", b"h", False)]
+        junk = [s for _, _, s in warc._parsed(pieces(b"junk\r\n" + record, n))]
+        assert junk == [False, True]
+    assert b"".join(warc._unpacked(gzip.compress(record) + gzip.compress(record))) == record * 2
+    assert record.startswith(b"".join(warc._unpacked(gzip.compress(record)[:-12])))
+    assert list(warc._parsed(iter([]))) == []
 
 
 # ---- 5 ----------------------------------------------------------------------------------------------
