@@ -701,20 +701,59 @@ def test_licences(spark):
     assert "Python" not in plan and "Arrow" not in plan
 
 
-def test_every_template_is_found(spark):
-    """Each template alone on a line, in prose, and wrapped every few words."""
+def test_every_notice_is_found(spark):
+    """Each notice alone on a line, in prose, and wrapped every few words."""
     prose = "the old bridge over the river was repaired in spring and people walked across it again every day"
     texts, want = [], []
-    for family, own in licences.TEMPLATES.items():
-        for t in own:
-            ws = t.split()
-            wrapped = "\n".join(" ".join(ws[i : i + 3]) for i in range(0, len(ws), 3))
-            texts += [t.capitalize() + ".", f"{prose}\n{t}\n{prose}", f"{prose}\n\n{wrapped}\n\n{prose}"]
-            want += [family] * 3
+    for family, ws in licences.notices():
+        t = " ".join(ws)
+        wrapped = "\n".join(" ".join(ws[i : i + 4]) for i in range(0, len(ws), 4))
+        texts += [t.capitalize() + ".", f"{prose}\n{t}\n{prose}", f"{prose}\n\n{wrapped}\n\n{prose}"]
+        want += [family] * 3
     got = {r["doc_id"]: r for r in licences.scan(docs_frame(spark, texts)).collect()}
-    missed = [i for i in range(len(want)) if got[i]["family"] != want[i]]
-    # known limit: two short notices whose first wrapped line is half of a template by itself
-    assert len(missed) <= 2 and all(i % 3 == 2 for i in missed)
+    found = [want[i] in got[i]["families"] for i in range(len(want))]
+    first = [got[i]["family"] == want[i] for i in range(len(want))]
+    assert np.mean(found) > 0.98 and np.mean(first) > 0.96, [texts[i] for i in range(len(want)) if not first[i]]
+
+
+NOTICES = {
+    "gpl": ["This program is free software: you can redistribute it and/or modify it under the terms of the GNU General Public License as published by the Free Software Foundation, either version 3 of the License, or (at your option) any later version.", "GNU GENERAL PUBLIC LICENSE\nVersion 3, 29 June 2007", "# SPDX-License-Identifier: GPL-2.0-or-later", "Este programa es software libre: puede redistribuirlo y/o modificarlo bajo los términos de la Licencia Pública General de GNU publicada por la Fundación.", "Dieses Programm ist freie Software. Sie können es unter den Bedingungen der GNU General Public License weitergeben und/oder modifizieren."],
+    "mit": ["// SPDX-License-Identifier: MIT", "Permission is hereby granted, free of charge, to any person obtaining a copy\nof this software and associated documentation files (the \"Software\"), to deal\nin the Software without restriction, including without limitation the rights", "The library is released under the MIT License, see LICENSE."],
+    "apache": ["Licensed under the Apache License, Version 2.0 (the \"License\"); you may not use this file except in compliance with the License.", "Unless required by applicable law or agreed to in writing, software\ndistributed under the License is distributed on an \"AS IS\" BASIS,\nWITHOUT WARRANTIES OR CONDITIONS OF ANY KIND"],
+    "bsd": ["Redistribution and use in source and binary forms, with or without\nmodification, are permitted provided that the following conditions are met:", "SPDX-License-Identifier: BSD-3-Clause"],
+    "isc": ["Permission to use, copy, modify, and/or distribute this software for any purpose with or without fee is hereby granted, provided that the above copyright notice appear in all copies."],
+    "public domain": ["This is free and unencumbered software released into the public domain.", "To the extent possible under law, the author has waived all copyright and related or neighboring rights to this work."],
+    "agpl": ["under the terms of the GNU Affero General Public License as published by the Free Software Foundation", "SPDX-License-Identifier: AGPL-3.0-only"],
+    "epl": ["This program and the accompanying materials are made available under the terms of the Eclipse Public License 2.0"],
+    "cc": ["This work is licensed under a Creative Commons Attribution-ShareAlike 4.0 International License.", "Licensed under CC BY-NC 4.0."],
+    "mpl": ["This Source Code Form is subject to the terms of the Mozilla Public License, v. 2.0."],
+    "proprietary": ["Copyright 2019 Example Corp. All rights reserved.", "Confidential and proprietary. Unauthorized copying is prohibited."],
+}
+ORDINARY = ["The permit office issued a licence to the bakery last week.", "Copyright reform was on the agenda of the council.", "He distributed leaflets under the terms of the agreement.", "The general public was invited to the opening of the library.", "You can modify the garden plan in any later version.", "Permission to use the hall was refused by the owner.", "The software was released under the old name.", "Anyone is free to use the path along the river.", "All rights and duties were reserved for the next meeting.", "La licencia del bar fue retirada por el ayuntamiento.", "Der Verein hat die Lizenz für die nächste Saison erhalten.", "Le permis et les droits de pêche sont réservés aux membres.", "The Apache pilots obtained a copy of the map.", "She studied at MIT and later got a driving license.", "The source of the creek is open to the public.", "The foundation published the list of conditions on Monday."]
+
+
+def test_licence_recall_and_precision(spark):
+    """Notices as they are found in files, in prose, and ordinary sentences that use their words."""
+    prose = "People crossed the bridge every day and talked about the weather."
+    texts = [t for own in NOTICES.values() for t in own]
+    want = [f for f, own in NOTICES.items() for _ in own]
+    df = docs_frame(spark, [f"{prose}\n\n{t}\n\n{prose}" for t in texts] + ORDINARY + [f"{prose}\n{t}\n{prose}" for t in ORDINARY])
+    got = {r["doc_id"]: r["families"] for r in licences.scan(df).collect()}
+    missed = [t for i, t in enumerate(texts) if want[i] not in got[i]]
+    assert len(missed) <= 1, missed
+    assert not [got[i] for i in range(len(texts), len(got)) if got[i]]
+
+
+def test_licence_gate_loses_nothing(spark):
+    """Every text that confirms a notice, by counting its bigrams, passes the gate."""
+    draw, seen = random.Random(3), re.compile(licences.gate())
+    for _, words in licences.notices():
+        pairs = set(licences._pairs(words))
+        for _ in range(30):
+            kept = [w for w in words if draw.random() > 0.25]
+            text = licences._normal(f"so {' '.join(kept)} then")
+            if len(pairs & set(licences._pairs(text))) >= licences.needed(len(pairs)):
+                assert seen.search(" ".join(text))
 
 
 # ---- 10 ---------------------------------------------------------------------------------------------
