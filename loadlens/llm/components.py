@@ -3,7 +3,7 @@
 Each round joins the edges with the least neighbour of every node, an aggregate that is combined
 before its shuffle, so a node with very many edges only makes one large join partition, which
 adaptive execution splits. Rounds are few (logarithmic) and each one is a table in the shared
-folder; neither edges nor labels ever reach the driver.
+folder, of no more files than its edges need; neither edges nor labels ever reach the driver.
 """
 
 from __future__ import annotations
@@ -13,6 +13,9 @@ from pyspark.sql import functions as F
 
 from .work import cut, drop
 
+#: edges of a file of a round, about
+FILE_EDGES = 200_000
+
 
 def _state(edges: DataFrame) -> tuple:
     return tuple(edges.agg(F.count("*"), F.sum(F.xxhash64("u", "v") % 1_000_000_007)).first())
@@ -32,7 +35,8 @@ def components(edges: DataFrame, a: str = "a", b: str = "b") -> DataFrame:
         large = both.join(low, "u").where("v > u").select(F.col("v").alias("u"), F.col("m").alias("v")).distinct()
         least = large.groupBy("u").agg(F.min("v").alias("m"))
         small = large.join(least, "u").where("v != m").select(F.col("v").alias("u"), F.col("m").alias("v"))
-        after = cut(small.unionByName(least.select("u", F.col("m").alias("v"))).distinct(), "edges")
+        files = max(1, -(-state[0] // FILE_EDGES))  # a round never has more edges than the one before
+        after = cut(small.unionByName(least.select("u", F.col("m").alias("v"))).distinct().coalesce(files), "edges")
         drop(now)
         now, before, state = after, state, _state(after)
     stars = now.select(F.col("u").alias("node"), F.col("v").alias("root"))
