@@ -267,8 +267,9 @@ def round_trip(pages: DataFrame, path: str | None = None, least_bytes: int = 0)
     # of a request only its identifiers are joined here, and of no record its address or date
     slim = read.withColumn("fields", F.when(F.col("record_type") == "metadata", F.col("fields"))).withColumns({"target_uri": F.lit(None).cast("string"), "date": F.lit(None).cast("string")})
     found = captures(cut(slim, "warc-records"))
-    each = cut(found.select("capture_id", page_id_of("metadata").alias("page_id"), "response.record_type", "response.refers_to", "response.payload_bytes", "response.payload_digest"), "captures")
-    first = each.where("record_type = 'response'").select(F.col("capture_id").alias("refers_to"), F.col("page_id").alias("_first"), F.col("payload_bytes").alias("_bytes"))
-    again = each.where("record_type = 'revisit'").drop("capture_id", "payload_bytes").join(first, "refers_to", "left")
-    own = each.where("record_type = 'response'").select("page_id", "payload_bytes", "payload_digest", "record_type", F.lit(None).cast("long").alias("refers_to"))
-    return own.unionByName(again.select("page_id", F.col("_bytes").alias("payload_bytes"), "payload_digest", "record_type", F.col("_first").alias("refers_to")))
+    each = found.select("capture_id", page_id_of("metadata").alias("page_id"), "response.record_type", "response.refers_to", "response.payload_bytes", "response.payload_digest")
+    first = each.where("record_type = 'response'").select(F.col("capture_id").alias("_origin"), F.col("page_id").alias("_first"), F.col("payload_bytes").alias("_bytes"))
+    # responses refer to nothing: a key of their own each, so that they do not meet in one task
+    asked = each.withColumn("_key", F.coalesce("refers_to", F.concat(F.lit("none "), "capture_id"))).drop("refers_to")
+    out = asked.join(first, F.col("_key") == F.col("_origin"), "left")
+    return out.select("page_id", F.coalesce("payload_bytes", "_bytes").alias("payload_bytes"), "payload_digest", "record_type", F.col("_first").alias("refers_to"))
