@@ -66,6 +66,8 @@ PLAIN = [
     "la licencia de conducir vence en junio", "el ayuntamiento concedió el permiso de obra", "los derechos de los trabajadores fueron discutidos", "el programa de radio es libre y se emite por la noche", "der führerschein wurde ihm entzogen", "die rechte der mieter wurden gestärkt", "das programm der partei ist frei zugänglich", "die lizenz für den verein wurde verlängert",
     "le permis de construire a été accordé", "les droits des passagers sont protégés", "le programme de la soirée est libre", "la licence de pêche coûte plus cher", "the committee approved the budget for the coming year", "rain fell over the northern hills all week", "the train to the coast leaves at noon", "students compiled a list of conditions for the strike",
 ]
+# Very common words; pairs of them say nothing of a licence.
+COMMON = set("a all an and any are as at be by can for from has have if in is it its may must no not of on one or out shall so such that the their then there these this to under up use was were which will with without you your".split())
 CUES = r"(?i)licen[sc]|lizenz|copyright|permission|redistribut|rights reserved|derechos reservados|rechte vorbehalten|droits réservés|public domain|spdx"
 NONE = "unknown"
 #: words of windows over line ends; a notice of up to half as many words is whole in one
@@ -114,7 +116,7 @@ def gate(overlap: float = 0.5) -> str:
     """Regex over words joined by blanks: found wherever a notice is confirmed, as so many of its bigrams are looked for that one must be there."""
     some = set()
     for _, words in notices():
-        pairs = sorted(set(_pairs(words)), key=lambda p: (-max(map(len, p.split())), p))
+        pairs = sorted(set(_pairs(words)), key=lambda p: (sum(w in COMMON for w in p.split()), -max(map(len, p.split())), p))  # rare ones first
         some |= set(pairs[: len(pairs) - needed(len(pairs), overlap) + 1])
     return f"(?:^| )(?:{_trie(some)})(?: |$)"
 
