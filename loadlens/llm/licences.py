@@ -112,13 +112,32 @@ def _trie(words: set[str]) -> str:
     return f"(?:{body})?" if "" in words else body
 
 
-def gate(overlap: float = 0.5) -> str:
-    """Regex over words joined by blanks: found wherever a notice is confirmed, as so many of its bigrams are looked for that one must be there."""
+def _looked_for(overlap: float) -> set[str]:
+    """So many bigrams of each notice that a text which confirms it has one of them: rare ones first."""
     some = set()
     for _, words in notices():
-        pairs = sorted(set(_pairs(words)), key=lambda p: (sum(w in COMMON for w in p.split()), -max(map(len, p.split())), p))  # rare ones first
+        pairs = sorted(set(_pairs(words)), key=lambda p: (sum(w in COMMON for w in p.split()), -max(map(len, p.split())), p))
         some |= set(pairs[: len(pairs) - needed(len(pairs), overlap) + 1])
-    return f"(?:^| )(?:{_trie(some)})(?: |$)"
+    return some
+
+
+def gate(overlap: float = 0.5) -> str:
+    """Regex over words joined by blanks, found wherever a notice is confirmed."""
+    return f"(?:^| )(?:{_trie(_looked_for(overlap))})(?: |$)"
+
+
+def words_of_gate(overlap: float = 0.5) -> str:
+    """Regex of a few words, one of which is in every text that passes the gate: quick to look for in raw texts in lower case."""
+    left, chosen = _looked_for(overlap), set()
+    while left:
+        seen: dict[str, int] = {}
+        for p in left:
+            for w in set(p.split()) - COMMON or set(p.split()):
+                seen[w] = seen.get(w, 0) + 1
+        best = max(seen, key=lambda w: (seen[w], len(w), w))
+        chosen.add(best)
+        left = {p for p in left if best not in p.split()}
+    return _trie({w for w in chosen if not any(o != w and o in w for o in chosen)})
 
 
 # ---- training ---------------------------------------------------------------------------------------
@@ -206,8 +225,8 @@ def paragraphs(docs: DataFrame, id_col: str = "doc_id", text: str = "text", leas
     spark = docs.sparkSession
     weights, classes, bias, temperature = train()
     found = F.lit(gate(overlap))
-    whole = F.concat_ws(" ", _words(F.col(text)))
-    some = docs.where(F.col(text).rlike(CUES) | F.rlike(whole, found)).select(F.col(id_col).alias("id"), F.xxhash64(F.coalesce(F.col(text), F.lit(""))).alias("text_hash"), F.col(text).alias("text"))
+    whole = F.rlike(F.lower(text), F.lit(words_of_gate(overlap))) & F.rlike(F.concat_ws(" ", _words(F.col(text))), found)
+    some = docs.where(F.col(text).rlike(CUES) | whole).select(F.col(id_col).alias("id"), F.xxhash64(F.coalesce(F.col(text), F.lit(""))).alias("text_hash"), F.col(text).alias("text"))
     each_line = F.transform(F.split("text", "\n"), lambda x, i: F.struct(i.alias("paragraph"), x.alias("part")))
     each_block = F.transform(F.split("text", r"\n[ \t\r]*\n"), lambda x, i: F.struct((-1 - i).alias("paragraph"), x.alias("part")))
     of_line = F.col("paragraph") >= 0
