@@ -746,14 +746,15 @@ def test_licence_recall_and_precision(spark):
 
 def test_licence_gate_loses_nothing(spark):
     """Every text that confirms a notice, by counting its bigrams, passes the gate."""
-    draw, seen = random.Random(3), re.compile(licences.gate())
+    draw, seen, raw = random.Random(3), re.compile(licences.gate()), re.compile(licences.words_of_gate())
     for _, words in licences.notices():
         pairs = set(licences._pairs(words))
         for _ in range(30):
             kept = [w for w in words if draw.random() > 0.25]
-            text = licences._normal(f"so {' '.join(kept)} then")
+            written = f"So, {draw.choice([' ', '  ', chr(10), ' // ', '. ', '.. '])}{draw.choice([' ', '  ', chr(10), ', ', '. ', '-']).join(kept)}. Then"
+            text = licences._normal(written)
             if len(pairs & set(licences._pairs(text))) >= licences.needed(len(pairs)):
-                assert seen.search(" ".join(text))
+                assert seen.search(" ".join(text)) and raw.search(written.lower())
 
 
 # ---- 10 ---------------------------------------------------------------------------------------------
