@@ -22,7 +22,11 @@ def duck():
 def test_query(spark, duck, name):
     got = plans.QUERIES[name](spark, SF).toPandas()
     if name not in plans.SQL:
-        assert len(got) >= 0 and len(got.columns)
+        # an approximate answer has rows, and a difference of two answers no more than one of them
+        few = got if name != "exact_except_binned" else plans.QUERIES["binned_sliding_median"](spark, SF).toPandas()
+        assert 0 < len(few) and len(got) <= len(few) and len(got.columns)
+        errors = [c for c in got.columns if c in ("rel_err", "mean_rel_err")]
+        assert all((got[c].dropna() >= 0).all() for c in errors)
         return
     want = duck.sql(plans.SQL[name]).df()
     cols = sorted(want.columns)
