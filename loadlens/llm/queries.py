@@ -75,9 +75,43 @@ def pipeline(spark: SparkSession, sf_dir: str) -> DataFrame:
     return corpus_pipeline.run(spark, sf_dir)
 
 
-QUERIES = {f.__name__: f for f in (op1_source_mixing, op2_near_vectors, op3_quality_rules, op4_warc_round_trip, op5_licence_scan, op6_substring_dedup, op7_simhash_near_dedup, op8_language_id, language_id_pages, op9_best_fit_packing, op10_toxicity, pipeline)}
+def quality_base_rules(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """The statistics and plain rules of op3 alone, which SQL can express."""
+    out = perplexity.judge(_table(spark, sf_dir, "documents"))
+    return out.select("doc_id", *perplexity.STATS, "base_failed")
+
+
+def source_mixing_by_quality(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """A mix with unequal inclusion odds inside a source: documents labelled good weigh four times, others and unlabelled ones once."""
+    labels = _table(spark, sf_dir, "labels").groupBy("doc_id").agg((1 + 3 * F.max("quality")).cast("double").alias("_w"))
+    docs = _table(spark, sf_dir, "documents").join(labels, "doc_id", "left").withColumn("odds", F.coalesce("_w", F.lit(1.0))).drop("_w")
+    return mixing.mix(docs, budget=0.5, weight="odds").select("doc_id", "odds", "size", "source_size", "target", "taken", "copies")
+
+
+QUERIES = {f.__name__: f for f in (op1_source_mixing, quality_base_rules, source_mixing_by_quality, op2_near_vectors, op3_quality_rules, op4_warc_round_trip, op5_licence_scan, op6_substring_dedup, op7_simhash_near_dedup, op8_language_id, language_id_pages, op9_best_fit_packing, op10_toxicity, pipeline)}
+
+_WORDS = r"regexp_extract_all(coalesce(text, ''), '[^\x20\x09-\x0D]+')"
 
 SQL = {
+    "op4_warc_round_trip": """
+        WITH p AS (SELECT page_id, coalesce(html, '') AS body FROM pages), d AS (SELECT page_id, octet_length(encode(body))::BIGINT AS payload_bytes, sha1(body) AS digest FROM p),
+        b AS (SELECT *, list_transform(range(8), lambda g: ('0x' || substr(digest, 5 * g + 1, 5))::BIGINT) AS parts, min(page_id) OVER (PARTITION BY digest) AS first FROM d)
+        SELECT page_id, payload_bytes, array_to_string(list_transform(range(32), lambda i: substr('ABCDEFGHIJKLMNOPQRSTUVWXYZ234567', ((parts[i // 4 + 1] >> (15 - 5 * (i % 4))) & 31)::BIGINT + 1, 1)), '') AS payload_digest,
+               CASE WHEN page_id = first THEN 'response' ELSE 'revisit' END AS record_type, CASE WHEN page_id <> first THEN first END AS refers_to FROM b""",
+    "op6_substring_dedup": f"""
+        WITH d AS (SELECT doc_id, {_WORDS} AS w FROM documents), a AS (SELECT doc_id, unnest(range(1, len(w) - 33)) AS pos, w FROM d WHERE len(w) >= 35),
+        h AS (SELECT doc_id, pos, md5(array_to_string(w[pos : pos + 34], ' ')) AS h FROM a), r AS (SELECT doc_id, pos FROM h WHERE h IN (SELECT h FROM h GROUP BY h HAVING count(*) > 1)),
+        g AS (SELECT DISTINCT doc_id, pos + k AS pos FROM r, range(35) v(k)), n AS (SELECT doc_id, count(*) AS n_removed FROM g GROUP BY doc_id),
+        u AS (SELECT doc_id, unnest(range(1, len(w) + 1)) AS pos, unnest(w) AS word FROM d), k AS (SELECT u.doc_id, string_agg(word, ' ' ORDER BY u.pos) AS kept FROM u LEFT JOIN g ON g.doc_id = u.doc_id AND g.pos = u.pos WHERE g.pos IS NULL GROUP BY u.doc_id)
+        SELECT d.doc_id, len(w)::BIGINT AS n_words, coalesce(n_removed, 0)::BIGINT AS n_removed, sha256(coalesce(kept, '')) AS kept_sha256 FROM d LEFT JOIN n ON n.doc_id = d.doc_id LEFT JOIN k ON k.doc_id = d.doc_id""",
+    "quality_base_rules": rf"""
+        WITH d AS (SELECT doc_id, coalesce(text, '') AS t, {_WORDS} AS w FROM documents), a AS (SELECT doc_id, unnest(range(1, len(w) - 6)) AS pos, w FROM d WHERE len(w) >= 8),
+        h AS (SELECT doc_id, pos, array_to_string(w[pos : pos + 7], ' ') AS h FROM a), c AS (SELECT doc_id, h FROM h GROUP BY ALL HAVING count(*) > 1),
+        g AS (SELECT DISTINCT h.doc_id, pos + k AS pos FROM h JOIN c ON c.doc_id = h.doc_id AND c.h = h.h, range(8) v(k)), n AS (SELECT doc_id, count(*) AS n FROM g GROUP BY doc_id),
+        l AS (SELECT doc_id, unnest(string_split(t, chr(10))) AS line FROM d), m AS (SELECT doc_id, line, count(*) - 1 AS n FROM l WHERE regexp_matches(line, '[^\x20\x09-\x0D]') GROUP BY ALL), s AS (SELECT doc_id, sum(n)::BIGINT AS n FROM m GROUP BY doc_id),
+        o AS (SELECT d.doc_id, len(w)::BIGINT AS n_words, length(array_to_string(w, ''))::BIGINT AS word_chars, length(regexp_replace(t, '[^#*$%&|<>]', '', 'g'))::BIGINT AS n_symbols, coalesce(s.n, 0)::BIGINT AS n_dup_lines, coalesce(n.n, 0)::BIGINT AS n_repeat_words
+              FROM d LEFT JOIN n ON n.doc_id = d.doc_id LEFT JOIN s ON s.doc_id = d.doc_id)
+        SELECT *, n_words < 20 OR 100 * n_repeat_words > 30 * n_words AS base_failed FROM o""",
     "op1_source_mixing": r"""
         WITH d AS (SELECT doc_id, source, len(regexp_extract_all(coalesce(text, ''), '[^\x20\x09-\x0D]+'))::BIGINT AS size,
                           (('0x' || substr(md5(concat_ws('|', 'mix', doc_id::VARCHAR, text)), 1, 13))::BIGINT::DOUBLE + 0.5) / 4503599627370496.0 AS u FROM documents),

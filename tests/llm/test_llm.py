@@ -372,13 +372,23 @@ def test_mixing_by_weight(spark):
         assert abs(sum(r["taken"] for r in own) - own[0]["target"]) <= 30
 
 
-def test_mixing_sql(spark):
+@pytest.mark.parametrize("name", sorted(queries.SQL))
+def test_queries_equal_sql(spark, name):
     import duckdb
 
     con = duckdb.connect()
-    con.sql(f"create view documents as select * from '{SF}/documents.parquet'")
-    want = collections.Counter(con.sql(queries.SQL["op1_source_mixing"]).fetchall())
-    assert collections.Counter(tuple(r) for r in queries.op1_source_mixing(spark, SF).collect()) == want
+    for t in ("documents", "pages"):
+        con.sql(f"create view {t} as select * from '{SF}/{t}.parquet'")
+    want = con.sql(queries.SQL[name])
+    got = queries.QUERIES[name](spark, SF)
+    assert sorted(want.columns) == sorted(got.columns)
+    assert collections.Counter(tuple(r) for r in got.select(*want.columns).collect()) == collections.Counter(want.fetchall())
+
+
+def test_mixing_by_quality_takes_good_documents_more_often(spark):
+    rows = queries.source_mixing_by_quality(spark, "/root/testdata/sf0.01").collect()
+    good, rest = ([r["copies"] for r in rows if (r["odds"] > 1) == x] for x in (True, False))
+    assert np.mean(good) > 2 * np.mean(rest) and max(r["taken"] - 2 * r["size"] for r in rows) <= 0
 
 
 # ---- 8 ----------------------------------------------------------------------------------------------
@@ -806,13 +816,40 @@ def test_pipeline(spark):
     out = corpus_pipeline.run(spark, SF)
     ids = {r["doc_id"] for r in docs.collect()}
     assert out.count() and {r["doc_id"] for r in out.collect()} <= ids
-    for _, stage in corpus_pipeline.STAGES[:4]:
+    # of the odd rows: those without letters go; one of equal texts stays; nothing repeats but a row that is one word
+    kept = {"language_id": ["2", "2", "3", "5", "None"], "simhash_near_dedup": ["0", "2", "3", "5", "None"], "substring_dedup": ["0", "1", "2", "2", "4", "5", "None", "None"]}
+    for name, stage in corpus_pipeline.STAGES[:4]:
         got = stage(spark, docs, SF)
-        assert got.columns == docs.columns and stage(spark, odd_rows(spark), SF).count() >= 0
+        assert got.columns == docs.columns
+        odd = sorted(str(r["doc_id"]) for r in stage(spark, odd_rows(spark), SF).collect())
+        if name in kept:
+            assert odd == kept[name], name
         assert stage(spark, docs.limit(0), SF).count() == 0
+        extra = docs.withColumns({c: F.lit("mine") for c in ("letters", "size", "weight", "fp", "_key", "node", "z", "language")})
+        assert sorted(map(str, stage(spark, extra, SF).select("doc_id").collect())) == sorted(map(str, got.select("doc_id").collect()))
     assert len(corpus_pipeline.STAGES) == 5
 
 
+def test_pipeline_packs_what_the_stages_keep(spark):
+    """The last stage's pieces are those of the documents that the mix takes, as often as it takes them."""
+    import corpus_pipeline
+    from loadlens import _tokenizer_assets
+    from tokenizers import Tokenizer
+
+    docs = spark.read.parquet(f"{SF}/documents.parquet")
+    for _, stage in corpus_pipeline.STAGES[:4]:
+        docs = spark.createDataFrame(stage(spark, docs, SF).collect(), DOCS)
+    rows = docs.collect()
+    tokenizer = Tokenizer.from_file(_tokenizer_assets.path("byte_bpe_50k.json"))
+    want = collections.Counter()
+    for r in rows:
+        want[r["doc_id"]] += len(tokenizer.encode(r["text"] or "", add_special_tokens=False).ids) + 1
+    got = collections.Counter()
+    for r in corpus_pipeline.run(spark, SF).collect():
+        got[r["doc_id"]] += r["length"]
+    assert got == want
+
+
 @pytest.mark.parametrize("name", ["op1_source_mixing", "op5_licence_scan"])
 def test_native_plans(spark, name):
     plan = queries.QUERIES[name](spark, SF)._jdf.queryExecution().toString()
