@@ -5,10 +5,19 @@ Vectors are scaled to length 1, where cosine c is distance sqrt(2 - 2c). A table
 of different vectors, so that a bucket holds few strangers, and the number of tables follows from k so
 that a pair at the threshold meets with probability ``recall`` or more (nearer pairs more surely).
 
-Equal vectors are one class from the start. Buckets of one class are dropped before any vector moves;
-large ones are split into blocks, and pairs of blocks are separate tasks' work. Inside a bucket cosines
-are one matrix product; a pair counts only in the first table where it meets, so no list of pairs is
-made, shuffled or made distinct: a class gets its number of partners and its component in the bucket.
+Equal vectors are one class from the start. To its buckets a class sends its name and 64 signs of
+projections of their own, 24 bytes and no vector. In a bucket only classes go on that have a partner
+whose signs differ no more than those of a pair at the threshold, which ``MISSED`` of such pairs exceed at
+one meeting (a pair that meets in several tables has the same signs in each). The vectors of those
+that go on are joined, dealt to their buckets, and cosines are one matrix product in double precision.
+A pair counts only in the first table where it meets: the tables are computed anew for pairs found,
+from projections whose sums are exact in any order, so no list of pairs or of signatures is made,
+shuffled or made distinct. A class gets its number of partners and its component in the bucket.
+
+A bucket with more than ``BLOCK`` classes is split into blocks, and pairs of blocks are separate tasks' work.
+Which buckets are that large is told from one class in ``SEEN``, which decides only how work is
+dealt: all classes of all buckets are compared. N different vectors in one bucket are sent N / BLOCK times
+each, as their partners are counted exactly.
 
 Null vectors and those that are empty, zero or hold null or non-finite components link with nothing:
 n_links 0, their own component, kept. Vectors of different lengths are never compared. Repeated ids are
@@ -18,7 +27,7 @@ separate rows. Extra columns are ignored; an empty table gives an empty result.
 from __future__ import annotations
 
 import math
-from collections.abc import Iterator
+from collections.abc import Callable, Iterator
 
 import numpy as np
 import pyarrow as pa
@@ -28,10 +37,19 @@ from pyspark.sql import types as T
 
 from .components import components
 from .words import mix, signed
-from .work import cut
+from .work import cut, drop
 
 #: classes of a bucket compared at once
-BLOCK = 256
+BLOCK = 4096
+
+#: rows of a product of blocks at a time
+STRIP = 256
+
+#: one class in so many shows which buckets are large
+SEEN = 64
+
+#: share of pairs at the threshold whose signs differ too much
+MISSED = 1e-4
 
 
 def collision(width: float, distance: float) -> float:
@@ -48,112 +66,204 @@ def plan(n: int, threshold: float, width: float, recall: float, strangers: float
     return k, max(1, math.ceil(math.log(1 - recall) / math.log1p(-(near**k))))
 
 
-def _buckets(v: np.ndarray, k: int, tables: int, width: float, seed: int) -> np.ndarray:
-    rng = np.random.default_rng([seed, v.shape[1]])
-    a, b = rng.standard_normal((v.shape[1], k * tables)), rng.uniform(0, width, k * tables)
-    cell = np.floor((v @ a + b) / width).astype(np.int64).astype(np.uint64).reshape(len(v), tables, k)
-    h = np.full((len(v), tables), np.uint64(v.shape[1]), np.uint64)
-    for i in range(k):
-        h = mix(h * np.uint64(0x9E3779B97F4A7C15) + cell[:, :, i])
+def most_differing(threshold: float, missed: float = MISSED, bits: int = 64) -> int:
+    """Signs of a pair at this cosine that differ at most, but for a share of pairs."""
+    p = math.acos(threshold) / math.pi
+    left, h = 1.0, -1
+    while left > missed:
+        h += 1
+        left -= math.comb(bits, h) * p**h * (1 - p) ** (bits - h)
     return h
 
 
 def _unit(v: np.ndarray) -> np.ndarray:
+    """Rows scaled to length 1; a row's result depends on no other row."""
     v = v.astype(np.float64)
     v = v / np.abs(v).max(axis=1, keepdims=True)
-    return v / np.linalg.norm(v, axis=1, keepdims=True)
+    return v / np.sqrt(np.cumsum(v * v, axis=1)[:, -1:])
+
+
+class Tables:
+    """Bucket names and signs of unit vectors of one length.
+
+    Vectors and projections are rounded to so few binary places that products and sums of them are exact
+    doubles: a vector has the same buckets in whatever batch it stands.
+    """
 
+    def __init__(self, length: int, k: int, tables: int, width: float, seed: int):
+        rng = np.random.default_rng([seed, length])
+        places = (52 - 4 - math.ceil(math.log2(length + 1))) // 2
+        self.scale, self.k, self.tables, self.width = 2.0**places, k, tables, width
+        self.a = self._rounded(np.clip(rng.standard_normal((length, k * tables)), -8, 8))
+        self.b = rng.uniform(0, width, k * tables)
+        self.signs = self._rounded(rng.standard_normal((length, 64)))
+        self.start = mix(np.arange(tables, dtype=np.uint64) * np.uint64(0xD1B54A32D192ED03) + np.uint64(length))
 
-def signatures(classes: DataFrame, k: int, tables: int, width: float, seed: int) -> DataFrame:
-    """class, size, vec and sig (bucket in each table)."""
-    schema = classes.select("class", "size", "vec").schema.add("sig", T.ArrayType(T.LongType()))
+    def _rounded(self, x: np.ndarray) -> np.ndarray:
+        return np.rint(x * self.scale) / self.scale
+
+    def buckets(self, unit: np.ndarray) -> np.ndarray:
+        cell = np.floor((self._rounded(unit) @ self.a + self.b) / self.width).astype(np.int64).astype(np.uint64).reshape(len(unit), self.tables, self.k)
+        h = np.repeat(self.start[None], len(unit), axis=0)
+        for i in range(self.k):
+            h = mix(h * np.uint64(0x9E3779B97F4A7C15) + cell[:, :, i])
+        return h
+
+    def code(self, unit: np.ndarray) -> np.ndarray:
+        return np.packbits(unit @ self.signs >= 0, axis=1).view(np.uint64)[:, 0]
+
+
+def _by_length(column: pa.ListArray) -> Iterator[tuple[np.ndarray, np.ndarray]]:
+    """(rows, their unit vectors) for each length of vectors."""
+    size = column.value_lengths().to_numpy(zero_copy_only=False)
+    for d in np.unique(size):
+        rows = np.flatnonzero(size == d)
+        yield rows, _unit(column.take(pa.array(rows)).flatten().to_numpy(zero_copy_only=False).reshape(len(rows), d))
+
+
+def bucket_rows(classes: DataFrame, plan_: tuple, codes: bool = True) -> DataFrame:
+    """(bucket, class, code) for every class and table."""
+    held: dict[int, Tables] = {}
+    names = ["bucket", "class", "code"] if codes else ["bucket"]
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
-            column = batch.column(2)
-            size = column.value_lengths().to_numpy(zero_copy_only=False)
-            sig = np.zeros((batch.num_rows, tables), np.uint64)
-            for d in np.unique(size):
-                rows = np.flatnonzero(size == d)
-                flat = column.take(pa.array(rows)).flatten().to_numpy(zero_copy_only=False).reshape(len(rows), d)
-                sig[rows] = _buckets(_unit(flat), k, tables, width, seed)
-            lists = pa.ListArray.from_arrays(pa.array(np.arange(batch.num_rows + 1, dtype=np.int32) * tables), pa.array(signed(sig.reshape(-1))))
-            yield pa.RecordBatch.from_arrays([batch.column(0), batch.column(1), column, lists], names=schema.names)
+            name = batch.column(0).to_numpy()
+            for rows, unit in _by_length(batch.column(1)):
+                d = unit.shape[1]
+                if d not in held:
+                    held[d] = Tables(d, *plan_)
+                t = held[d]
+                columns = [signed(t.buckets(unit).reshape(-1))]
+                if codes:
+                    columns += [np.repeat(name[rows], t.tables), np.repeat(signed(t.code(unit)), t.tables)]
+                yield pa.RecordBatch.from_arrays([pa.array(c) for c in columns], names=names)
+
+    return classes.select("class", "vec").mapInArrow(run, ", ".join(f"{n} long" for n in names))
 
-    return classes.select("class", "size", "vec").mapInArrow(run, schema)
 
+def _groups(batches: Iterator[pa.RecordBatch], keys: list[str], work: Callable) -> Iterator[pa.RecordBatch]:
+    """work on tables of whole groups, from batches sorted by keys; a large group is put together once."""
+    held: list[pa.Table] = []
+    for batch in batches:
+        if not batch.num_rows:
+            continue
+        table = pa.Table.from_batches([batch])
+        key = np.stack([table[c].to_numpy() for c in keys], axis=1)
+        differ = np.flatnonzero((key != key[-1]).any(axis=1))
+        whole = int(differ[-1]) + 1 if len(differ) else 0
+        if not whole and held and any(held[-1][c][-1].as_py() != table[c][0].as_py() for c in keys):
+            yield work(pa.concat_tables(held).combine_chunks())
+            held = []
+        if whole:
+            yield work(pa.concat_tables([*held, table.slice(0, whole)]).combine_chunks())
+            held = []
+        held.append(table.slice(whole))
+    if held:
+        yield work(pa.concat_tables(held).combine_chunks())
 
-def _linked(classes: np.ndarray, size: np.ndarray, vec: np.ndarray, sig: np.ndarray, t: int, side: np.ndarray, i: int, j: int, threshold: float) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
+
+KEYS = ["bucket", "i", "j"]
+
+
+def _cuts(table: pa.Table) -> np.ndarray:
+    key = np.stack([table[c].to_numpy() for c in KEYS], axis=1)
+    return np.concatenate([[0], np.flatnonzero((key[1:] != key[:-1]).any(axis=1)) + 1, [len(key)]])
+
+
+def _meeting(code: np.ndarray, cuts: np.ndarray, side: np.ndarray, i: np.ndarray, j: np.ndarray, most: int) -> np.ndarray:
+    """Whether a row has another one in its group, or in the group's other block, whose signs differ by at most so many."""
+    size = np.diff(cuts)
+    keep, stop = np.zeros(len(code), bool), np.repeat(cuts[1:], size)
+    plain = (size <= 64) & (i[cuts[:-1]] == j[cuts[:-1]])
+    at, step = np.flatnonzero(np.repeat(plain, size)), 1
+    while len(at := at[at + step < stop[at]]):
+        near = at[np.bitwise_count(code[at] ^ code[at + step]) <= most]
+        keep[near] = keep[near + step] = True
+        step += 1
+    for g in np.flatnonzero(~plain):
+        rows = np.arange(cuts[g], cuts[g + 1])
+        same = i[rows[0]] == j[rows[0]]
+        a, b = (rows, rows) if same else (rows[side[rows] == i[rows[0]]], rows[side[rows] == j[rows[0]]])
+        for c in range(0, len(a), STRIP):
+            part = a[c : c + STRIP]
+            near = np.bitwise_count(code[part][:, None] ^ code[b][None]) <= most
+            keep[part] |= near.sum(axis=1) > int(same)
+            if not same:
+                keep[b] |= near.any(axis=0)
+    return keep
+
+
+def near_signs(dealt: DataFrame, most: int) -> DataFrame:
+    """Rows (bucket, i, j, side, class) with a partner by signs, from rows with code dealt and sorted by bucket and blocks."""
+
+    def work(table: pa.Table) -> pa.RecordBatch:
+        i, j, side, code = (table[c].to_numpy() for c in ("i", "j", "side", "code"))
+        keep = _meeting(code.view(np.uint64), _cuts(table), side, i, j, most)
+        names = [*KEYS, "side", "class"]
+        return pa.RecordBatch.from_arrays([pa.array(table[c].to_numpy()[keep]) for c in names], names=names)
+
+    return dealt.mapInArrow(lambda batches: _groups(batches, KEYS, work), "bucket long, i int, j int, side int, class long")
+
+
+def _linked(classes: np.ndarray, size: np.ndarray, vec: np.ndarray, tables: Tables, bucket: int, side: np.ndarray, i: int, j: int, threshold: float) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
     """Of one bucket, or pair of its blocks: classes with partners, their partners' sizes and component."""
-    if i == j:
-        a = b = np.arange(len(classes))
-    else:
-        a, b = np.flatnonzero(side == i), np.flatnonzero(side == j)
-    x, y = np.nonzero(vec[a] @ vec[b].T >= threshold)
-    x, y = a[x], b[y]
-    if i == j:
-        x, y = x[x < y], y[x < y]
-    if t and len(x):
-        fresh = np.concatenate([~(sig[x[c : c + 65536], :t] == sig[y[c : c + 65536], :t]).any(axis=1) for c in range(0, len(x), 65536)])
-        x, y = x[fresh], y[fresh]
-    links = np.bincount(x, weights=size[y], minlength=len(classes)) + np.bincount(y, weights=size[x], minlength=len(classes))
-    label = np.arange(len(classes))
-    while True:
-        low = np.minimum(label[x], label[y])
-        new = label.copy()
-        np.minimum.at(new, x, low)
-        np.minimum.at(new, y, low)
-        new = new[new]
-        if (new == label).all():
-            break
-        label = new
+    n = len(classes)
+    links, label = np.zeros(n), np.arange(n)
+    a, b = (np.arange(n),) * 2 if i == j else (np.flatnonzero(side == i), np.flatnonzero(side == j))
+    known = np.zeros(n, bool)
+    names = np.zeros((n, tables.tables), np.uint64)
+    for c in range(0, len(a), STRIP):
+        x, y = np.nonzero(vec[a[c : c + STRIP]] @ vec[b].T >= threshold)
+        x, y = a[c : c + STRIP][x], b[y]
+        if i == j:
+            x, y = x[x < y], y[x < y]
+        if not len(x):
+            continue
+        new = np.zeros(n, bool)
+        new[x] = new[y] = True
+        new = np.flatnonzero(new & ~known)
+        for f in range(0, len(new), 1000):
+            names[new[f : f + 1000]] = tables.buckets(vec[new[f : f + 1000]])
+        known[new] = True
+        first = np.concatenate([(names[x[f : f + 16384]] == names[y[f : f + 16384]]).argmax(axis=1) for f in range(0, len(x), 16384)])
+        here = names[x, first].view(np.int64) == bucket
+        x, y = x[here], y[here]
+        links += np.bincount(x, weights=size[y], minlength=n) + np.bincount(y, weights=size[x], minlength=n)
+        while True:
+            low = np.minimum(label[x], label[y])
+            lower = label.copy()
+            np.minimum.at(lower, label[x], low)
+            np.minimum.at(lower, label[y], low)
+            lower = lower[lower]
+            if (lower == label).all():
+                break
+            label = lower
     some = np.flatnonzero(links > 0)
     return classes[some], links[some].astype(np.int64), classes[label[some]]
 
 
-def partners(located: DataFrame, threshold: float) -> DataFrame:
-    """(class, links, other) from rows (t, bucket, i, j, side, class, size, vec, sig) dealt and sorted by their bucket and blocks."""
-    keys = ["t", "bucket", "i", "j"]
+def partners(located: DataFrame, plan_: tuple, threshold: float) -> DataFrame:
+    """(class, links, other) from rows (bucket, i, j, side, class, size, vec) dealt and sorted by bucket and blocks."""
+    held: dict[int, Tables] = {}
 
-    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        held: pa.Table | None = None
-
-        def work(table: pa.Table) -> pa.RecordBatch:
-            table = table.combine_chunks()
-            key = np.stack([table[c].to_numpy() for c in keys], axis=1)
-            classes, size, side = (table[c].to_numpy() for c in ("class", "size", "side"))
-            vec, sig = (table[c].combine_chunks() for c in ("vec", "sig"))
-            vec, sig = (x.chunk(0) if isinstance(x, pa.ChunkedArray) else x for x in (vec, sig))
-            length = vec.value_lengths().to_numpy(zero_copy_only=False)
-            begin = np.concatenate([[0], np.cumsum(length)])
-            values = vec.flatten().to_numpy(zero_copy_only=False)
-            sigs = sig.flatten().to_numpy(zero_copy_only=False).reshape(len(classes), -1)
-            cuts = np.concatenate([[0], np.flatnonzero((key[1:] != key[:-1]).any(axis=1)) + 1, [len(key)]])
-            out = []
-            for lo, hi in zip(cuts, cuts[1:], strict=False):
-                for d in np.unique(length[lo:hi]):
-                    at = lo + np.flatnonzero(length[lo:hi] == d)
-                    if len(at) > 1:
-                        own = values[begin[at][:, None] + np.arange(d)]
-                        out.append(_linked(classes[at], size[at], _unit(own), sigs[at], int(key[lo, 0]), side[at], int(key[lo, 2]), int(key[lo, 3]), threshold))
-            cols = [np.concatenate([o[c] for o in out]) if out else np.zeros(0, np.int64) for c in range(3)]
-            return pa.RecordBatch.from_arrays([pa.array(c) for c in cols], names=["class", "links", "other"])
+    def work(table: pa.Table) -> pa.RecordBatch:
+        i, j, side, classes, size, bucket = (table[c].to_numpy() for c in ("i", "j", "side", "class", "size", "bucket"))
+        vec = table["vec"].combine_chunks()
+        vec = vec.chunk(0) if isinstance(vec, pa.ChunkedArray) else vec
+        out = []
+        cuts = _cuts(table)
+        for lo, hi in zip(cuts, cuts[1:], strict=False):
+            for rows, unit in _by_length(vec.slice(lo, hi - lo)):
+                if len(rows) > 1:
+                    d = unit.shape[1]
+                    if d not in held:
+                        held[d] = Tables(d, *plan_)
+                    out.append(_linked(classes[lo + rows], size[lo + rows], unit, held[d], bucket[lo], side[lo + rows], i[lo], j[lo], threshold))
+        cols = [np.concatenate([o[c] for o in out]) if out else np.zeros(0, np.int64) for c in range(3)]
+        return pa.RecordBatch.from_arrays([pa.array(c) for c in cols], names=["class", "links", "other"])
 
-        for batch in batches:
-            if not batch.num_rows:
-                continue
-            table = pa.Table.from_batches([batch])
-            table = pa.concat_tables([held, table]) if held is not None else table
-            key = np.stack([table[c].to_numpy() for c in keys], axis=1)
-            differ = np.flatnonzero((key != key[-1]).any(axis=1))
-            whole = int(differ[-1]) + 1 if len(differ) else 0
-            if whole:
-                yield work(table.slice(0, whole))
-            held = table.slice(whole)
-        if held is not None and held.num_rows:
-            yield work(held)
-
-    return located.mapInArrow(run, "class long, links long, other long")
+    return located.mapInArrow(lambda batches: _groups(batches, KEYS, work), "class long, links long, other long")
 
 
 def near_vectors(rows: DataFrame, id_col: str = "vec_id", vector: str = "embedding", threshold: float = 0.9, width: float = 2.0, recall: float = 0.97, seed: int = 7) -> DataFrame:
@@ -166,16 +276,20 @@ def near_vectors(rows: DataFrame, id_col: str = "vec_id", vector: str = "embeddi
     usable = marked.where(F.col("vec").isNotNull())
     classes = cut(usable.groupBy("class", "vec").agg(F.count("*").alias("size"), F.min("id").alias("least")), "vectors")
     n = classes.count()
-    k, tables = plan(n, threshold, width, recall)
-    signed_classes = cut(signatures(classes, k, tables, width, seed), "signatures")
-    keyed = signed_classes.select("class", F.posexplode("sig").alias("t", "bucket"))
-    shared = keyed.groupBy("t", "bucket").agg(F.count("*").alias("n")).where("n > 1")
-    met = keyed.join(shared, ["t", "bucket"]).withColumn("blocks", F.ceil(F.col("n") / BLOCK).cast("int"))
-    met = met.withColumn("side", F.pmod(F.xxhash64("class"), F.col("blocks")).cast("int"))
-    dealt = met.withColumn("with", F.explode(F.sequence(F.lit(0), F.col("blocks") - 1))).withColumns({"i": F.least("side", "with"), "j": F.greatest("side", "with")})
-    located = dealt.select("t", "bucket", "i", "j", "side", "class").join(signed_classes, "class").select("t", "bucket", "i", "j", "side", "class", "size", "vec", "sig")
-    located = located.repartition("t", "bucket", "i", "j").sortWithinPartitions("t", "bucket", "i", "j")
-    found = cut(partners(located, threshold), "partners")
+    most = most_differing(threshold)
+    plan_ = (*plan(n, threshold, width, recall), width, seed)
+    seen = bucket_rows(classes.where(F.pmod("class", F.lit(SEEN)) == 0), plan_, codes=False)
+    large = seen.groupBy("bucket").agg(F.count("*").alias("n")).where(F.col("n") > max(1, BLOCK // SEEN))
+    large = cut(large.select("bucket", F.ceil(F.col("n") * SEEN / BLOCK).cast("int").alias("blocks")), "large")
+    keyed = bucket_rows(classes, plan_).join(large, "bucket", "left").withColumn("blocks", F.coalesce("blocks", F.lit(1)))
+    keyed = keyed.withColumn("side", F.pmod(F.xxhash64("class"), F.col("blocks")).cast("int"))
+    dealt = keyed.withColumn("with", F.explode(F.sequence(F.lit(0), F.col("blocks") - 1))).withColumns({"i": F.least("side", "with"), "j": F.greatest("side", "with")})
+    deal = lambda x: x.repartition(*KEYS).sortWithinPartitions(*KEYS)
+    going = cut(near_signs(deal(dealt.select(*KEYS, "side", "class", "code")), most), "going")
+    located = going.join(classes.select("class", "size", "vec"), "class").select(*KEYS, "side", "class", "size", "vec")
+    found = cut(partners(deal(located), plan_, threshold), "partners")
+    drop(going)
+    drop(large)
     links = found.groupBy("class").agg(F.sum("links").alias("links"))
     roots = components(found.select(F.col("class").alias("a"), F.col("other").alias("b")))
     named = classes.select("class", "size", "least").join(links, "class", "left").join(roots.withColumnRenamed("node", "class"), "class", "left")
