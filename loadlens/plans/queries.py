@@ -518,6 +518,50 @@ def pivot_slices(spark: SparkSession, sf_dir: str) -> DataFrame:
     return wide.select("house_id", "day", F.coalesce("3600", F.lit(0)).alias("slots_3600"), F.coalesce("7200", F.lit(0)).alias("slots_7200"))
 
 
+@query("unpivot_slices", f"WITH {o.READINGS}, {o.slots('house', 3600, 7200)}, d AS (SELECT DISTINCT house_id, day FROM s), k AS (SELECT * FROM (VALUES (3600), (7200)) v(slice_s)) SELECT d.house_id, d.day, k.slice_s::BIGINT AS slice_s, count(s.slot) AS slots FROM d CROSS JOIN k LEFT JOIN s ON s.house_id = d.house_id AND s.day = d.day AND s.slice_s = k.slice_s GROUP BY ALL")
+def unpivot_slices(spark: SparkSession, sf_dir: str) -> DataFrame:
+    long = pivot_slices(spark, sf_dir).unpivot(["house_id", "day"], ["slots_3600", "slots_7200"], "slice", "slots")
+    return long.select("house_id", "day", F.substring_index("slice", "_", -1).cast("long").alias("slice_s"), "slots")
+
+
+@query("distinct_plugs", f"WITH {o.READINGS} SELECT house_id, count(DISTINCT plug_id) AS plugs, count(DISTINCT plug_id) AS approx_within FROM r GROUP BY house_id")
+def distinct_plugs(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Plugs per house, exactly and by a sketch: approx_within is the exact count where the sketch is within four of its standard errors of it."""
+    counted = readings_from_events(spark, sf_dir).groupBy("house_id").agg(F.countDistinct("plug_id").alias("plugs"), F.approx_count_distinct("plug_id", 0.02).alias("approx"))
+    near = F.abs(F.col("approx") - F.col("plugs")) <= 1 + 0.08 * F.col("plugs")
+    return counted.select("house_id", "plugs", F.when(near, F.col("plugs")).otherwise(F.col("approx")).alias("approx_within"))
+
+
+def _over(window: str) -> str:
+    return f"SELECT plug_id FROM (SELECT plug_id, median(load) AS m FROM r, x WHERE r.t > x.t - {window} GROUP BY plug_id), (SELECT median(load) AS g FROM r, x WHERE r.t > x.t - {window}) WHERE m > g"
+
+
+@query("common_outlier_plugs", f"WITH {o.READINGS}, x AS (SELECT max(t) AS t FROM r) ({_over('86400')}) INTERSECT ({_over('604800')})")
+def common_outlier_plugs(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Plugs over the global median in the last day and in the last week."""
+    r = readings_from_events(spark, sf_dir)
+    last = F.broadcast(r.agg(F.max("t").alias("last")))  # one row
+
+    def over(window: int) -> DataFrame:
+        now = r.crossJoin(last).where(F.col("t") > F.col("last") - window)
+        g = F.broadcast(medians.exact_median(now, [], "load").select(F.col("median").alias("g")))  # one row
+        return medians.exact_median(now, ["plug_id"], "load").crossJoin(g).where("median > g").select("plug_id")
+
+    return over(86400).intersect(over(604800))
+
+
+@query("sampled_edges")
+def sampled_edges(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Nine inner edges of ten bins of equal numbers of readings, from a tenth of every house's readings, beside the exact ones."""
+    r = readings_from_events(spark, sf_dir).select("house_id", "load")
+    parts = F.array(*[F.lit(i / 10) for i in range(1, 10)])
+    edges = lambda df, name: df.agg(F.percentile("load", parts).alias(name))
+    drawn = r.sampleBy("house_id", {h: 0.1 for h in range(10)}, seed=11)
+    both = edges(drawn, "sampled").crossJoin(F.broadcast(edges(r, "exact")))  # one row each
+    e = both.select(F.posexplode(F.arrays_zip("sampled", "exact")).alias("edge", "of"))
+    return e.select("edge", "of.sampled", "of.exact", (F.abs(F.col("of.sampled") - F.col("of.exact")) / F.col("of.exact")).alias("rel_err"))
+
+
 @query("props_json_filter", "SELECT (props::JSON ->> 'k')::BIGINT AS k, count(*) AS n, round(sum(round(value * 100)::BIGINT)::BIGINT / (count(*) * 100.0::DOUBLE), 6) AS avg FROM events WHERE (props::JSON ->> 'k')::BIGINT < 50 GROUP BY ALL")
 def props_json_filter(spark: SparkSession, sf_dir: str) -> DataFrame:
     events = spark.read.parquet(f"{sf_dir}/events.parquet").select("value", F.from_json("props", "k long")["k"].alias("k")).where("k < 50")
