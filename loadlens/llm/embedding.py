@@ -33,7 +33,6 @@ import numpy as np
 import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
-from pyspark.sql import types as T
 
 from .components import components
 from .words import mix, signed
@@ -166,8 +165,12 @@ def _groups(batches: Iterator[pa.RecordBatch], keys: list[str], work: Callable)
 KEYS = ["bucket", "i", "j"]
 
 
-def _cuts(table: pa.Table) -> np.ndarray:
-    key = np.stack([table[c].to_numpy() for c in KEYS], axis=1)
+#: groups of at most so many rows are compared together, by distance in the order of rows
+SMALL = 64
+
+
+def _cuts(*keys: np.ndarray) -> np.ndarray:
+    key = np.stack(keys, axis=1)
     return np.concatenate([[0], np.flatnonzero((key[1:] != key[:-1]).any(axis=1)) + 1, [len(key)]])
 
 
@@ -175,7 +178,7 @@ def _meeting(code: np.ndarray, cuts: np.ndarray, side: np.ndarray, i: np.ndarray
     """Whether a row has another one in its group, or in the group's other block, whose signs differ by at most so many."""
     size = np.diff(cuts)
     keep, stop = np.zeros(len(code), bool), np.repeat(cuts[1:], size)
-    plain = (size <= 64) & (i[cuts[:-1]] == j[cuts[:-1]])
+    plain = (size <= SMALL) & (i[cuts[:-1]] == j[cuts[:-1]])
     at, step = np.flatnonzero(np.repeat(plain, size)), 1
     while len(at := at[at + step < stop[at]]):
         near = at[np.bitwise_count(code[at] ^ code[at + step]) <= most]
@@ -198,49 +201,68 @@ def near_signs(dealt: DataFrame, most: int) -> DataFrame:
     """Rows (bucket, i, j, side, class) with a partner by signs, from rows with code dealt and sorted by bucket and blocks."""
 
     def work(table: pa.Table) -> pa.RecordBatch:
-        i, j, side, code = (table[c].to_numpy() for c in ("i", "j", "side", "code"))
-        keep = _meeting(code.view(np.uint64), _cuts(table), side, i, j, most)
+        bucket, i, j, side, code = (table[c].to_numpy() for c in (*KEYS, "side", "code"))
+        keep = _meeting(code.view(np.uint64), _cuts(bucket, i, j), side, i, j, most)
         names = [*KEYS, "side", "class"]
         return pa.RecordBatch.from_arrays([pa.array(table[c].to_numpy()[keep]) for c in names], names=names)
 
     return dealt.mapInArrow(lambda batches: _groups(batches, KEYS, work), "bucket long, i int, j int, side int, class long")
 
 
-def _linked(classes: np.ndarray, size: np.ndarray, vec: np.ndarray, tables: Tables, bucket: int, side: np.ndarray, i: int, j: int, threshold: float) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
-    """Of one bucket, or pair of its blocks: classes with partners, their partners' sizes and component."""
-    n = len(classes)
-    links, label = np.zeros(n), np.arange(n)
-    a, b = (np.arange(n),) * 2 if i == j else (np.flatnonzero(side == i), np.flatnonzero(side == j))
-    known = np.zeros(n, bool)
-    names = np.zeros((n, tables.tables), np.uint64)
-    for c in range(0, len(a), STRIP):
-        x, y = np.nonzero(vec[a[c : c + STRIP]] @ vec[b].T >= threshold)
-        x, y = a[c : c + STRIP][x], b[y]
-        if i == j:
-            x, y = x[x < y], y[x < y]
+class Pairs:
+    """Links, and components by least row, of rows whose pairs come in parts; a pair counts only in the first table where it meets."""
+
+    def __init__(self, tables: Tables, vec: np.ndarray, bucket: np.ndarray, size: np.ndarray):
+        self.tables, self.vec, self.bucket, self.size = tables, vec, bucket, size
+        self.links, self.label = np.zeros(len(vec)), np.arange(len(vec))
+        self.at = np.full(len(vec), -1)
+        self.names = np.zeros((0, tables.tables), np.uint64)
+
+    def add(self, x: np.ndarray, y: np.ndarray) -> None:
         if not len(x):
-            continue
-        new = np.zeros(n, bool)
+            return
+        new = np.zeros(len(self.vec), bool)
         new[x] = new[y] = True
-        new = np.flatnonzero(new & ~known)
-        for f in range(0, len(new), 1000):
-            names[new[f : f + 1000]] = tables.buckets(vec[new[f : f + 1000]])
-        known[new] = True
-        first = np.concatenate([(names[x[f : f + 16384]] == names[y[f : f + 16384]]).argmax(axis=1) for f in range(0, len(x), 16384)])
-        here = names[x, first].view(np.int64) == bucket
+        new = np.flatnonzero(new & (self.at < 0))
+        self.at[new] = len(self.names) + np.arange(len(new))
+        self.names = np.concatenate([self.names, *[self.tables.buckets(self.vec[new[f : f + 1000]]) for f in range(0, len(new), 1000)]])
+        first = [(self.names[self.at[x[f : f + 16384]]] == self.names[self.at[y[f : f + 16384]]]).argmax(axis=1) for f in range(0, len(x), 16384)]
+        here = self.names[self.at[x], np.concatenate(first)].view(np.int64) == self.bucket[x]
         x, y = x[here], y[here]
-        links += np.bincount(x, weights=size[y], minlength=n) + np.bincount(y, weights=size[x], minlength=n)
+        n = len(self.vec)
+        self.links += np.bincount(x, weights=self.size[y], minlength=n) + np.bincount(y, weights=self.size[x], minlength=n)
         while True:
-            low = np.minimum(label[x], label[y])
-            lower = label.copy()
-            np.minimum.at(lower, label[x], low)
-            np.minimum.at(lower, label[y], low)
+            low = np.minimum(self.label[x], self.label[y])
+            lower = self.label.copy()
+            np.minimum.at(lower, self.label[x], low)
+            np.minimum.at(lower, self.label[y], low)
             lower = lower[lower]
-            if (lower == label).all():
-                break
-            label = lower
-    some = np.flatnonzero(links > 0)
-    return classes[some], links[some].astype(np.int64), classes[label[some]]
+            if (lower == self.label).all():
+                return
+            self.label = lower
+
+
+def _linked(pairs: Pairs, cuts: np.ndarray, side: np.ndarray, i: np.ndarray, j: np.ndarray, threshold: float) -> None:
+    """Add the pairs of all groups: small ones together, larger ones and pairs of blocks in strips."""
+    vec, size = pairs.vec, np.diff(cuts)
+    stop = np.repeat(cuts[1:], size)
+    plain = (size <= SMALL) & (i[cuts[:-1]] == j[cuts[:-1]])
+    at, step, found = np.flatnonzero(np.repeat(plain, size)), 1, [np.zeros((2, 0), np.int64)]
+    while len(at := at[at + step < stop[at]]):
+        near = np.concatenate([at[f : f + 8192][np.einsum("nd,nd->n", vec[at[f : f + 8192]], vec[at[f : f + 8192] + step]) >= threshold] for f in range(0, len(at), 8192)])
+        found.append(np.stack([near, near + step]))
+        step += 1
+    pairs.add(*np.concatenate(found, axis=1))
+    for g in np.flatnonzero(~plain):
+        rows = np.arange(cuts[g], cuts[g + 1])
+        same = i[rows[0]] == j[rows[0]]
+        a, b = (rows, rows) if same else (rows[side[rows] == i[rows[0]]], rows[side[rows] == j[rows[0]]])
+        for c in range(0, len(a), STRIP):
+            x, y = np.nonzero(vec[a[c : c + STRIP]] @ vec[b].T >= threshold)
+            x, y = a[c : c + STRIP][x], b[y]
+            if same:
+                x, y = x[x < y], y[x < y]
+            pairs.add(x, y)
 
 
 def partners(located: DataFrame, plan_: tuple, threshold: float) -> DataFrame:
@@ -248,18 +270,18 @@ def partners(located: DataFrame, plan_: tuple, threshold: float) -> DataFrame:
     held: dict[int, Tables] = {}
 
     def work(table: pa.Table) -> pa.RecordBatch:
-        i, j, side, classes, size, bucket = (table[c].to_numpy() for c in ("i", "j", "side", "class", "size", "bucket"))
+        bucket, i, j, side, classes, size = (table[c].to_numpy() for c in (*KEYS, "side", "class", "size"))
         vec = table["vec"].combine_chunks()
         vec = vec.chunk(0) if isinstance(vec, pa.ChunkedArray) else vec
         out = []
-        cuts = _cuts(table)
-        for lo, hi in zip(cuts, cuts[1:], strict=False):
-            for rows, unit in _by_length(vec.slice(lo, hi - lo)):
-                if len(rows) > 1:
-                    d = unit.shape[1]
-                    if d not in held:
-                        held[d] = Tables(d, *plan_)
-                    out.append(_linked(classes[lo + rows], size[lo + rows], unit, held[d], bucket[lo], side[lo + rows], i[lo], j[lo], threshold))
+        for rows, unit in _by_length(vec):
+            d = unit.shape[1]
+            if d not in held:
+                held[d] = Tables(d, *plan_)
+            pairs = Pairs(held[d], unit, bucket[rows], size[rows])
+            _linked(pairs, _cuts(bucket[rows], i[rows], j[rows]), side[rows], i[rows], j[rows], threshold)
+            some = np.flatnonzero(pairs.links > 0)
+            out.append((classes[rows[some]], pairs.links[some].astype(np.int64), classes[rows[pairs.label[some]]]))
         cols = [np.concatenate([o[c] for o in out]) if out else np.zeros(0, np.int64) for c in range(3)]
         return pa.RecordBatch.from_arrays([pa.array(c) for c in cols], names=["class", "links", "other"])
 
