@@ -490,6 +490,43 @@ def test_large_buckets_are_split_exactly(spark, monkeypatch):
     assert sum(r["n_links"] for r in got) >= 0.99 * want.sum() and {r["component_id"] for r in got} == {0}
 
 
+def test_buckets_are_the_same_in_any_batch():
+    draw = np.random.default_rng(8)
+    for length in (1, 3, 64, 700):
+        tables = embedding.Tables(length, 7, 9, 2.0, 7)
+        v = draw.standard_normal((500, length)).astype(np.float32)
+        whole = tables.buckets(embedding._unit(v))
+        assert all((tables.buckets(embedding._unit(v[c : c + n])) == whole[c : c + n]).all() for c in range(0, 500, 37) for n in (1, 2, 36))
+
+
+def test_signs_of_pairs_at_the_threshold():
+    draw = np.random.default_rng(9)
+    for threshold in (0.8, 0.9, 0.95):
+        x, y = (embedding._unit(draw.standard_normal((20000, 32))) for _ in range(2))
+        y = embedding._unit(y - (x * y).sum(axis=1, keepdims=True) * x)
+        z = threshold * x + math.sqrt(1 - threshold**2) * y
+        # one set of signs would be one draw: pairs here are many, projections 64
+        differ = np.mean([(np.bitwise_count(t.code(x) ^ t.code(z)) > embedding.most_differing(threshold)).mean() for t in (embedding.Tables(32, 1, 1, 2.0, seed) for seed in range(5))])
+        assert differ < 5 * embedding.MISSED
+
+
+def test_near_vectors_lose_no_link_of_the_table(spark):
+    df = spark.read.parquet(f"{SF}/embeddings.parquet")
+    rows = df.collect()
+    v = np.array([r["embedding"] for r in rows], float)
+    v /= np.linalg.norm(v, axis=1, keepdims=True)
+    want = dict(zip([r["vec_id"] for r in rows], (v @ v.T >= 0.9).sum(axis=1) - 1))
+    got = {r["vec_id"]: r["n_links"] for r in embedding.near_vectors(df).collect()}
+    assert all(got[i] <= want[i] for i in want) and sum(got.values()) >= 0.95 * sum(want.values())
+
+
+def test_vector_columns_that_clash(spark):
+    rows = [(1, [1.0, 0.0], 5, "x"), (1, [1.0, 0.01], 6, "y"), (2, [0.0, 1.0], 7, "z")]
+    got = embedding.near_vectors(spark.createDataFrame(rows, "vec_id long, embedding array<double>, class long, bucket string"))
+    assert got.columns == ["vec_id", "n_links", "component_id", "kept"]
+    assert sorted(map(tuple, got.collect())) == [(1, 1, 1, True), (1, 1, 1, True), (2, 0, 2, True)]
+
+
 # ---- 3 ----------------------------------------------------------------------------------------------
 
 
