@@ -7,6 +7,10 @@ READINGS = """r AS (SELECT event_id AS seq, floor(epoch(ts))::BIGINT AS t, user_
 LINEITEM = """r AS (SELECT l_orderkey * 8 + l_linenumber AS seq, (epoch(l_shipdate::TIMESTAMP)::BIGINT) AS t, n_regionkey::BIGINT AS house_id, n_nationkey::BIGINT AS household_id,
     l_suppkey::BIGINT AS plug_id, l_quantity::DOUBLE AS load, round(l_quantity * 100)::BIGINT AS load_c
     FROM lineitem JOIN supplier ON l_suppkey = s_suppkey JOIN nation ON s_nationkey = n_nationkey)"""
+#: readings with a planted shape of the day and, from day 15 on, a higher level in even houses
+SEASONAL = READINGS.replace("r AS (", "plain AS (", 1) + """, c AS (SELECT *, load_c // 10 + 2000 + round(1000 * sin((t // 7200) % 12 * (2 * 3.141592653589793::DOUBLE / 12)))::BIGINT
+        + CASE WHEN t >= 1704067200 + 14 * 86400 AND house_id % 2 = 0 THEN 1500 ELSE 0 END AS shaped FROM plain),
+    r AS (SELECT seq, t, house_id, household_id, plug_id, shaped / 100.0::DOUBLE AS load, shaped::BIGINT AS load_c FROM c)"""
 KEYS = {"house": "house_id", "household": "house_id, household_id", "plug": "house_id, household_id, plug_id"}
 
 

@@ -255,15 +255,21 @@ def forecast_errors(spark: SparkSession, sf_dir: str) -> DataFrame:
     return out.select("n", F.round("mse", 2).alias("mse"), F.round("mae", 3).alias("mae"))
 
 
-@query("forecast_ablation", o.errors((3600, 7200), {"adaptive": None, "current_only": "0.0::DOUBLE", "history_only": "1.0::DOUBLE", "equal": "0.5::DOUBLE"}))
-def forecast_ablation(spark: SparkSession, sf_dir: str) -> DataFrame:
-    out = workloads.forecast_ablation(readings_from_events(spark, sf_dir))
+_VARIANTS = {"adaptive": None, "current_only": "0.0::DOUBLE", "history_only": "1.0::DOUBLE", "equal": "0.5::DOUBLE"}
+
+
+def _errors(out: DataFrame) -> DataFrame:
     return out.select("variant", "slice_s", "n", F.round("mse", 2).alias("mse"), *[F.round(c, 4).alias(c) for c in ("mae", "rmse", "mape")])
 
 
-@query("forecast_seasonal_ablation")
+@query("forecast_ablation", o.errors((3600, 7200), _VARIANTS))
+def forecast_ablation(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return _errors(workloads.forecast_ablation(readings_from_events(spark, sf_dir)))
+
+
+@query("forecast_seasonal_ablation", o.errors((7200,), _VARIANTS).replace(o.READINGS, o.SEASONAL))
 def forecast_seasonal_ablation(spark: SparkSession, sf_dir: str) -> DataFrame:
-    return workloads.seasonal_ablation(spark, sf_dir)
+    return _errors(workloads.seasonal_ablation(spark, sf_dir))
 
 
 @query("topk_misses", f"""WITH f AS ({o.forecast()}), {o.READINGS}, {o.slots('house', 7200)}

@@ -63,13 +63,14 @@ def readings_from_orders(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 def seasonal(readings: DataFrame, slot_s: int = 7200, shift_day: int = 15) -> DataFrame:
-    """Readings with a planted shape of the day, and from a day of the month on a higher level in even houses."""
+    """Readings with a planted shape of the day, and from a day of the month on a higher level in even houses, in whole hundredths."""
     per_day = 86400 // slot_s
     phase = F.pmod(floor_div(F.col("t"), slot_s), F.lit(per_day))
     first = F.lit(1704067200)
-    level = F.when((F.col("t") >= first + (shift_day - 1) * 86400) & (F.col("house_id") % 2 == 0), 15.0).otherwise(0.0)
-    load = F.round(0.1 * F.col("load") + 20 + 10 * F.sin(phase * (2 * 3.141592653589793 / per_day)) + level, 2)
-    return readings.withColumn("load", load).withColumn("load_c", F.round(F.col("load") * 100).cast("long"))
+    level = F.when((F.col("t") >= first + (shift_day - 1) * 86400) & (F.col("house_id") % 2 == 0), 1500).otherwise(0)
+    wave = F.round(1000 * F.sin(phase * (2 * 3.141592653589793 / per_day))).cast("long")
+    load_c = (floor_div(F.col("load_c"), 10) + 2000 + wave + level).cast("long")
+    return readings.withColumn("load_c", load_c).withColumn("load", F.col("load_c") / 100.0)
 
 
 def parsed_csv(text: DataFrame) -> DataFrame:
