@@ -2,6 +2,7 @@
 
 import random
 
+import numpy as np
 import pytest
 from hypothesis import given, settings
 from hypothesis import strategies as st
@@ -148,6 +149,39 @@ def test_panes_equal_frames(spark, window):
     assert sliding.global_medians(r.limit(0), window).count() == 0
 
 
+def medians_by_hand(rows, window):
+    """(t, median, number) from every frame's sorted loads; rows without time are one frame."""
+    out = set()
+    for now in {t for t, _ in rows}:
+        inside = [x for t, x in rows if (t is None if now is None else t is not None and now - window < t <= now)]
+        held = sorted(x for x in inside if x is not None)
+        out.add((now, (held[(len(held) - 1) // 2] + held[len(held) // 2]) / 2 if held else None, len(inside)))
+    return out
+
+
+@pytest.mark.parametrize("block", [7, 500])
+def test_frames_of_odd_readings(spark, block):
+    """Seconds whose readings have no load, infinite and negative loads, readings without time, ties, gaps, negative times."""
+    draw = random.Random(block)
+    rows = [(draw.choice([None, -50, 1000]) if draw.random() < 0.1 else draw.randint(-20, 300), draw.choice([None, -1.0, 2.0, 2.0, float("inf"), draw.gauss(0, 3)])) for _ in range(400)]
+    r = spark.createDataFrame(rows, "t long, load double")
+    for window in (1, 40):
+        assert {tuple(x) for x in sliding.global_medians(r, window, block, method="frame").collect()} == medians_by_hand(rows, window)
+
+
+def test_frames_of_many_readings(spark):
+    """A frame's cost does not grow with its readings: no aggregate over a moving frame, and 120,000 frames of up to 100,000 readings."""
+    r = spark.range(120_000).select((F.col("id") % 100_000).alias("t"), F.pmod(F.xxhash64("id"), F.lit(50_000)).cast("double").alias("load"))
+    got = sliding.global_medians(r, 86400, method="frame")
+    assert "specifiedwindowframe" not in got._jdf.queryExecution().toString()
+    at = {x["t"]: (x["g"], x["n"]) for x in got.collect()}
+    t, load = (np.array(x) for x in zip(*r.collect(), strict=True))
+    assert len(at) == 100_000
+    for now in (0, 1, 50_000, 86_399, 86_400, 99_999):
+        inside = load[(t <= now) & (t > now - 86400)]
+        assert at[now] == (np.median(inside), len(inside))
+
+
 @pytest.mark.parametrize("window", [1, 60, 977])
 def test_medians_in_order_equal_frames(spark, window):
     draw = random.Random(window + 1)
