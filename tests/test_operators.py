@@ -208,6 +208,39 @@ def test_ranks_over_blocks(spark):
     assert whole == {tuple(x) for x in outliers.ranked_outliers(r, inside, at, 900, 70).collect()} == {tuple(x) for x in outliers.match_intervals(inside, at, 900).select("t", "house_id", "n_out", "n_plugs").collect()}
 
 
+def test_runs_stay_whole_after_a_join_by_their_key(spark):
+    """A sorted join that turns out to be small enough for a broadcast must not break keys up over tasks."""
+    conf = {"spark.sql.autoBroadcastJoinThreshold": "20000", "spark.sql.adaptive.coalescePartitions.enabled": "false"}
+    before = {k: spark.conf.get(k) for k in conf}
+    try:
+        for k, v in conf.items():
+            spark.conf.set(k, v)
+        rows = spark.range(0, 20_000, 1, 8).select((F.col("id") % 10).alias("k"), "id")
+        few = spark.range(100_000).where("id * id < 100").select(F.col("id").alias("k"))
+        got = sliding.by_runs(rows.join(few, "k"), ["k"], [], lambda x: x.group_by("k").aggregate([("id", "count")]).rename_columns(["k", "n"]), "k long, n long")
+        assert sorted(tuple(x) for x in got.collect()) == [(k, 2000) for k in range(10)]
+    finally:
+        for k, v in before.items():
+            spark.conf.set(k, v)
+
+
+def test_all_plugs_without_pairs(spark):
+    """20,000 intervals of a house and 50,000 instants: rows of counts, not of plugs and instants; equal to ranks and to a count by hand."""
+    base, spot = spark.range(20_000), F.pmod(F.xxhash64("id"), F.lit(1000))
+    inside = base.select(F.lit(1).cast("long").alias("house_id"), (F.col("id") % 60_000).alias("t"), (F.col("id") % 60_000 + 1 + spot * 90).alias("until"), (spot / 10.0).alias("median"))
+    at = spark.range(50_000).select((F.col("id") * 3 - 100).alias("t"), (F.pmod(F.xxhash64("id"), F.lit(900)) / 9.0).alias("g"))
+    counted = outliers.match_intervals(inside, at, 86400)
+    assert "(since" not in (plan := counted._jdf.queryExecution().toString()) and " < until" not in plan
+    got = {x["t"]: (x["n_out"], x["n_plugs"]) for x in counted.collect()}
+    readings = inside.select("house_id", "t")
+    ranked = outliers.ranked_outliers(readings, inside, at, 86401, 86400)
+    assert got == {x["t"]: (x["n_out"], x["n_plugs"]) for x in ranked.collect()}
+    since, until, median = (np.array(x) for x in zip(*inside.select("t", "until", "median").collect(), strict=True))
+    for t, g in at.where("t % 5000 < 3").collect():
+        holds = (since <= t) & (t < until)
+        assert got.get(t, (0, 0)) == ((holds & (median > g)).sum(), holds.sum())
+
+
 def test_strategies_agree(spark):
     r = readings_from_events(spark, SF)
     a = {tuple(x) for x in outliers.outlier_percentages(r, 86400).collect()}
