@@ -169,6 +169,23 @@ def test_frames_of_odd_readings(spark, block):
         assert {tuple(x) for x in sliding.global_medians(r, window, block, method="frame").collect()} == medians_by_hand(rows, window)
 
 
+@pytest.mark.parametrize("rows", [1, 30, 10**6])
+def test_frames_of_one_task(spark, rows):
+    """Odd readings and any number of rows at a time, less than a window's and a second's too; no aggregate over a moving frame."""
+    draw = random.Random(rows)
+    data = [(None if draw.random() < 0.02 else draw.choice([7, draw.randint(-20, 300)]), draw.choice([None, -1.0, 2.0, float("inf"), draw.gauss(0, 3)])) for _ in range(400)]
+    r = spark.createDataFrame(data, "t long, load double")
+    before = spark.conf.get("spark.sql.execution.arrow.maxRecordsPerBatch")
+    spark.conf.set("spark.sql.execution.arrow.maxRecordsPerBatch", "20")
+    try:
+        for window in (1, 40):
+            got = sliding.sliding_median_frames(r, window, None, rows)
+            assert sorted(map(tuple, got.collect()), key=str) == sorted(medians_by_hand(data, window), key=str)
+    finally:
+        spark.conf.set("spark.sql.execution.arrow.maxRecordsPerBatch", before)
+    assert "specifiedwindowframe" not in sliding.global_medians(r, 40, None, method="frame")._jdf.queryExecution().toString()
+
+
 def test_frames_of_many_readings(spark):
     """A frame's cost does not grow with its readings: no aggregate over a moving frame, and 120,000 frames of up to 100,000 readings."""
     r = spark.range(120_000).select((F.col("id") % 100_000).alias("t"), F.pmod(F.xxhash64("id"), F.lit(50_000)).cast("double").alias("load"))
