@@ -8,7 +8,7 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 from pyspark.sql.window import Window
 
-from ..functions.columns import relative_error
+from ..functions.columns import floor_div, relative_error
 from ..schema import SLICES
 from ..sources.readings import house_by_log2, only_houses, parsed_csv, read_csv, readings_from_events, readings_from_lineitem, seasonal
 from .forecast import FIXED, forecast_errors, forecast_loads
@@ -121,16 +121,19 @@ def parsing_cost(spark: SparkSession, sf_dir: str, folder: str, repeats: int = 3
 def plain_engine(spark: SparkSession, sf_dir: str, repeats: int = 3) -> list[dict]:
     """A general engine without this library's rewrites: raw readings exploded to all slices instead of partial sums, frames
     computed anew instead of panes; beside the library's forms of the same answers."""
-    from .sliding import global_medians
+    from .sliding import global_medians, halo_blocks, sliding_median_exact
 
     r = readings_from_events(spark, sf_dir)
     n = r.count()
 
+    def framed() -> DataFrame:
+        return sliding_median_exact(halo_blocks(r, 3600, 86400), 3600, ["block"]).where(floor_div(F.col("t"), 86400) == F.col("block"))
+
     def raw() -> DataFrame:
         sliced = r.withColumn("slice_s", F.explode(F.array(*[F.lit(x) for x in SLICES])))
         return sliced.groupBy("house_id", "slice_s", F.floor(F.col("t") / F.col("slice_s")).alias("slot")).agg(F.avg("load").alias("avg"))
 
-    forms = {"slots raw": raw, "slots by partial sums": lambda: slot_averages(base_partials(r)), "median by frames": lambda: global_medians(r, 3600, method="frame"), "median by one frame": lambda: global_medians(r, 3600, None, method="frame"), "median by panes": lambda: global_medians(r, 3600)}
+    forms = {"slots raw": raw, "slots by partial sums": lambda: slot_averages(base_partials(r)), "median by frames": framed, "median by one frame": lambda: sliding_median_exact(r, 3600), "median by ranks of frames": lambda: global_medians(r, 3600, method="frame"), "median by panes": lambda: global_medians(r, 3600)}
     return [{"form": name} | throughput(f, n, repeats) for name, f in forms.items()]
 
 
